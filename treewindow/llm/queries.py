@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, hilbert_shards
+from . import byte_bpe, exact_dedup, fm_index, hilbert_shards, parity_join
 
 QUERIES = {
     "op1_hilbert_shards": hilbert_shards.op1_hilbert_shards,
+    "op3_fm_decontaminate": fm_index.op3_fm_decontaminate,
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
+    "op6_parity_join": parity_join.op6_parity_join,
+    "op9_byte_bpe": byte_bpe.op9_byte_bpe,
 }
 ORACLES = {
+    "op3_fm_decontaminate": fm_index.ORACLE,
     "op4_exact_dedup": exact_dedup.ORACLE,
 }
