@@ -26,9 +26,9 @@ NUM, DEN = 4, 5
 #: Lanes that more sets than this share are crowded: their sets are linked to one of them first.
 CROWD = 8
 #: Lane entries that one task of the join holds, about.
-TASK_LANES = 2_000_000
+TASK_LANES = 600_000
 #: Text bytes that one vectorised step holds, about.
-STEP_BYTES = 2 << 20
+STEP_BYTES = 1 << 20
 _WEIGHTS = mixed(np.arange(101, 106, dtype=np.uint64)) | np.uint64(1)
 
 
