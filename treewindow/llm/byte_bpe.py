@@ -72,6 +72,7 @@ class ByteBpe:
         self.top = max(ranks.values(), default=0) + 1
         self.split = regex.compile(pattern).findall
         self.known: dict[str, tuple[int, ...]] = {}
+        self.queue = RankQueue(self.top)  # empty again after each piece
 
     def encode_piece(self, piece: bytes) -> list[int]:
         """Token ids of one pre-token, of any length: each merge takes the lowest rank, leftmost first."""
@@ -81,7 +82,7 @@ class ByteBpe:
         n = len(piece)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))  # the linked list of parts; a part starts at its index
         alive = bytearray(b"\1" * n)
-        queue, rank_at = RankQueue(self.top), [-1] * n
+        queue, rank_at = self.queue, [-1] * n
         for i in range(n - 1):
             if (r := ranks.get(piece[i : i + 2])) is not None:
                 rank_at[i] = r
