@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, chat_tree, exact_dedup, fm_index, hilbert_shards, language_id, parity_join, quality_knn
+from . import byte_bpe, chat_tree, exact_dedup, fm_index, hilbert_shards, html_crf, language_id, parity_join, quality_knn
 
 QUERIES = {
     "op1_hilbert_shards": hilbert_shards.op1_hilbert_shards,
@@ -13,6 +13,7 @@ QUERIES = {
     "op7_quality_knn": quality_knn.op7_quality_knn,
     "op8_langid_unigram": language_id.op8_langid_unigram,
     "op9_byte_bpe": byte_bpe.op9_byte_bpe,
+    "op10_html_crf": html_crf.op10_html_crf,
 }
 ORACLES = {
     "op3_fm_decontaminate": fm_index.ORACLE,
