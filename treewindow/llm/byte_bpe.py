@@ -14,54 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 
 #: Distinct pre-tokens that a task remembers; longer ones than this are encoded anew each time.
-REMEMBERED, LONGEST_REMEMBERED = 400_000, 64
-
-
-class RankQueue:
-    """Positions bucketed by merge rank; the smallest rank is found by find-first-set through a bitmap of 64-way levels."""
-
-    def __init__(self, ranks: int):
-        self.levels: list[list[int]] = []
-        n = ranks
-        while True:
-            n = (n + 63) >> 6
-            self.levels.append([0] * n)
-            if n == 1:
-                break
-        self.buckets: dict[int, list[int]] = {}
-
-    def push(self, rank: int, at: int) -> None:
-        bucket = self.buckets.get(rank)
-        if bucket is None:
-            self.buckets[rank] = [at]
-            for level in self.levels:
-                was = level[rank >> 6]
-                level[rank >> 6] = was | 1 << (rank & 63)
-                if was:
-                    break
-                rank >>= 6
-        else:
-            heappush(bucket, at)
-
-    def pop(self) -> tuple[int, int] | None:
-        """The smallest rank's leftmost position."""
-        rank = 0
-        for level in reversed(self.levels):
-            word = level[rank]
-            if not word:
-                return None
-            rank = rank << 6 | ((word & -word).bit_length() - 1)
-        bucket = self.buckets[rank]
-        at = heappop(bucket)
-        if not bucket:
-            del self.buckets[rank]
-            bit = rank
-            for level in self.levels:
-                level[bit >> 6] &= ~(1 << (bit & 63))
-                if level[bit >> 6]:
-                    break
-                bit >>= 6
-        return rank, at
+REMEMBERED, LONGEST_REMEMBERED = 800_000, 64
 
 
 class ByteBpe:
@@ -69,43 +22,85 @@ class ByteBpe:
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
         self.ranks, self.tokens = ranks, {i: t for t, i in ranks.items()}
-        self.top = max(ranks.values(), default=0) + 1
         self.split = regex.compile(pattern).findall
         self.known: dict[str, tuple[int, ...]] = {}
-        self.queue = RankQueue(self.top)  # empty again after each piece
+        self.bytes = [ranks.get(bytes([b]), -1) for b in range(256)]
+        self.two = [ranks.get(bytes([p >> 8, p & 255]), -1) for p in range(1 << 16)]
+        words = (max(ranks.values(), default=0) >> 6) + 1
+        self.low, self.middle = [0] * words, [0] * ((words >> 6) + 1)
 
     def encode_piece(self, piece: bytes) -> list[int]:
-        """Token ids of one pre-token, of any length: each merge takes the lowest rank, leftmost first."""
-        ranks = self.ranks
-        if piece in ranks:
-            return [ranks[piece]]
+        """Token ids of one pre-token, of any length: each merge takes the lowest rank, leftmost first.
+
+        The parts are a linked list. buckets hold the positions of each rank that a pair of parts has; a bit stands for
+        each rank that has a bucket, above it a bit for each word of 64 ranks, and above that one for each 64 words. The
+        next rank is found by find-first-set, level by level. An entry whose pair has changed since is skipped.
+        """
+        get = self.ranks.get
+        if (whole := get(piece)) is not None:
+            return [whole]
         n = len(piece)
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))  # the linked list of parts; a part starts at its index
-        alive = bytearray(b"\1" * n)
-        queue, rank_at = self.queue, [-1] * n
-        for i in range(n - 1):
-            if (r := ranks.get(piece[i : i + 2])) is not None:
-                rank_at[i] = r
-                queue.push(r, i)
-        while (found := queue.pop()) is not None:
-            rank, i = found
-            if not alive[i] or rank_at[i] != rank:
-                continue  # stale: a part of this pair has merged since
+        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
+        ids = list(map(self.bytes.__getitem__, piece))  # a merged part's id is the rank of its merge
+        two = self.two
+        rank_at = [two[a << 8 | b] for a, b in zip(piece, piece[1:])]  # -1: the part and the next one don't merge
+        rank_at.append(-1)
+        buckets: dict[int, list[int]] = {}
+        top, middle, low = 0, self.middle, self.low  # the two lower levels are all zero between pieces
+        for i, rank in enumerate(rank_at):
+            if rank >= 0:
+                if rank in buckets:
+                    buckets[rank].append(i)
+                else:
+                    buckets[rank] = [i]
+                    word = rank >> 6
+                    low[word] |= 1 << (rank & 63)
+                    middle[word >> 6] |= 1 << (word & 63)
+                    top |= 1 << (word >> 6)
+        while top:
+            group = (top & -top).bit_length() - 1
+            bits = middle[group]
+            word = group << 6 | (bits & -bits).bit_length() - 1
+            marks = low[word]
+            rank = word << 6 | (marks & -marks).bit_length() - 1
+            bucket = buckets[rank]
+            if len(bucket) > 1:
+                i = heappop(bucket)
+            else:
+                i = bucket[0]
+                del buckets[rank]
+                low[word] = marks = marks & (marks - 1)
+                if not marks:
+                    middle[group] = bits = bits & (bits - 1)
+                    if not bits:
+                        top &= top - 1
+            if rank_at[i] != rank:
+                continue
             j = after[i]
-            k = after[j]
-            alive[j], after[i], rank_at[j] = 0, k, -1
+            after[i] = k = after[j]
+            ids[i], rank_at[j], left = rank, -1, before[i]
             if k < n:
                 before[k] = i
-            for left in (before[i], i):
-                if left >= 0:
-                    right = after[left]
-                    r = ranks.get(piece[left : after[right]]) if right < n else None
-                    rank_at[left] = -1 if r is None else r
-                    if r is not None:
-                        queue.push(r, left)
+                rank_at[i] = rank = get(piece[i : after[k]], -1)
+            else:
+                rank_at[i] = rank = -1
+            while True:  # the pair with the part after, then the one with the part before
+                if rank >= 0:
+                    if rank in buckets:
+                        heappush(buckets[rank], i)
+                    else:
+                        buckets[rank] = [i]
+                        word = rank >> 6
+                        low[word] |= 1 << (rank & 63)
+                        middle[word >> 6] |= 1 << (word & 63)
+                        top |= 1 << (word >> 6)
+                if left < 0 or i == left:
+                    break
+                i = left
+                rank_at[i] = rank = get(piece[i:k], -1)
         out, i = [], 0
         while i < n:
-            out.append(ranks[piece[i : after[i]]])
+            out.append(ids[i])
             i = after[i]
         return out
 
