@@ -24,9 +24,19 @@ def shared_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
-def written(df: DataFrame, tag: str) -> DataFrame:
-    """df written as a Parquet table in the shared folder and read again: the lineage ends there, and lost executors cost nothing that came before."""
+#: Rows of a written table that one file holds, about.
+FILE_ROWS = 1_000_000
+
+
+def written(df: DataFrame, tag: str, rows: int | None = None) -> DataFrame:
+    """df written as a Parquet table in the shared folder and read again: the lineage ends there, and lost executors cost nothing that came before.
+
+    rows, if given, is about how many there are at most; the table then has a file for each FILE_ROWS of them instead of
+    one from each task.
+    """
     spark = df.sparkSession
+    if rows is not None:
+        df = df.repartition(rows // FILE_ROWS + 1)
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     if not _written:

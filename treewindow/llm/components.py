@@ -29,10 +29,10 @@ def components(links: DataFrame) -> DataFrame:
     Rounds grow with the logarithm of the longest path; each one ends in a written table. Smallest neighbours are found
     by partial aggregation, so a node with very many links is not gathered anywhere.
     """
-    edges = written(links.filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
+    edges, n = links.filter("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), links.count()
     state = None
     while True:
-        edges = written(_star(_star(edges, True), False), "edges")
+        edges = written(_star(_star(edges, True), False), "edges", 2 * n)
         now = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if tuple(now) == state:
             break

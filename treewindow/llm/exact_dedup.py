@@ -42,7 +42,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     no rows. Only groups of two or more are joined back, on a table of their own, so that Spark can split a hot group.
     """
     rows = digests(docs, id_col, text_col)
-    groups = written(merged_runs(rows).filter("size > 1"), "digest-groups")
+    groups = written(merged_runs(rows).filter("size > 1"), "digest-groups", docs.count())
     found = rows.join(groups, KEY, "left")
     size = F.coalesce(F.col("size"), F.lit(1)).cast("long")
     keep = F.when(F.col("size").isNull(), F.col("id")).otherwise(F.col("keep"))

@@ -11,8 +11,8 @@ from pyspark.sql.window import Window
 
 from .common import table, written
 
-#: Rows that one sort bucket holds, about.
-BUCKET_ROWS = 20_000
+#: Sort buckets that hot cells are cut into, at most about; but a bucket holds BUCKET_ROWS rows at least.
+BUCKETS, BUCKET_ROWS = 100_000, 1_000
 
 
 def curve(bits: int, dims: int) -> list[int]:
@@ -65,7 +65,7 @@ def hilbert_shards(docs: DataFrame, dims: Sequence[Column], bits: int = 4, shard
     the MD5 of the id, then id, size, checksum; a null id counts as the empty string there, a null text has no bytes
     (size 16); repeated rows take slots side by side; an empty table gives no rows.
 
-    No global sort: rows are counted by cell, a hot cell is cut by the id's MD5 into buckets of BUCKET_ROWS, and each row
+    No global sort: rows are counted by cell, a hot cell is cut by the id's MD5 into buckets (100,000 at most, besides one a cell), and each row
     finds its place from its bucket's offset, so the largest sort stays small however hot a source is.
     """
     if bits * len(dims) > 16:
@@ -83,9 +83,10 @@ def hilbert_shards(docs: DataFrame, dims: Sequence[Column], bits: int = 4, shard
     place = curve(bits, len(dims))
     # at most 65,536 cells
     counts = {r.cell: r["count"] for r in rows.groupBy("cell").count().collect()}
-    cuts = spark.createDataFrame([(c, place[c], -(-n // BUCKET_ROWS)) for c, n in counts.items()] or [(0, 0, 1)], "cell int, curve int, cuts long")
+    held = max(BUCKET_ROWS, sum(counts.values()) // BUCKETS)
+    cuts = spark.createDataFrame([(c, place[c], -(-n // held)) for c, n in counts.items()] or [(0, 0, 1)], "cell int, curve int, cuts long")
     rows = rows.join(F.broadcast(cuts), "cell").withColumn("part", F.floor(F.col("mark") * F.col("cuts") / (1 << 24)))
-    # at most a row for each cell and each BUCKET_ROWS rows
+    # at most BUCKETS and a row for each cell
     buckets = rows.groupBy("curve", "part").agg(F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes")).collect()
     at = total = 0
     starts = []

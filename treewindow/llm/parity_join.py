@@ -221,13 +221,13 @@ def only_needed(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     found = docs.sparkSession.sparkContext.broadcast(needed_bits(nodes, bits))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        have = {k: np.unpackbits(np.frombuffer(v, np.uint8), bitorder="little") for k, v in found.value.items()} if len(found.value) < 256 else None
+        parts = sorted(found.value)
+        bitmap = np.frombuffer(b"".join(found.value[k] for k in parts), np.uint8).reshape(len(parts), -1)
         for batch in batches:
             part, bit = batch["part"].to_numpy(), batch["bit"].to_numpy()
-            if have is None:
-                keep = [bool(p in found.value and found.value[p][b >> 3] >> (b & 7) & 1) for p, b in zip(part, bit, strict=True)]
-            else:
-                keep = [bool(p in have and have[p][b]) for p, b in zip(part, bit, strict=True)]
+            row = np.searchsorted(parts, part)
+            row[row == len(parts)] = 0
+            keep = (np.array(parts)[row] == part) & (bitmap[row, bit >> 3] >> (bit & 7).astype(np.uint8) & 1 > 0) if parts else np.zeros(len(part), bool)
             yield batch.loc[keep, ["doc_id", "text"]]
 
     at = F.pmod(F.xxhash64("doc_id"), F.lit(bits))
@@ -241,13 +241,10 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
     Each pair's b travels to a; a popular a is copied for every per_task partners, so no group grows beyond that.
     """
     nodes = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
-    texts = written(only_needed(docs, nodes), "near-texts")
     heads = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / per_task).cast("int").alias("cuts"))
-    spread = pairs.join(heads, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("cuts")).cast("int").alias("cut"))
-    copies = heads.select("a", F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"))
-    left = copies.join(texts.select(F.col("doc_id").alias("a"), "text"), "a")
-    right = spread.join(texts.select(F.col("doc_id").alias("b"), "text"), "b")
-    rows = left.select("a", "b", "cut", "text").unionByName(right.select("a", "b", "cut", "text"))
+    spread = pairs.join(heads, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("cuts")).cast("int").alias("cut"), F.col("b").alias("doc_id"))
+    copies = heads.select("a", F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.col("a").alias("doc_id"))
+    rows = copies.unionByName(spread).join(only_needed(docs, nodes), "doc_id").select("a", "b", "cut", "text")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         head: np.ndarray | None = None
@@ -279,42 +276,42 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     text or one without words is empty and linked with nothing; repeated rows and equal sets share a component; a row
     with a null id takes no part in links of different sets; an empty table gives no rows. ids are integers.
     """
-    seed = 0
+    seed, count = 0, docs.count()
     while True:
-        sets = written(set_table(docs, seed), "shingle-sets")
+        sets = written(set_table(docs, seed), "shingle-sets", count)
         nodes = sets.filter("n > 0").groupBy("k1").agg(F.min("doc_id").alias("node"), F.min("k2").alias("k2"), F.max("k2").alias("k2_top"), F.min("n").alias("n"), F.max("n").alias("n_top"))
-        nodes = written(nodes, "shingle-nodes")
+        nodes = written(nodes, "shingle-nodes", count)
         if nodes.filter("k2 <> k2_top OR n <> n_top").isEmpty():
             break
         seed += 1  # two sets with one 64-bit digest: digest anew
     total = nodes.agg(F.sum("n")).first()[0] or 0
     buckets = max(12, -(-total // 2 // TASK_LANES))
-    found = written(met(lane_buckets(docs, seed, buckets), buckets), "lanes-met")
+    found = written(met(lane_buckets(docs, seed, buckets), buckets), "lanes-met", 10 * count)
     name = nodes.filter("node IS NOT NULL").select("k1", "node")
 
     def named(pairs: DataFrame) -> DataFrame:
         a = pairs.join(name.select(F.col("k1").alias("a"), F.col("node").alias("na")), "a").join(name.select(F.col("k1").alias("b"), F.col("node").alias("nb")), "b")
         return a.select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b")).distinct()
 
-    pairs = written(named(found.filter("kind = 0").select("a", "b").distinct()), "links-asked")
-    links = written(verified(pairs, docs), "links")
+    pairs = written(named(found.filter("kind = 0").select("a", "b").distinct()), "links-asked", 2 * count)
+    links = written(verified(pairs, docs), "links", 2 * count)
     label = components(links)
 
     # lanes of three sets or more that now hold sets of different components
     crowd = found.filter("kind = 1").select(F.col("a").alias("lane"), F.col("b").alias("k1"), "share", "scheme", "spare").join(name, "k1").join(label.withColumnRenamed("id", "node"), "node", "left")
-    crowd = written(crowd.withColumn("label", F.coalesce("label", "node")), "lanes-shared")
+    crowd = written(crowd.withColumn("label", F.coalesce("label", "node")), "lanes-shared", 10 * count)
     heavy = crowd.filter(F.col("share") > CROWD).groupBy("node", "scheme").agg(F.count(F.lit(1)).alias("hot"), F.max("spare").alias("spare")).filter("hot >= spare").select("node", "scheme")
     mixed_lanes = crowd.groupBy("lane").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("lane")
     rest = crowd.join(mixed_lanes, "lane")
     rest = rest.filter(F.col("share") <= CROWD).unionByName(rest.filter(F.col("share") > CROWD).join(heavy, ["node", "scheme"]).select(*rest.columns))
-    rest = written(rest.select("lane", "node", "label"), "lanes-mixed")
+    rest = written(rest.select("lane", "node", "label"), "lanes-mixed", 2 * count)
     other = rest.select("lane", F.col("node").alias("b"), F.col("label").alias("label_b"))
     more = rest.join(other, (rest.lane == other.lane) & (F.col("label") < F.col("label_b"))).select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b")).distinct()
-    more = written(more.join(pairs, ["a", "b"], "left_anti"), "links-asked")
+    more = written(more.join(pairs, ["a", "b"], "left_anti"), "links-asked", 2 * count)
     if not more.isEmpty():
-        label = components(written(links.unionByName(verified(more, docs)), "links"))
+        label = components(written(links.unionByName(verified(more, docs)), "links", 2 * count))
     ids = name.join(label.withColumnRenamed("id", "node"), "node", "left").select("k1", F.coalesce("label", "node").alias("component"))
-    return sets.join(written(ids, "set-components"), "k1", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    return sets.join(written(ids, "set-components", count), "k1", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
 def op6_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
