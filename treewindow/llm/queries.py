@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, chat_tree, exact_dedup, fm_index, hilbert_shards, html_crf, language_id, parity_join, quality_knn
+from . import byte_bpe, chat_tree, exact_dedup, fm_index, hilbert_shards, html_crf, language_id, parity_join, quality_knn, suffix_dedup
 
 QUERIES = {
     "op1_hilbert_shards": hilbert_shards.op1_hilbert_shards,
+    "op2_suffix_dedup": suffix_dedup.op2_suffix_dedup,
     "op3_fm_decontaminate": fm_index.op3_fm_decontaminate,
     "op4_exact_dedup": exact_dedup.op4_exact_dedup,
     "op5_chat_prefix_tree": chat_tree.op5_chat_prefix_tree,
