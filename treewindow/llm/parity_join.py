@@ -2,10 +2,12 @@
 
 A set of n shingles is XORed into a sketch of B lanes of 64 bits: each shingle flips the bits of its hash in the one lane
 that the hash picks. Two sketches differ in at most as many lanes as the symmetric difference of the sets has members.
-Jaccard similarity 4/5 allows a difference of a quarter of the smaller set, D; so of A's non-empty lanes at least
-(non-empty(A) - D) stand in B's sketch too. That holds for either set, so a pair is found if one of the two has more
-non-empty lanes than D that few sets share. Pairs of sets that both lack those (large families of near copies) are
-found among the lanes that many share, once the families' links to one member are known.
+Jaccard similarity 4/5 allows a difference of a quarter of the smaller set, D, which touches at most D lanes, and fewer
+when hashes fall together: touched() bounds them but for a chance of 2**-40. So at least (non-empty lanes of A - touched)
+of A's lanes stand in B's sketch too; that is A's need, and the same holds for B. Lanes of two sets are counted pair by
+pair; lanes of more are crowded. A pair is asked for if its own lanes reach the need of both, less their crowded ones.
+Sets with as many crowded lanes as they need (families of near copies) are first linked to one member of each lane;
+then only members of a lane that are still in different components are asked for.
 """
 
 from __future__ import annotations
@@ -23,8 +25,6 @@ from .text import SPACE_BYTES, joined, lowered, mixed, prefix_sums, range_hashes
 
 #: Similarity as a fraction.
 NUM, DEN = 4, 5
-#: Lanes that more sets than this share are crowded: their sets are linked to one of them first.
-CROWD = 8
 #: Lane entries that one task of the join holds, about.
 TASK_LANES = 600_000
 #: Text bytes that one vectorised step holds, about.
@@ -41,9 +41,29 @@ def band_edges(top: int = 1 << 40) -> np.ndarray:
 
 
 EDGES = band_edges()
+def touched(changes: np.ndarray, lanes: np.ndarray) -> np.ndarray:
+    """Lanes that so many changed members touch at most: the mean of balls thrown into lanes and 7.5 deviations."""
+    lanes = np.maximum(lanes, 1)
+    free = np.exp(-changes / lanes)
+    mean, spread = lanes * (1 - free), np.sqrt(np.maximum(lanes * (free - (1 + changes / lanes) * free**2), 0))
+    return np.minimum(changes, np.ceil(mean + 7.5 * spread + 1)).astype(np.int64)
+
+
+def lanes_of(changes: int) -> int:
+    """The fewest lanes of which a set needs three tenths, in steps of a twentieth of the changes."""
+    if not changes:
+        return 0
+    for twentieths in range(14, 60):
+        lanes = changes * twentieths // 20 + 16
+        filled = lanes * (1 - np.exp(-4 * changes / lanes))
+        if filled - touched(np.array(changes), np.array(lanes)) >= 0.3 * filled:
+            return lanes
+    return changes * 3 + 16
+
+
 #: Of each band: the difference that its largest set allows, and the lanes of its sketches.
 ALLOWED = (EDGES[1:] - 1) // 4
-LANES = np.where(ALLOWED > 0, -(-(ALLOWED + 1) * 23 // 20) + 6, 0)
+LANES = np.array([lanes_of(int(d)) for d in ALLOWED])
 
 
 def shingle_sets(texts: list[str | None], k: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -79,16 +99,16 @@ def shingle_sets(texts: list[str | None], k: int = 5) -> tuple[np.ndarray, np.nd
 
 
 def set_keys(value: np.ndarray, bounds: np.ndarray, seed: int) -> tuple[np.ndarray, np.ndarray]:
-    """Two 64-bit digests of each set, independent of each other."""
+    """Two digests of each set, independent of each other; the first one leaves its lowest bit free."""
     out = []
     for s in (seed * 2 + 1, seed * 2 + 2):
         sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mixed(value ^ mixed(np.array([s], np.uint64))))])
         out.append(mixed(sums[bounds[1:]] - sums[bounds[:-1]] + np.diff(bounds).astype(np.uint64)).view(np.int64))
-    return out[0], out[1]
+    return out[0] & ~np.int64(1), out[1]
 
 
 def sketches(value: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
-    """Non-empty lanes of all sets: set, scheme (a band), lane key; and each lane's set has so many spare lanes over D.
+    """Non-empty lanes of all sets: set and lane key; and of each sketch: its set and need.
 
     A set has a sketch for its own band, and one for the band below if a set there can be similar to it.
     """
@@ -113,9 +133,13 @@ def sketches(value: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
     slot = slot[lead]
     owner = np.searchsorted(first, slot, "right") - 1
     filled = np.bincount(owner, minlength=len(sets))
-    spare = filled - size // 4
+    need = filled - touched(size // 4, width)
     key = mixed(word + mixed((slot - first[owner]).astype(np.uint64) << np.uint64(20) | schemes[owner].astype(np.uint64)))
-    return sets[owner], schemes[owner], key, spare[owner]
+    thin = np.flatnonzero(need <= 0)  # sketches that promise no lane share one of their band
+    if len(thin):
+        owner = np.concatenate([owner, thin])
+        key = np.concatenate([key, mixed(schemes[thin].astype(np.uint64) + np.uint64(1 << 40))])
+    return sets[owner], key, owner, need
 
 
 def steps(batch: pd.DataFrame) -> Iterator[pd.DataFrame]:
@@ -140,9 +164,10 @@ def set_table(docs: DataFrame, seed: int) -> DataFrame:
 
 
 def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
-    """The lanes of all sets, packed by bucket of their keys: bucket, and arrays of keys and sets side by side.
+    """The lanes of all sets, packed by bucket of their keys: arrays of keys and of sketches side by side.
 
-    Copies within a piece are one set already here, before the shuffle.
+    A sketch is named by its set's digest, its lowest bit telling which of the set's two it is. Its need travels once,
+    in a row without keys. Copies within a piece are one set already here, before the shuffle.
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -150,62 +175,87 @@ def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
             for part in steps(batch):
                 value, bounds = shingle_sets(part["text"].tolist())
                 k1, _ = set_keys(value, bounds, seed)
-                first = np.unique(k1, return_index=True)[1]
                 keep = np.zeros(len(k1), bool)
-                keep[first] = True
+                keep[np.unique(k1, return_index=True)[1]] = True
                 n = np.where(keep, np.diff(bounds), 0)
                 value = value[np.repeat(keep, np.diff(bounds))]
                 bounds = np.concatenate([[0], np.cumsum(n)])
-                owner, scheme, key, spare = sketches(value, bounds)
-                bucket = (key >> np.uint64(40)) % np.uint64(buckets)
+                sets, key, owner, need = sketches(value, bounds)
+                if not len(key):
+                    continue
+                of = np.zeros(len(need), np.int64)
+                of[owner] = sets
+                second = np.zeros(len(need), np.int64)
+                second[1:] = np.arange(1, len(need)) >= np.argmax(np.diff(of) < 0) + 1 if (np.diff(of) < 0).any() else 0
+                name = k1[of] & ~np.int64(1) | second
+                bucket = ((key >> np.uint64(40)) % np.uint64(buckets)).astype(np.int64)
                 order = np.argsort(bucket, kind="stable")
-                bucket, key, owner, spare = bucket[order], key[order], owner[order], spare[order]
-                lead = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]])) if len(bucket) else np.zeros(0, np.int64)
+                bucket, key, owner = bucket[order], key[order], owner[order]
+                lead = np.flatnonzero(np.concatenate([[True], bucket[1:] != bucket[:-1]]))
                 ends = np.append(lead[1:], len(bucket))
-                low = np.ascontiguousarray(key.view(np.uint8).reshape(-1, 8)[:, :6])
-                sets = k1[owner]
-                lack = np.minimum(spare, 32767).astype(np.int16)
-                scheme = scheme[order].astype(np.uint8)
-                yield pd.DataFrame({"bucket": bucket[lead].astype(np.int64), "keys": [low[a:b].tobytes() for a, b in zip(lead, ends, strict=True)], "sets": [sets[a:b].tobytes() for a, b in zip(lead, ends, strict=True)], "spare": [lack[a:b].tobytes() for a, b in zip(lead, ends, strict=True)], "schemes": [scheme[a:b].tobytes() for a, b in zip(lead, ends, strict=True)]})
-
-    return docs.select("text").mapInPandas(run, "bucket long, keys binary, sets binary, spare binary, schemes binary")
-
-
-def met(packed: DataFrame, buckets: int) -> DataFrame:
-    """What lanes tell: kind 0, a link to check (a: the smallest set of the lane, b); kind 1, of a lane of three sets or
-    more, a member: a lane's number, its set, how many share the lane, scheme and spare lanes."""
+                low = np.ascontiguousarray(key.view(np.uint8).reshape(-1, 8)[:, :5])
+                names = name[owner]
+                used = np.unique(owner)
+                cut = list(zip(lead, ends, strict=True))
+                yield pd.DataFrame(
+                    {
+                        "bucket": np.append(bucket[lead], abs(int(name[0])) % buckets),
+                        "keys": [low[a:b].tobytes() for a, b in cut] + [b""],
+                        "names": [names[a:b].tobytes() for a, b in cut] + [name[used].tobytes()],
+                        "needs": [b""] * len(cut) + [need[used].tobytes()],
+                    }
+                )
+
+    return docs.select("text").mapInPandas(run, "bucket long, keys binary, names binary, needs binary")
+
+
+def met(packed: DataFrame, buckets: int, tasks: int) -> DataFrame:
+    """What lanes tell. kind 0: sketches a and b are alone in n lanes; 1: a is the smallest sketch of n crowded lanes
+    that b is in; 2: sketch b is in crowded lane a; 3: sketch a needs n lanes."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        by: dict[int, list] = {}
+        held: list[tuple] = []
+        now = None
         for batch in batches:
             for row in batch.itertuples(index=False):
-                by.setdefault(row.bucket, []).append(row[1:])
-        for bucket in list(by):
-            rows = by.pop(bucket)
-            raw = np.frombuffer(b"".join(r[0] for r in rows), np.uint8).reshape(-1, 6)
-            key = np.zeros((len(raw), 8), np.uint8)
-            key[:, :6] = raw
-            key = key.view(np.uint64).ravel()
-            node = np.frombuffer(b"".join(r[1] for r in rows), np.int64)
-            order = np.lexsort((node, key))
-            key, node = key[order], node[order]
-            spare = np.frombuffer(b"".join(r[2] for r in rows), np.int16)[order]
-            scheme = np.frombuffer(b"".join(r[3] for r in rows), np.uint8)[order]
-            new = np.ones(len(key), bool)
-            new[1:] = (key[1:] != key[:-1]) | (node[1:] != node[:-1])
-            key, node, spare, scheme = key[new], node[new], spare[new], scheme[new]
-            lead = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])) if len(key) else np.zeros(0, np.int64)
-            size = np.diff(np.append(lead, len(key)))
-            share = np.repeat(size, size)
-            a = np.repeat(node[lead], size)
-            pair = np.flatnonzero(a != node)
-            links = np.unique(np.stack([a[pair], node[pair]], 1), axis=0)
-            yield pd.DataFrame({"kind": 0, "a": links[:, 0], "b": links[:, 1], "share": 0, "scheme": 0, "spare": 0})
-            many = np.flatnonzero(share > 2)
-            lane = mixed(key[many] + mixed(np.array([bucket], np.uint64))).view(np.int64)
-            yield pd.DataFrame({"kind": 1, "a": lane, "b": node[many], "share": share[many], "scheme": scheme[many], "spare": spare[many]})
-
-    return packed.repartition(buckets, "bucket").mapInPandas(run, "kind int, a long, b long, share long, scheme int, spare int")
+                if row.bucket != now and held:
+                    yield from bucket_met(now, held)
+                    held = []
+                now = row.bucket
+                held.append((row.keys, row.names, row.needs))
+        if held:
+            yield from bucket_met(now, held)
+
+    def bucket_met(bucket: int, rows: list[tuple]) -> Iterator[pd.DataFrame]:
+        for _, names, needs in rows:
+            if needs:
+                yield pd.DataFrame({"kind": 3, "a": np.frombuffer(names, np.int64), "b": 0, "n": np.frombuffer(needs, np.int64)})
+        raw = np.frombuffer(b"".join(r[0] for r in rows), np.uint8).reshape(-1, 5)
+        key = np.zeros((len(raw), 8), np.uint8)
+        key[:, :5] = raw
+        key = key.view(np.uint64).ravel()
+        name = np.frombuffer(b"".join(r[1] for r in rows if not r[2]), np.int64)
+        order = np.argsort(key, kind="stable")
+        lead = np.flatnonzero(np.concatenate([[True], np.diff(key[order]) != 0])) if len(key) else np.zeros(0, np.int64)
+        size = np.diff(np.append(lead, len(key)))
+        order = order[np.repeat(size > 1, size)]  # a lane of one sketch tells nothing
+        key, name = key[order], name[order]
+        order = np.lexsort((name, key))
+        key, name = key[order], name[order]
+        new = np.ones(len(key), bool)
+        new[1:] = (key[1:] != key[:-1]) | (name[1:] != name[:-1])
+        key, name = key[new], name[new]
+        lead = np.flatnonzero(np.concatenate([[True], np.diff(key) != 0])) if len(key) else np.zeros(0, np.int64)
+        size = np.diff(np.append(lead, len(key)))
+        share, first = np.repeat(size, size), np.repeat(name[lead], size)
+        for kind, which in ((0, share == 2), (1, share > 2)):
+            at = np.flatnonzero(which & (first != name))
+            pair, n = np.unique(np.stack([first[at], name[at]], 1), axis=0, return_counts=True)
+            yield pd.DataFrame({"kind": kind, "a": pair[:, 0], "b": pair[:, 1], "n": n})
+        at = np.flatnonzero(share > 2)
+        yield pd.DataFrame({"kind": 2, "a": mixed(key[at] + mixed(np.array([bucket], np.uint64))).view(np.int64), "b": name[at], "n": 1})
+
+    return packed.repartition(tasks, "bucket").sortWithinPartitions("bucket").mapInPandas(run, "kind int, a long, b long, n long")
 
 
 def needed_bits(nodes: DataFrame, bits: int = 1 << 26) -> dict[int, bytes]:
@@ -285,32 +335,57 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
             break
         seed += 1  # two sets with one 64-bit digest: digest anew
     total = nodes.agg(F.sum("n")).first()[0] or 0
-    buckets = max(12, -(-total // 2 // TASK_LANES))
-    found = written(met(lane_buckets(docs, seed, buckets), buckets), "lanes-met", 10 * count)
-    name = nodes.filter("node IS NOT NULL").select("k1", "node")
+    tasks = max(12, -(-total // 2 // TASK_LANES))
+    buckets = 2 * tasks
+    found = written(met(lane_buckets(docs, seed, buckets), buckets, tasks), "lanes-met", 10 * count)
+    whole = lambda c: F.col(c).bitwiseAND(F.lit(-2))  # noqa: E731  a set, from either of its sketches
+    name = nodes.filter("node IS NOT NULL").select(whole("k1").alias("set"), "node")
 
-    def named(pairs: DataFrame) -> DataFrame:
-        a = pairs.join(name.select(F.col("k1").alias("a"), F.col("node").alias("na")), "a").join(name.select(F.col("k1").alias("b"), F.col("node").alias("nb")), "b")
-        return a.select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b")).distinct()
+    # what each sketch needs besides its crowded lanes
+    crowded = found.filter("kind = 2").groupBy("b").agg(F.sum("n").alias("hot"))
+    needs = found.filter("kind = 3").groupBy("a").agg(F.max("n").alias("need")).join(crowded.withColumnRenamed("b", "a"), "a", "left")
+    needs = written(needs.select(F.col("a").alias("sketch"), "need", (F.col("need") - F.coalesce("hot", F.lit(0))).alias("left")), "sketch-needs", 2 * count)
 
-    pairs = written(named(found.filter("kind = 0").select("a", "b").distinct()), "links-asked", 2 * count)
-    links = written(verified(pairs, docs), "links", 2 * count)
+    def named(pairs: DataFrame) -> DataFrame:
+        """Pairs of sketches as pairs of document ids."""
+        sets = pairs.select(whole("a").alias("sa"), whole("b").alias("sb")).filter("sa <> sb").distinct()
+        both = sets.join(name.toDF("sa", "na"), "sa").join(name.toDF("sb", "nb"), "sb")
+        return both.select(F.least("na", "nb").alias("a"), F.greatest("na", "nb").alias("b")).distinct()
+
+    def with_needs(pairs: DataFrame) -> DataFrame:
+        return pairs.join(needs.toDF("a", "need_a", "left_a"), "a").join(needs.toDF("b", "need_b", "left_b"), "b")
+
+    alone = with_needs(found.filter("kind = 0").groupBy("a", "b").agg(F.sum("n").alias("n"))).filter("n >= left_a AND n >= left_b")
+    star = with_needs(found.filter("kind = 1").groupBy("a", "b").agg(F.sum("n").alias("n"))).filter("left_b <= 0 AND left_a <= 0 AND 3 * n >= least(need_a, need_b)")
+    asked = written(named(alone.select("a", "b").union(star.select("a", "b"))), "links-asked", 2 * count)
+    links = written(verified(asked, docs), "links", 2 * count)
     label = components(links)
 
-    # lanes of three sets or more that now hold sets of different components
-    crowd = found.filter("kind = 1").select(F.col("a").alias("lane"), F.col("b").alias("k1"), "share", "scheme", "spare").join(name, "k1").join(label.withColumnRenamed("id", "node"), "node", "left")
-    crowd = written(crowd.withColumn("label", F.coalesce("label", "node")), "lanes-shared", 10 * count)
-    heavy = crowd.filter(F.col("share") > CROWD).groupBy("node", "scheme").agg(F.count(F.lit(1)).alias("hot"), F.max("spare").alias("spare")).filter("hot >= spare").select("node", "scheme")
-    mixed_lanes = crowd.groupBy("lane").agg(F.min("label").alias("x"), F.max("label").alias("y")).filter("x <> y").select("lane")
-    rest = crowd.join(mixed_lanes, "lane")
-    rest = rest.filter(F.col("share") <= CROWD).unionByName(rest.filter(F.col("share") > CROWD).join(heavy, ["node", "scheme"]).select(*rest.columns))
-    rest = written(rest.select("lane", "node", "label"), "lanes-mixed", 2 * count)
-    other = rest.select("lane", F.col("node").alias("b"), F.col("label").alias("label_b"))
-    more = rest.join(other, (rest.lane == other.lane) & (F.col("label") < F.col("label_b"))).select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b")).distinct()
-    more = written(more.join(pairs, ["a", "b"], "left_anti"), "links-asked", 2 * count)
-    if not more.isEmpty():
-        label = components(written(links.unionByName(verified(more, docs)), "links", 2 * count))
-    ids = name.join(label.withColumnRenamed("id", "node"), "node", "left").select("k1", F.coalesce("label", "node").alias("component"))
+    # crowded lanes of sketches that have too few others
+    heavy = needs.filter("left <= 0").select(F.col("sketch").alias("b"))
+    lanes = found.filter("kind = 2").join(heavy, "b").select(F.col("a").alias("lane"), whole("b").alias("set")).join(name, "set").select("lane", "node")
+    lanes = written(lanes, "lanes-crowded", 10 * count)
+    for turn in (1, 2, 3, 0):
+        rest = lanes.join(label.toDF("node", "label"), "node", "left").withColumn("label", F.coalesce("label", "node"))
+        several = rest.groupBy("lane").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.min_by(F.struct("node", "label"), F.xxhash64("node", "lane", F.lit(turn))).alias("m")).filter("x <> y")
+        rest = rest.join(several.select("lane", "m"), "lane")
+        if turn:  # one member of each lane, another one every time, with those of other components
+            more = rest.filter("label <> m.label").select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b"))
+        else:  # at last, all that are in different components still
+            rest = written(rest.select("lane", "node", "label"), "lanes-mixed", 2 * count)
+            other = rest.toDF("lane", "b", "label_b")
+            more = rest.join(other, "lane").filter("label < label_b").select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b"))
+        more = written(more.distinct().join(asked, ["a", "b"], "left_anti"), "links-asked", 2 * count)
+        if more.isEmpty():
+            if turn:
+                continue
+            break
+        asked = written(asked.unionByName(more), "links-asked", 2 * count)
+        new = written(verified(more, docs), "links", 2 * count)
+        if not new.isEmpty():
+            links = written(links.unionByName(new), "links", 2 * count)
+            label = components(links)
+    ids = nodes.filter("node IS NOT NULL").select("k1", "node").join(label.withColumnRenamed("id", "node"), "node", "left").select("k1", F.coalesce("label", "node").alias("component"))
     return sets.join(written(ids, "set-components", count), "k1", "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.coalesce("component", "doc_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
