@@ -6,6 +6,7 @@ import base64
 import hashlib
 from collections.abc import Iterator
 from heapq import heappop, heappush
+from itertools import chain
 
 import pandas as pd
 import regex
@@ -105,18 +106,18 @@ class ByteBpe:
         return out
 
     def encode(self, text: str) -> list[int]:
-        out: list[int] = []
-        known = self.known
-        for piece in self.split(text):
-            ids = known.get(piece)
-            if ids is None:
-                ids = tuple(self.encode_piece(piece.encode("utf-8")))
-                if len(piece) <= LONGEST_REMEMBERED:
-                    if len(known) >= REMEMBERED:
-                        known.clear()
-                    known[piece] = ids
-            out.extend(ids)
-        return out
+        known, pieces = self.known, self.split(text)
+        if len(known) >= REMEMBERED:
+            known.clear()
+        found = list(map(known.get, pieces))
+        if None in found:
+            for at, ids in enumerate(found):
+                if ids is None:
+                    piece = pieces[at]
+                    ids = found[at] = known.get(piece) or tuple(self.encode_piece(piece.encode("utf-8", "surrogatepass")))
+                    if len(piece) <= LONGEST_REMEMBERED:
+                        known[piece] = ids
+        return list(chain.from_iterable(found))
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.tokens.__getitem__, ids))
