@@ -94,18 +94,21 @@ class Segmenter:
 
     def text_log(self, text: str) -> np.ndarray:
         """Log probability of a text in each language: words are independent."""
-        known, rows = self.known, []
+        known, words = self.known, text.lower().split()
         if len(known) >= REMEMBERED:
             known.clear()
-        for word in text.lower().split():
-            at = known.get(word)
-            if at is None:
-                at = len(known)
-                if at >= len(self.scores):
-                    self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
-                self.scores[at] = self.word_log(word)
-                known[word] = at
-            rows.append(at)
+        rows = list(map(known.get, words))
+        if None in rows:
+            for i, at in enumerate(rows):
+                if at is None:
+                    word = words[i]
+                    at = known.get(word)
+                    if at is None:
+                        at = known[word] = len(known)
+                        if at >= len(self.scores):
+                            self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
+                        self.scores[at] = self.word_log(word)
+                    rows[i] = at
         return self.scores[rows].sum(0) if rows else np.zeros(len(self.languages))
 
     def predict(self, text: str | None) -> tuple[str, float]:
@@ -147,7 +150,8 @@ def fitted(words: dict[str, list[tuple[str, int]]], pieces: list[str], rounds: i
             total = sum(count.values()) + PRIOR * len(vocabulary)
             prob = {p: (c + PRIOR * (p in vocabulary)) / total + 1e-12 for p, c in count.items()}
         tables.append((prob, PRIOR / total if words[lang] else UNKNOWN))
-    model = {p: tuple(t.get(p, rest) for t, rest in tables) for p in vocabulary | {p for t, _ in tables for p in t}}
+    # pieces that no training word has would weigh the same in every language
+    model = {p: tuple(t.get(p, rest) for t, rest in tables) for p in {p for t, _ in tables for p in t}}
     return Segmenter(model, languages)
 
 
