@@ -18,6 +18,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import table, written
 from .components import components
@@ -211,7 +212,7 @@ def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
 
 def met(packed: DataFrame, buckets: int, tasks: int) -> DataFrame:
     """What lanes tell. kind 0: sketches a and b are alone in n lanes; 1: a is the smallest sketch of n crowded lanes
-    that b is in; 2: sketch b is in crowded lane a; 3: sketch a needs n lanes."""
+    that b is in; 2: sketch b is one of n in crowded lane a; 3: sketch a needs n lanes."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[tuple] = []
@@ -253,7 +254,7 @@ def met(packed: DataFrame, buckets: int, tasks: int) -> DataFrame:
             pair, n = np.unique(np.stack([first[at], name[at]], 1), axis=0, return_counts=True)
             yield pd.DataFrame({"kind": kind, "a": pair[:, 0], "b": pair[:, 1], "n": n})
         at = np.flatnonzero(share > 2)
-        yield pd.DataFrame({"kind": 2, "a": mixed(key[at] + mixed(np.array([bucket], np.uint64))).view(np.int64), "b": name[at], "n": 1})
+        yield pd.DataFrame({"kind": 2, "a": mixed(key[at] + mixed(np.array([bucket], np.uint64))).view(np.int64), "b": name[at], "n": share[at]})
 
     return packed.repartition(tasks, "bucket").sortWithinPartitions("bucket").mapInPandas(run, "kind int, a long, b long, n long")
 
@@ -342,7 +343,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     name = nodes.filter("node IS NOT NULL").select(whole("k1").alias("set"), "node")
 
     # what each sketch needs besides its crowded lanes
-    crowded = found.filter("kind = 2").groupBy("b").agg(F.sum("n").alias("hot"))
+    crowded = found.filter("kind = 2").groupBy("b").agg(F.count(F.lit(1)).alias("hot"))
     needs = found.filter("kind = 3").groupBy("a").agg(F.max("n").alias("need")).join(crowded.withColumnRenamed("b", "a"), "a", "left")
     needs = written(needs.select(F.col("a").alias("sketch"), "need", (F.col("need") - F.coalesce("hot", F.lit(0))).alias("left")), "sketch-needs", 2 * count)
 
@@ -361,9 +362,12 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     links = written(verified(asked, docs), "links", 2 * count)
     label = components(links)
 
-    # crowded lanes of sketches that have too few others
-    heavy = needs.filter("left <= 0").select(F.col("sketch").alias("b"))
-    lanes = found.filter("kind = 2").join(heavy, "b").select(F.col("a").alias("lane"), whole("b").alias("set")).join(name, "set").select("lane", "node")
+    # Crowded lanes of sketches that have too few others. Two that share as many lanes as they need also share one
+    # outside the (need - 1) most crowded lanes of either: of the lanes they share, the least crowded one.
+    heavy = needs.filter("left <= 0").select(F.col("sketch").alias("b"), "need")
+    crowding = Window.partitionBy("b").orderBy(F.desc("n"), "a")
+    lanes = found.filter("kind = 2").join(heavy, "b").withColumn("place", F.row_number().over(crowding)).filter(F.col("place") >= F.col("need"))
+    lanes = lanes.select(F.col("a").alias("lane"), whole("b").alias("set")).join(name, "set").select("lane", "node")
     lanes = written(lanes, "lanes-crowded", 10 * count)
     for turn in (1, 2, 3, 0):
         rest = lanes.join(label.toDF("node", "label"), "node", "left").withColumn("label", F.coalesce("label", "node"))
