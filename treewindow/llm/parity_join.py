@@ -28,6 +28,8 @@ from .text import SPACE_BYTES, joined, lowered, mixed, prefix_sums, range_hashes
 NUM, DEN = 4, 5
 #: Lane entries that one task of the join holds, about.
 TASK_LANES = 600_000
+#: Bits of the sketch that stands for a whole set, and members of a crowded lane that one task compares at once, about.
+SKETCH_BITS, CHUNK = 2_048, 2_048
 #: Text bytes that one vectorised step holds, about.
 STEP_BYTES = 1 << 20
 _WEIGHTS = mixed(np.arange(101, 106, dtype=np.uint64)) | np.uint64(1)
@@ -108,6 +110,24 @@ def set_keys(value: np.ndarray, bounds: np.ndarray, seed: int) -> tuple[np.ndarr
     return out[0] & ~np.int64(1), out[1]
 
 
+def bit_sketches(value: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+    """Of each set, a row of bytes: each member flips one bit. Rows differ in no more bits than the sets in members."""
+    of = np.repeat(np.arange(len(bounds) - 1), np.diff(bounds))
+    bit = (mixed(value + np.uint64(99)) % np.uint64(SKETCH_BITS)).astype(np.int64)
+    odd = np.bincount(of * SKETCH_BITS + bit, minlength=(len(bounds) - 1) * SKETCH_BITS) & 1
+    return np.packbits(odd.astype(bool).reshape(-1, SKETCH_BITS), axis=1)
+
+
+def may_link(n: np.ndarray, bits: np.ndarray, m: np.ndarray, others: np.ndarray) -> np.ndarray:
+    """Of sets with sizes n and sketches (rows of words), which may be similar to which others; no similar pair is lost."""
+    out = np.zeros((len(n), len(m)), bool)
+    for i in range(len(n)):
+        near = np.flatnonzero((np.minimum(n[i], m) * DEN >= np.maximum(n[i], m) * NUM))
+        apart = np.bitwise_count(others[near] ^ bits[i]).sum(1)
+        out[i, near] = apart * (NUM + DEN) <= (n[i] + m[near]) * (DEN - NUM)
+    return out
+
+
 def sketches(value: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
     """Non-empty lanes of all sets: set and lane key; and of each sketch: its set and need.
 
@@ -152,16 +172,16 @@ def steps(batch: pd.DataFrame) -> Iterator[pd.DataFrame]:
 
 
 def set_table(docs: DataFrame, seed: int) -> DataFrame:
-    """doc_id, n, k1, k2 of each document."""
+    """doc_id, n, k1, k2 and bit sketch of each document."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for part in steps(batch):
                 value, bounds = shingle_sets(part["text"].tolist())
                 k1, k2 = set_keys(value, bounds, seed)
-                yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "n": np.diff(bounds), "k1": k1, "k2": k2})
+                yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "n": np.diff(bounds), "k1": k1, "k2": k2, "bits": [x.tobytes() for x in bit_sketches(value, bounds)]})
 
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n long, k1 long, k2 long")
+    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n long, k1 long, k2 long, bits binary")
 
 
 def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
@@ -319,6 +339,56 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
     return rows.repartition(F.col("a"), F.col("cut")).sortWithinPartitions("a", "cut", F.col("b").asc_nulls_first()).mapInPandas(run, "a long, b long")
 
 
+def words(bits: pd.Series) -> np.ndarray:
+    return np.frombuffer(b"".join(bits), np.uint64).reshape(len(bits), -1)
+
+
+def near_pairs(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """Pairs whose sketches allow a link."""
+    for batch in batches:
+        n, m = batch["n"].to_numpy(), batch["m"].to_numpy()
+        apart = np.bitwise_count(words(batch["bits"]) ^ words(batch["others"])).sum(1)
+        keep = (apart * (NUM + DEN) <= (n + m) * (DEN - NUM)) & (np.minimum(n, m) * DEN >= np.maximum(n, m) * NUM)
+        yield batch.loc[keep, ["a", "b"]]
+
+
+def within_lanes(rows: DataFrame) -> DataFrame:
+    """Of the members of each lane (lane, members, node, label, n, bits), pairs of different labels whose sketches allow
+    a link. A lane of many members is cut into chunks, and each two chunks meet in a group of their own."""
+    cuts = F.ceil(F.col("members") / CHUNK).cast("int")
+    chunk = F.pmod(F.xxhash64("node"), cuts).cast("int")
+    pair = F.struct(F.least("chunk", "other").alias("i"), F.greatest("chunk", "other").alias("j"))
+    spread = rows.withColumn("chunk", chunk).withColumn("other", F.explode(F.sequence(F.lit(0), cuts - 1)))
+    spread = spread.select("lane", pair.alias("pair"), "chunk", "node", "label", "n", "bits")
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held: list[pd.DataFrame] = []
+        now = None
+        for batch in batches:
+            pair = pd.json_normalize(batch["pair"].tolist()) if len(batch) else pd.DataFrame({"i": [], "j": []})
+            batch = batch.drop(columns="pair").assign(i=pair["i"].to_numpy(), j=pair["j"].to_numpy())
+            for key, part in batch.groupby(["lane", "i", "j"], sort=False):
+                if key != now and held:
+                    yield met_in(pd.concat(held, ignore_index=True))
+                    held = []
+                now = key
+                held.append(part)
+        if held:
+            yield met_in(pd.concat(held, ignore_index=True))
+
+    def met_in(group: pd.DataFrame) -> pd.DataFrame:
+        node, label, n, bits = group["node"].to_numpy(), group["label"].to_numpy(), group["n"].to_numpy(), words(group["bits"])
+        out = []
+        for at in range(0, len(node), 256):
+            ok = may_link(n[at : at + 256], bits[at : at + 256], n, bits) & (label[at : at + 256, None] < label[None, :])
+            x, y = np.nonzero(ok)
+            out.append(np.stack([node[at + x], node[y]], 1))
+        pairs = np.concatenate(out) if out else np.zeros((0, 2), np.int64)
+        return pd.DataFrame({"a": pairs.min(1, initial=2**62), "b": pairs.max(1, initial=-(2**62))})
+
+    return spread.repartition("lane", "pair").sortWithinPartitions("lane", "pair").mapInPandas(run, "a long, b long")
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """Links documents whose sets of distinct five-word shingles have Jaccard similarity 0.8 or more.
 
@@ -330,7 +400,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     seed, count = 0, docs.count()
     while True:
         sets = written(set_table(docs, seed), "shingle-sets", count)
-        nodes = sets.filter("n > 0").groupBy("k1").agg(F.min("doc_id").alias("node"), F.min("k2").alias("k2"), F.max("k2").alias("k2_top"), F.min("n").alias("n"), F.max("n").alias("n_top"))
+        nodes = sets.filter("n > 0").groupBy("k1").agg(F.min("doc_id").alias("node"), F.min("k2").alias("k2"), F.max("k2").alias("k2_top"), F.min("n").alias("n"), F.max("n").alias("n_top"), F.any_value("bits").alias("bits"))
         nodes = written(nodes, "shingle-nodes", count)
         if nodes.filter("k2 <> k2_top OR n <> n_top").isEmpty():
             break
@@ -369,21 +439,20 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     lanes = found.filter("kind = 2").join(heavy, "b").withColumn("place", F.row_number().over(crowding)).filter(F.col("place") >= F.col("need"))
     lanes = lanes.select(F.col("a").alias("lane"), whole("b").alias("set")).join(name, "set").select("lane", "node")
     lanes = written(lanes, "lanes-crowded", 10 * count)
-    for turn in (1, 2, 3, 0):
+    size_of = nodes.select("node", "n", "bits")
+    for turn in (1, 2, 0):
         rest = lanes.join(label.toDF("node", "label"), "node", "left").withColumn("label", F.coalesce("label", "node"))
-        several = rest.groupBy("lane").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.min_by(F.struct("node", "label"), F.xxhash64("node", "lane", F.lit(turn))).alias("m")).filter("x <> y")
-        rest = rest.join(several.select("lane", "m"), "lane")
+        several = rest.groupBy("lane").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.count(F.lit(1)).alias("members"), F.min_by(F.struct("node", "label"), F.xxhash64("node", "lane", F.lit(turn))).alias("m")).filter("x <> y")
+        rest = rest.join(several.select("lane", "m", "members"), "lane")
         if turn:  # one member of each lane, another one every time, with those of other components
-            more = rest.filter("label <> m.label").select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b"))
+            star = rest.filter("label <> m.label").select(F.least("node", "m.node").alias("a"), F.greatest("node", "m.node").alias("b")).distinct()
+            sized = star.join(size_of.toDF("a", "n", "bits"), "a").join(size_of.toDF("b", "m", "others"), "b")
+            more = sized.mapInPandas(near_pairs, "a long, b long")
         else:  # at last, all that are in different components still
-            rest = written(rest.select("lane", "node", "label"), "lanes-mixed", 2 * count)
-            other = rest.toDF("lane", "b", "label_b")
-            more = rest.join(other, "lane").filter("label < label_b").select(F.least("node", "b").alias("a"), F.greatest("node", "b").alias("b"))
+            more = within_lanes(rest.join(size_of, "node"))
         more = written(more.distinct().join(asked, ["a", "b"], "left_anti"), "links-asked", 2 * count)
         if more.isEmpty():
-            if turn:
-                continue
-            break
+            continue
         asked = written(asked.unionByName(more), "links-asked", 2 * count)
         new = written(verified(more, docs), "links", 2 * count)
         if not new.isEmpty():
