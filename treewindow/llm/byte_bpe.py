@@ -14,8 +14,8 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .common import table
 
-#: Distinct pre-tokens that a task remembers; longer ones than this are encoded anew each time.
-REMEMBERED, LONGEST_REMEMBERED = 800_000, 64
+#: Distinct pre-tokens that a worker remembers in each of two generations; longer ones are encoded anew each time.
+REMEMBERED, LONGEST_REMEMBERED = 150_000, 64
 
 
 class ByteBpe:
@@ -25,6 +25,7 @@ class ByteBpe:
         self.ranks, self.tokens = ranks, {i: t for t, i in ranks.items()}
         self.split = regex.compile(pattern).findall
         self.known: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}  # what was known when known was last full; what is met again moves up
         self.bytes = [ranks.get(bytes([b]), -1) for b in range(256)]
         self.two = [ranks.get(bytes([p >> 8, p & 255]), -1) for p in range(1 << 16)]
         words = (max(ranks.values(), default=0) >> 6) + 1
@@ -108,13 +109,15 @@ class ByteBpe:
     def encode(self, text: str) -> list[int]:
         known, pieces = self.known, self.split(text)
         if len(known) >= REMEMBERED:
-            known.clear()
+            self.older, self.known = known, {}
+            known = self.known
         found = list(map(known.get, pieces))
         if None in found:
+            older = self.older
             for at, ids in enumerate(found):
                 if ids is None:
                     piece = pieces[at]
-                    ids = found[at] = known.get(piece) or tuple(self.encode_piece(piece.encode("utf-8", "surrogatepass")))
+                    ids = found[at] = known.get(piece) or older.get(piece) or tuple(self.encode_piece(piece.encode("utf-8", "surrogatepass")))
                     if len(piece) <= LONGEST_REMEMBERED:
                         known[piece] = ids
         return list(chain.from_iterable(found))
@@ -138,8 +141,8 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
 
     Returns doc_id, n_tokens, ids_sha256 and decoded_sha256, and the ids themselves if with_ids. A null text is empty
     (no tokens); ids may be null or repeat; no rows in, no rows out. The vocabulary is read on the driver from path and
-    broadcast: its size is that of the file, whatever the corpus. No shuffle; a task holds one Arrow batch and a memory
-    of at most REMEMBERED short pre-tokens.
+    broadcast: its size is that of the file, whatever the corpus. No shuffle; a worker holds one Arrow batch and
+    two generations of at most REMEMBERED short pre-tokens.
     """
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast(load_ranks(path))

@@ -18,8 +18,8 @@ SAMPLE_DOCS, SAMPLE_WORDS, SAMPLE_CHARS = 1_000, 8_000, 24
 ROUNDS = 3
 #: Probability of a character that no piece covers, and what each piece gets besides its count.
 UNKNOWN, PRIOR = 1e-8, 0.05
-#: Distinct words that a task remembers.
-REMEMBERED = 300_000
+#: Distinct words that a task remembers in each of two generations.
+REMEMBERED = 120_000
 #: The start of a word in the vocabulary.
 START = "▁"
 
@@ -32,6 +32,7 @@ class Segmenter:
         self.longest = max(map(len, prob), default=1)
         self.unknown = (UNKNOWN,) * len(languages)
         self.known: dict[str, int] = {}
+        self.older: dict[str, list[float]] = {}
         self.scores = np.zeros((1024, len(languages)))
 
     def word_log(self, word: str) -> list[float]:
@@ -96,7 +97,9 @@ class Segmenter:
         """Log probability of a text in each language: words are independent."""
         known, words = self.known, text.lower().split()
         if len(known) >= REMEMBERED:
-            known.clear()
+            self.older = {w: self.scores[i] for w, i in known.items()}
+            self.scores = np.zeros_like(self.scores)
+            known = self.known = {}
         rows = list(map(known.get, words))
         if None in rows:
             for i, at in enumerate(rows):
@@ -107,7 +110,8 @@ class Segmenter:
                         at = known[word] = len(known)
                         if at >= len(self.scores):
                             self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
-                        self.scores[at] = self.word_log(word)
+                        had = self.older.get(word)
+                        self.scores[at] = self.word_log(word) if had is None else had
                     rows[i] = at
         return self.scores[rows].sum(0) if rows else np.zeros(len(self.languages))
 
