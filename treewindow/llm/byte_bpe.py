@@ -12,10 +12,14 @@ import pandas as pd
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table
+from .common import resident, table
 
 #: Distinct pre-tokens that a worker remembers in each of two generations; longer ones are encoded anew each time.
-REMEMBERED, LONGEST_REMEMBERED = 150_000, 64
+REMEMBERED, LONGEST_REMEMBERED = 600_000, 64
+
+
+#: Powers of two, for vocabularies of up to 2**20 ranks.
+BITS = [1 << i for i in range(4_096)]
 
 
 class ByteBpe:
@@ -27,16 +31,15 @@ class ByteBpe:
         self.known: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}  # what was known when known was last full; what is met again moves up
         self.bytes = [ranks.get(bytes([b]), -1) for b in range(256)]
-        self.two = [ranks.get(bytes([p >> 8, p & 255]), -1) for p in range(1 << 16)]
-        words = (max(ranks.values(), default=0) >> 6) + 1
-        self.low, self.middle = [0] * words, [0] * ((words >> 6) + 1)
+        self.two = {(t[0], t[1]): r for t, r in ranks.items() if len(t) == 2}
+        self.low = [0] * ((max(ranks.values(), default=0) >> 8) + 1)
 
     def encode_piece(self, piece: bytes) -> list[int]:
         """Token ids of one pre-token, of any length: each merge takes the lowest rank, leftmost first.
 
         The parts are a linked list. buckets hold the positions of each rank that a pair of parts has; a bit stands for
-        each rank that has a bucket, above it a bit for each word of 64 ranks, and above that one for each 64 words. The
-        next rank is found by find-first-set, level by level. An entry whose pair has changed since is skipped.
+        each rank that has a bucket, and above it a bit for each word of 256 ranks. The next rank is found by
+        find-first-set, level by level. An entry whose pair has changed since is skipped.
         """
         get = self.ranks.get
         if (whole := get(piece)) is not None:
@@ -44,27 +47,23 @@ class ByteBpe:
         n = len(piece)
         after, before = list(range(1, n + 1)), list(range(-1, n - 1))
         ids = list(map(self.bytes.__getitem__, piece))  # a merged part's id is the rank of its merge
-        two = self.two
-        rank_at = [two[a << 8 | b] for a, b in zip(piece, piece[1:])]  # -1: the part and the next one don't merge
-        rank_at.append(-1)
+        rank_at = list(map(self.two.get, zip(piece, piece[1:])))  # None: the part and the next one don't merge
+        rank_at.append(None)
         buckets: dict[int, list[int]] = {}
-        top, middle, low = 0, self.middle, self.low  # the two lower levels are all zero between pieces
+        top, low, bits = 0, self.low, BITS  # the lower level is all zero between pieces
         for i, rank in enumerate(rank_at):
-            if rank >= 0:
+            if rank is not None:
                 if rank in buckets:
                     buckets[rank].append(i)
                 else:
                     buckets[rank] = [i]
-                    word = rank >> 6
-                    low[word] |= 1 << (rank & 63)
-                    middle[word >> 6] |= 1 << (word & 63)
-                    top |= 1 << (word >> 6)
+                    word = rank >> 8
+                    low[word] |= bits[rank & 255]
+                    top |= bits[word]
         while top:
-            group = (top & -top).bit_length() - 1
-            bits = middle[group]
-            word = group << 6 | (bits & -bits).bit_length() - 1
+            word = (top & -top).bit_length() - 1
             marks = low[word]
-            rank = word << 6 | (marks & -marks).bit_length() - 1
+            rank = word << 8 | (marks & -marks).bit_length() - 1
             bucket = buckets[rank]
             if len(bucket) > 1:
                 i = heappop(bucket)
@@ -73,33 +72,30 @@ class ByteBpe:
                 del buckets[rank]
                 low[word] = marks = marks & (marks - 1)
                 if not marks:
-                    middle[group] = bits = bits & (bits - 1)
-                    if not bits:
-                        top &= top - 1
+                    top &= top - 1
             if rank_at[i] != rank:
                 continue
             j = after[i]
             after[i] = k = after[j]
-            ids[i], rank_at[j], left = rank, -1, before[i]
+            ids[i], rank_at[j], left = rank, None, before[i]
             if k < n:
                 before[k] = i
-                rank_at[i] = rank = get(piece[i : after[k]], -1)
+                rank_at[i] = rank = get(piece[i : after[k]])
             else:
-                rank_at[i] = rank = -1
+                rank_at[i] = rank = None
             while True:  # the pair with the part after, then the one with the part before
-                if rank >= 0:
+                if rank is not None:
                     if rank in buckets:
                         heappush(buckets[rank], i)
                     else:
                         buckets[rank] = [i]
-                        word = rank >> 6
-                        low[word] |= 1 << (rank & 63)
-                        middle[word >> 6] |= 1 << (word & 63)
-                        top |= 1 << (word >> 6)
+                        word = rank >> 8
+                        low[word] |= bits[rank & 255]
+                        top |= bits[word]
                 if left < 0 or i == left:
                     break
                 i = left
-                rank_at[i] = rank = get(piece[i:k], -1)
+                rank_at[i] = rank = get(piece[i:k])
         out, i = [], 0
         while i < n:
             out.append(ids[i])
@@ -132,8 +128,6 @@ def load_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(t): int(r) for t, r in (line.split() for line in lines if line.strip())}
 
 
-#: A worker's models by path and pattern; they keep their memory of pre-tokens from task to task.
-_models: dict[tuple[str, str], ByteBpe] = {}
 
 
 def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -148,9 +142,8 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
     shared = spark.sparkContext.broadcast(load_ranks(path))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        model = _models.get((path, pattern))
-        if model is None:
-            model = _models[path, pattern] = ByteBpe(shared.value, pattern)
+        # the model keeps its memory of pre-tokens from task to task, until the worker turns to another operator
+        model = resident(f"byte-bpe {path} {pattern}", lambda: ByteBpe(shared.value, pattern))
         number = {i: str(i) for i in model.tokens}
         for batch in batches:
             counts, id_digests, text_digests, kept = [], [], [], []

@@ -11,6 +11,18 @@ from pyspark.sql import DataFrame, SparkSession
 _written: list[tuple[SparkSession, str]] = []
 
 
+_resident: dict[str, object] = {}
+
+
+def resident(name: str = "", make=None):
+    """What a Python worker keeps from task to task under a name; all else that it has kept so is let go."""
+    if name not in _resident:
+        _resident.clear()
+        if make is not None:
+            _resident[name] = make()
+    return _resident.get(name)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

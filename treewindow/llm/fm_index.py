@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import resident, table
 from .text import WORD_BYTES, joined, lowered, prefix_sums, range_hashes, runs
 
 #: UTF-8 bytes of text that one index covers, about; documents are never cut.
@@ -279,6 +279,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, throug
             yield pd.concat(held, ignore_index=True)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        resident()
         for shard in shards(batches):
             n_words, n_hit, items, spans = scanned(shard["text"].tolist(), [lambda b=b: b.value for b in blocks])
             if through:

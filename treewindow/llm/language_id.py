@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import resident, table
 
 UNDETERMINED = "und"
 #: The bounded training sample: documents and distinct words of each language, and characters of a training word.
@@ -197,6 +197,7 @@ def identified(docs: DataFrame, model: Segmenter, through: bool = False) -> Data
     shared = docs.sparkSession.sparkContext.broadcast((model.prob, model.languages))
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        resident()
         own = Segmenter(*shared.value)
         for batch in batches:
             found = [own.predict(t) for t in batch["text"]]

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import table, written
+from .common import resident, table, written
 from .components import components
 from .text import SPACE_BYTES, joined, lowered, mixed, prefix_sums, range_hashes, runs
 
@@ -175,6 +175,7 @@ def set_table(docs: DataFrame, seed: int) -> DataFrame:
     """doc_id, n, k1, k2 and bit sketch of each document."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        resident()
         for batch in batches:
             for part in steps(batch):
                 value, bounds = shingle_sets(part["text"].tolist())
@@ -192,6 +193,7 @@ def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
     """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        resident()
         for batch in batches:
             for part in steps(batch):
                 value, bounds = shingle_sets(part["text"].tolist())
@@ -313,9 +315,9 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
     """
     nodes = pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).distinct()
     heads = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / per_task).cast("int").alias("cuts"))
-    spread = pairs.join(heads, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("cuts")).cast("int").alias("cut"), F.col("b").alias("doc_id"))
-    copies = heads.select("a", F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.col("a").alias("doc_id"))
-    rows = copies.unionByName(spread).join(only_needed(docs, nodes), "doc_id").select("a", "b", "cut", "text")
+    spread = pairs.join(heads, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.col("cuts")).cast("int").alias("cut"), F.lit(False).alias("head"), F.col("b").alias("doc_id"))
+    copies = heads.select("a", F.col("a").alias("b"), F.explode(F.sequence(F.lit(0), F.col("cuts") - 1)).alias("cut"), F.lit(True).alias("head"), F.col("a").alias("doc_id"))
+    rows = copies.unionByName(spread).join(only_needed(docs, nodes), "doc_id").select("a", "b", "cut", "head", "text")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         head: np.ndarray | None = None
@@ -323,9 +325,9 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
             out_a, out_b = [], []
             for part in steps(batch):
                 value, bounds = shingle_sets(part["text"].tolist())
-                for i, (a, b) in enumerate(zip(part["a"].tolist(), part["b"].tolist(), strict=True)):
+                for i, (a, b, first) in enumerate(zip(part["a"].tolist(), part["b"].tolist(), part["head"].tolist(), strict=True)):
                     own = value[bounds[i] : bounds[i + 1]]
-                    if b != b or b is None:
+                    if first:
                         head = own.copy()
                         continue
                     at = np.searchsorted(head, own)
@@ -333,10 +335,10 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
                     both = int((head[at] == own).sum())
                     if 100 * both >= 80 * (len(head) + len(own) - both):
                         out_a.append(a)
-                        out_b.append(int(b))
+                        out_b.append(b)
             yield pd.DataFrame({"a": out_a, "b": out_b}, dtype="int64")
 
-    return rows.repartition(F.col("a"), F.col("cut")).sortWithinPartitions("a", "cut", F.col("b").asc_nulls_first()).mapInPandas(run, "a long, b long")
+    return rows.repartition(F.col("a"), F.col("cut")).sortWithinPartitions("a", "cut", F.desc("head")).mapInPandas(run, "a long, b long")
 
 
 def words(bits: pd.Series) -> np.ndarray:

@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table, written
+from .common import resident, table, written
 from .induced_sort import common_prefixes, suffix_array
 from .text import joined, mixed, prefix_sums, range_hashes
 
@@ -104,6 +104,7 @@ def anchor_table(docs: DataFrame) -> DataFrame:
     """A row for each fragment of each document: anchor, fragment, text keys, first and last window start."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        resident()
         for batch in batches:
             for part in steps(batch):
                 of, first, last, anchor, own = fragments(part["text"].tolist())
