@@ -18,8 +18,10 @@ SAMPLE_DOCS, SAMPLE_WORDS, SAMPLE_CHARS = 1_000, 8_000, 24
 ROUNDS = 3
 #: Probability of a character that no piece covers, and what each piece gets besides its count.
 UNKNOWN, PRIOR = 1e-8, 0.05
+#: Expected occurrences in the sample up to which a longer piece is left out of a language's model.
+RARE = 0.5
 #: Distinct words that a task remembers in each of two generations.
-REMEMBERED = 120_000
+REMEMBERED = 300_000
 #: The start of a word in the vocabulary.
 START = "▁"
 
@@ -30,9 +32,11 @@ class Segmenter:
     def __init__(self, prob: dict[str, tuple[float, ...]], languages: list[str]):
         self.prob, self.languages = prob, languages
         self.longest = max(map(len, prob), default=1)
+        #: every beginning of a piece: its probabilities if it is a piece, else nothing
+        self.begun: dict[str, tuple[float, ...]] = {p[:k]: () for p in prob for k in range(1, len(p))} | prob
         self.unknown = (UNKNOWN,) * len(languages)
         self.known: dict[str, int] = {}
-        self.older: dict[str, list[float]] = {}
+        self.older: tuple[dict[str, int], np.ndarray] = {}, np.zeros((0, len(languages)))
         self.scores = np.zeros((1024, len(languages)))
 
     def word_log(self, word: str) -> list[float]:
@@ -68,37 +72,41 @@ class Segmenter:
     def _forward4(self, word: str) -> list[float]:
         if len(word) > 20:
             return [self._forward(word, k) for k in range(4)]
-        word, get, unknown, longest = START + word, self.prob.get, self.unknown, self.longest
-        a, b, c, d = [1.0], [1.0], [1.0], [1.0]
-        for j in range(1, len(word) + 1):
-            w = x = y = z = 0.0
-            p = None
-            for i in range(j - longest if j > longest else 0, j):
+        word, get, unknown, longest = START + word, self.begun.get, self.unknown, self.longest
+        n = len(word)
+        a, b, c, d = [0.0] * (n + 1), [0.0] * (n + 1), [0.0] * (n + 1), [0.0] * (n + 1)
+        a[0] = b[0] = c[0] = d[0] = 1.0
+        for i in range(n):
+            w, x, y, z = a[i], b[i], c[i], d[i]
+            p = get(word[i])
+            if not p:  # the single character is no piece
+                pw, px, py, pz = unknown
+            else:
+                pw, px, py, pz = p
+            a[i + 1] += w * pw
+            b[i + 1] += x * px
+            c[i + 1] += y * py
+            d[i + 1] += z * pz
+            if p is None:
+                continue
+            for j in range(i + 2, i + longest + 1 if i + longest < n else n + 1):
                 p = get(word[i:j])
-                if p is not None:
+                if p is None:  # no piece begins so
+                    break
+                if p:
                     pw, px, py, pz = p
-                    w += a[i] * pw
-                    x += b[i] * px
-                    y += c[i] * py
-                    z += d[i] * pz
-            if p is None:  # the single character is no piece
-                pw, px, py, pz = unknown
-                w += a[-1] * pw
-                x += b[-1] * px
-                y += c[-1] * py
-                z += d[-1] * pz
-            a.append(w)
-            b.append(x)
-            c.append(y)
-            d.append(z)
+                    a[j] += w * pw
+                    b[j] += x * px
+                    c[j] += y * py
+                    d[j] += z * pz
         return [math.log(a[-1]), math.log(b[-1]), math.log(c[-1]), math.log(d[-1])]
 
     def text_log(self, text: str) -> np.ndarray:
         """Log probability of a text in each language: words are independent."""
         known, words = self.known, text.lower().split()
         if len(known) >= REMEMBERED:
-            self.older = {w: self.scores[i] for w, i in known.items()}
-            self.scores = np.zeros_like(self.scores)
+            self.older = known, self.scores
+            self.scores = np.zeros((1024, len(self.languages)))
             known = self.known = {}
         rows = list(map(known.get, words))
         if None in rows:
@@ -110,8 +118,8 @@ class Segmenter:
                         at = known[word] = len(known)
                         if at >= len(self.scores):
                             self.scores = np.concatenate([self.scores, np.zeros_like(self.scores)])
-                        had = self.older.get(word)
-                        self.scores[at] = self.word_log(word) if had is None else had
+                        had = self.older[0].get(word)
+                        self.scores[at] = self.word_log(word) if had is None else self.older[1][had]
                     rows[i] = at
         return self.scores[rows].sum(0) if rows else np.zeros(len(self.languages))
 
@@ -153,6 +161,7 @@ def fitted(words: dict[str, list[tuple[str, int]]], pieces: list[str], rounds: i
                         count[p] += share * alpha[i] * prob[p] * beta[j]
             total = sum(count.values()) + PRIOR * len(vocabulary)
             prob = {p: (c + PRIOR * (p in vocabulary)) / total + 1e-12 for p, c in count.items()}
+        prob = {p: x for p, x in prob.items() if count[p] > RARE or len(p) == 1}
         tables.append((prob, PRIOR / total if words[lang] else UNKNOWN))
     # pieces that no training word has would weigh the same in every language
     model = {p: tuple(t.get(p, rest) for t, rest in tables) for p in {p for t, _ in tables for p in t}}
