@@ -145,5 +145,7 @@ SELECT slide_id, gram, n FROM c QUALIFY row_number() OVER (PARTITION BY slide_id
 
 def approximate_topk(spark: SparkSession, sf_dir: str, n: int = 8, top: int = 20, mode: str = "fixed", p: int = 5):
     """Frequent substrings from mergeable sketches: one state for all keys."""
-    m = Mergeable({"s": F.approx_top_k_accumulate("gram", F.lit(10_000))}, {"s": lambda c: F.approx_top_k_combine(c, F.lit(10_000))}, {"items": F.approx_top_k_estimate(F.col("s"), F.lit(top))}, exact=False)
+    merge = lambda c: F.call_function("approx_top_k_combine", c, F.lit(10_000))
+    items = F.call_function("approx_top_k_estimate", F.col("s"), F.lit(top))
+    m = Mergeable({"s": F.call_function("approx_top_k_accumulate", F.col("gram"), F.lit(10_000))}, {"s": merge}, {"items": items}, exact=False)
     return job_for(substr_source(spark, sf_dir, n), [], m, mode, p)

@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from . import apps, cases, query_mix, windows
+from . import apps, cases, operators, query_mix, streams, windows
 
-QUERIES: dict = {**windows.QUERIES}
-ORACLES: dict[str, str] = {**windows.ORACLES}
+QUERIES: dict = {**windows.QUERIES, **operators.QUERIES, **streams.QUERIES}
+ORACLES: dict[str, str] = {**windows.ORACLES, **operators.ORACLES, **streams.ORACLES}
 
 
 def _add(name, query, sql=None):
