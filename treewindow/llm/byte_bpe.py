@@ -12,7 +12,7 @@ import pandas as pd
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import resident, table
+from .common import ids_as_text, resident, table
 
 #: Distinct pre-tokens that a worker remembers in each of two generations; longer ones are encoded anew each time.
 REMEMBERED, LONGEST_REMEMBERED = 600_000, 64
@@ -157,9 +157,8 @@ def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", te
             out = {"doc_id": batch["doc_id"], "n_tokens": counts, "ids_sha256": id_digests, "decoded_sha256": text_digests}
             yield pd.DataFrame(out | ({"ids": kept} if with_ids else {}))
 
-    rows = docs.selectExpr(f"`{id_col}` AS doc_id", f"`{text_col}` AS text")
-    kind = rows.schema["doc_id"].dataType.simpleString()
-    return rows.mapInPandas(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids)
+    rows, back = ids_as_text(docs.selectExpr(f"`{id_col}` AS doc_id", f"`{text_col}` AS text"), "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids))
 
 
 def default_vocabulary() -> tuple[str, str]:

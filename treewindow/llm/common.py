@@ -5,8 +5,10 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _written: list[tuple[SparkSession, str]] = []
 
@@ -23,6 +25,12 @@ def resident(name: str = "", make=None):
     return _resident.get(name)
 
 
+def ids_as_text(rows: DataFrame, col: str) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """Rows with their ids as strings, and what turns them back: pandas would make whole numbers with nulls floats."""
+    kind = rows.schema[col].dataType
+    return rows.withColumn(col, F.col(col).cast("string")), lambda out: out.withColumn(col, F.col(col).cast(kind))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

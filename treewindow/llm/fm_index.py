@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import resident, table
+from .common import ids_as_text, resident, table
 from .text import WORD_BYTES, joined, lowered, prefix_sums, range_hashes, runs
 
 #: UTF-8 bytes of text that one index covers, about; documents are never cut.
@@ -289,10 +289,11 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, throug
             yield pd.DataFrame({"doc_id": shard["doc_id"], "n_words": n_words, "n_hit": n_hit, "n_items": [len(x) for x in items], "items_sha256": digest, "contaminated": n_hit > 0, "spans": [[{"start": a, "end": b} for a, b in x] for x in spans]})
 
     if through:
-        kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-        return docs.mapInPandas(run, kinds + ", contaminated boolean")
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {kind}, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start: long, end: long>>")
+        rows, back = ids_as_text(docs, "doc_id")
+        kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+        return back(rows.mapInPandas(run, kinds + ", contaminated boolean"))
+    rows, back = ids_as_text(docs.select("doc_id", "text"), "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start: long, end: long>>"))
 
 
 def without_spans(text: str, spans: list[tuple[int, int]]) -> str:

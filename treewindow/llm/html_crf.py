@@ -9,7 +9,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import table
+from .common import ids_as_text, table
 from .html_blocks import Block, leaf_blocks
 from .html_pages import labelled_pages
 
@@ -157,7 +157,8 @@ def extracted(pages: DataFrame, model: Crf | None = None) -> DataFrame:
             text = [main_text(own, h if isinstance(h, str) else "") for h in batch["html"]]
             yield pd.DataFrame({"page_id": batch["page_id"], "url": batch["url"], "text": text, "n_chars": [len(t) for t in text]})
 
-    return pages.select("page_id", "url", "html").mapInPandas(run, f"page_id {pages.schema['page_id'].dataType.simpleString()}, url string, text string, n_chars long")
+    rows, back = ids_as_text(pages.select("page_id", "url", "html"), "page_id")
+    return back(rows.mapInPandas(run, "page_id string, url string, text string, n_chars long"))
 
 
 def op10_html_crf(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -10,7 +10,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import resident, table
+from .common import ids_as_text, resident, table
 
 UNDETERMINED = "und"
 #: The bounded training sample: documents and distinct words of each language, and characters of a training word.
@@ -214,11 +214,11 @@ def identified(docs: DataFrame, model: Segmenter, through: bool = False) -> Data
             yield batch if through else batch.assign(score=[x[1] for x in found])[["doc_id", "held_out", "lang_pred", "score"]]
 
     if through:
-        kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-        return docs.mapInPandas(run, kinds + ", lang_pred string")
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    rows = docs.select("doc_id", "text", held_out(F.col("doc_id"), 3, 1).alias("held_out"))
-    return rows.mapInPandas(run, f"doc_id {kind}, held_out boolean, lang_pred string, score double")
+        rows, back = ids_as_text(docs, "doc_id")
+        kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
+        return back(rows.mapInPandas(run, kinds + ", lang_pred string"))
+    rows, back = ids_as_text(docs.select("doc_id", "text", held_out(F.col("doc_id"), 3, 1).alias("held_out")), "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, held_out boolean, lang_pred string, score double"))
 
 
 def default_pieces() -> list[str]:

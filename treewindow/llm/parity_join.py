@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from .common import resident, table, written
+from .common import ids_as_text, resident, table, written
 from .components import components
 from .text import SPACE_BYTES, joined, lowered, mixed, prefix_sums, range_hashes, runs
 
@@ -182,7 +182,8 @@ def set_table(docs: DataFrame, seed: int) -> DataFrame:
                 k1, k2 = set_keys(value, bounds, seed)
                 yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "n": np.diff(bounds), "k1": k1, "k2": k2, "bits": [x.tobytes() for x in bit_sketches(value, bounds)]})
 
-    return docs.select("doc_id", "text").mapInPandas(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n long, k1 long, k2 long, bits binary")
+    rows, back = ids_as_text(docs.select("doc_id", "text"), "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, n long, k1 long, k2 long, bits binary"))
 
 
 def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
@@ -305,7 +306,8 @@ def only_needed(docs: DataFrame, nodes: DataFrame) -> DataFrame:
 
     at = F.pmod(F.xxhash64("doc_id"), F.lit(bits))
     rows = docs.select("doc_id", "text", F.bitmap_bucket_number(at).alias("part"), F.bitmap_bit_position(at).alias("bit"))
-    return rows.mapInPandas(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, text string").join(nodes, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    rows, back = ids_as_text(rows, "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, text string")).join(nodes, "doc_id", "left_semi").dropDuplicates(["doc_id"])
 
 
 def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame:

@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import ids_as_text, table
 from .language_id import held_out
 from .text import WORD_BYTES, joined, lowered, prefix_sums, range_hashes, runs
 
@@ -171,9 +171,8 @@ def scored(docs: DataFrame, model: Voters, threshold: float = 0.7) -> DataFrame:
                 score = own.score(own.embed(*features(part["text"].tolist()), len(part)))
                 yield pd.DataFrame({"doc_id": part["doc_id"].to_numpy(), "held_out": part["held_out"].to_numpy(), "score": score, "predicted": (score >= threshold).astype(np.int32)})
 
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    rows = docs.select("doc_id", "text", held_out(F.col("doc_id"), 4, 2).alias("held_out"))
-    return rows.mapInPandas(run, f"doc_id {kind}, held_out boolean, score double, predicted int")
+    rows, back = ids_as_text(docs.select("doc_id", "text", held_out(F.col("doc_id"), 4, 2).alias("held_out")), "doc_id")
+    return back(rows.mapInPandas(run, "doc_id string, held_out boolean, score double, predicted int"))
 
 
 def op7_quality_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
