@@ -61,3 +61,12 @@ def banded(spark: SparkSession, sf_dir: str, name: str, key: str) -> DataFrame:
 def fixed_point(col: str) -> Column:
     """A vector of floats as whole ten-thousandths."""
     return F.transform(F.col(col), lambda x: F.floor(x.cast("double") * 10000 + 0.5).cast("bigint"))
+
+
+def landed(rows: DataFrame, tag: str) -> DataFrame:
+    """Rows in a folder for each split, so that a filter on split reads the folders of those splits only."""
+    from .storage import fresh_path
+
+    path = fresh_path(rows.sparkSession, f"landed-{tag}")
+    rows.repartition("split").write.partitionBy("split").parquet(path)
+    return rows.sparkSession.read.schema(rows.schema).parquet(path)
