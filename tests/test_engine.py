@@ -151,3 +151,65 @@ def test_empty_table(spark, events):
     job.initial(3)
     job.slide(1, 1)
     assert job.results().count() == 0
+
+
+@pytest.mark.parametrize("make, first, moves", [(lambda: RotatingShape(n_buckets=8), 8, [(1, 1)] * 2), (lambda: FoldingShape(), 5, [(1, 2), (2, 0)])])
+def test_spine_lowering(events, make, first, moves):
+    job = WindowJob(events, ["user_id", "event_type"], summary(), make(), lowering="spine")
+    job.initial(first)
+    for drop, add in moves:
+        job.slide(drop, add)
+    assert same(job.results(), recompute(events, ["user_id", "event_type"], summary(), spans(first, moves)))
+
+
+def test_bucketed_memo_needs_no_exchange(spark, events):
+    from treewindow.operators.memo import BucketedMemo
+    from treewindow.plans.model import Slide
+
+    memo = BucketedMemo(spark, "memo_of_test", ["event_type"], 4)
+    job = WindowJob(events, ["event_type"], summary(), RotatingShape(n_buckets=8), memo=memo)
+    job.initial(8)
+    job.slide(1, 1)
+    assert same(job.results(), recompute(events, ["event_type"], summary(), spans(8, [(1, 1)])))
+    plan = job.shape.plan_slide(Slide(1, 1))
+    memo.commit(job.lift(plan.lift), [f"{s}-{s + 1}" for s in plan.lift])
+    assert "Exchange" not in job.states(plan)._jdf.queryExecution().executedPlan().toString()
+    memo.close()
+
+
+def test_black_box_aggregate(events):
+    from treewindow.functions.algebra import BlackBox
+
+    box = BlackBox(
+        {}, {}, {"spread": F.col("hi") - F.col("lo"), "n": F.col("_rows")},
+        lift_fn=lambda g: {"lo": int(g["cents"].min()), "hi": int(g["cents"].max())},
+        merge_fn=lambda g: {"lo": int(g["lo"].min()), "hi": int(g["hi"].max())},
+        schema="lo long, hi long",
+    )
+    job = WindowJob(events, ["event_type"], box, FoldingShape())
+    job.initial(5)
+    job.slide(2, 1)
+    want = events.filter("split >= 2 AND split < 6").groupBy("event_type").agg((F.max("cents") - F.min("cents")).alias("spread"), F.count(F.lit(1)).alias("n"))
+    assert same(job.result(), want)
+
+
+def test_settings():
+    from treewindow.operators.settings import placement
+
+    assert placement(False)["spark.locality.wait"] == "0s" and "spark.speculation" in placement(speculation=True)
+
+
+@pytest.mark.parametrize("make, first, moves", [(lambda: RotatingShape(n_buckets=8), 8, [(1, 1)] * 4), (lambda: RotatingShape(n_buckets=5), 5, [(1, 1)] * 3), (lambda: CoalescingShape(), 6, [(0, 1)] * 4)])
+@pytest.mark.parametrize("max_chain", [2, 8])
+def test_touched_keys_only(spark, sf, events, make, first, moves, max_chain):
+    from treewindow.operators.cutoff import TouchedKeysJob
+
+    job = TouchedKeysJob(events, ["user_id", "event_type"], summary(), make(), max_chain=max_chain)
+    job.initial(first)
+    for drop, add in moves:
+        job.slide(drop, add)
+    assert same(job.results(), recompute(events, ["user_id", "event_type"], summary(), spans(first, moves)))
+    if max_chain == 8:
+        last = spark.read.parquet(f"{job.memo.path}/v{job.memo.now}")
+        touched = last.filter(F.col("node") == job.log[-1].root).count()
+        assert touched < job.root_states().count()

@@ -6,6 +6,7 @@ import hashlib
 from collections.abc import Callable, Sequence
 from dataclasses import dataclass, field
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -58,6 +59,39 @@ class Mergeable:
         return states.filter(F.col(ROWS) > 0).select(*by, *[e.alias(c) for c, e in self.finish.items()])
 
 
+@dataclass
+class BlackBox(Mergeable):
+    """An aggregate of Python functions over pandas frames, for what expressions can't say.
+
+    lift_fn: rows of a group to one row of states; merge_fn: states of a group to one; schema: the states' types as DDL.
+    Groups go through Arrow. Declare commutative truly; check_laws() tells.
+    """
+
+    lift_fn: Callable[[pd.DataFrame], dict] | None = None
+    merge_fn: Callable[[pd.DataFrame], dict] | None = None
+    schema: str = ""
+
+    @property
+    def states(self) -> list[str]:
+        return [part.split()[0] for part in self.schema.split(",")]
+
+    def _grouped(self, rows: DataFrame, by: Sequence[str], make: Callable[[pd.DataFrame], dict]) -> DataFrame:
+        kinds = "".join(f"`{c}` {rows.schema[c].dataType.simpleString()}, " for c in by)
+
+        def run(key: tuple, group: pd.DataFrame) -> pd.DataFrame:
+            return pd.DataFrame([dict(zip(by, key, strict=True)) | make(group)])
+
+        return rows.groupBy(*by).applyInPandas(run, f"{kinds}{self.schema}, {ROWS} long")
+
+    def lifted(self, rows: DataFrame, by: Sequence[str]) -> DataFrame:
+        lift = self.lift_fn  # the functions alone travel
+        return self._grouped(rows, by, lambda g: lift(g) | {ROWS: len(g)})
+
+    def merged(self, states: DataFrame, by: Sequence[str], order: Column | None = None) -> DataFrame:
+        merge = self.merge_fn
+        return self._grouped(states, by, lambda g: merge(g) | {ROWS: int(g[ROWS].sum())})
+
+
 def together(**parts: Mergeable) -> Mergeable:
     """Several aggregates as one; each part's results have its name (with its own names after it, if it has several)."""
     lift, merge, finish = {}, {}, {}

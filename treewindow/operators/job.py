@@ -62,8 +62,10 @@ class WindowJob:
         return rows.select(name.alias("node"), *self.keys, *self.algebra.states, ROWS)
 
     def states(self, plan: TreePlan) -> DataFrame:
-        """Rows of all new nodes, the new leaves among them."""
+        """Rows of all new nodes, the new leaves among them (unless those were landed)."""
         fresh = {n for n, _ in plan.tasks}
+        if getattr(self.memo, "landing", False):
+            return lowered(self.memo.read({c for _, children in plan.tasks for c in children if c not in fresh}), plan, self.keys, self.algebra, (), self.lowering)
         old = [n for n in {c for _, children in plan.tasks for c in children} if n not in fresh and n not in {leaf(s) for s in plan.lift}]
         rows = self.lift(plan.lift)
         had = self.memo.read(old) if old else None
@@ -81,7 +83,12 @@ class WindowJob:
 
     def _run(self, plan: TreePlan, began: float) -> SlideRecord:
         new = [n for n, _ in plan.tasks] + [leaf(s) for s in plan.lift]
-        if new:
+        if getattr(self.memo, "landing", False):
+            if plan.lift:
+                self.memo.commit(self.lift(plan.lift), [leaf(s) for s in plan.lift])
+            if plan.tasks:
+                self.memo.commit(self.states(plan), [n for n, _ in plan.tasks])
+        elif new:
             self.memo.commit(self.states(plan), new)
         if plan.root and self.keep_results:
             self.memo.pin(plan.root)

@@ -139,3 +139,59 @@ class MemoStore:
     def close(self) -> None:
         self.drop_memory()
         storage.delete(self.spark, self.path)
+
+
+class BucketedMemo:
+    """Nodes in one table, a partition for each node, bucketed by key. New leaves are landed in it first; then a merge
+    reads one scan of it and, as buckets hold whole keys, needs no exchange. Freed nodes are dropped as partitions."""
+
+    landing = True
+
+    def __init__(self, spark: SparkSession, name: str, keys: list[str], buckets: int = 8, digest: str = ""):
+        if not keys:
+            raise ValueError("buckets go by key")
+        self.spark, self.name, self.keys, self.buckets, self.digest = spark, name, list(keys), buckets, digest
+        self.index: dict[str, int] = {}
+        self.pinned: set[str] = set()
+        self.now = 0
+        self.path = name
+
+    def commit(self, rows: DataFrame, nodes: Iterable[str]) -> int:
+        rows, nodes = rows.select(*[c for c in rows.columns if c != "node"], "node"), list(nodes)
+        if not self.now:
+            rows.write.partitionBy("node").bucketBy(self.buckets, *self.keys).format("parquet").saveAsTable(self.name)
+        else:
+            self._drop([n for n in nodes if n in self.index])  # made again: late rows, or a commit that runs twice
+            rows.write.insertInto(self.name)
+        self.now += 1
+        for n in nodes:
+            self.index[n] = self.now
+        return self.now
+
+    def read(self, nodes: Iterable[str]) -> DataFrame | None:
+        nodes = list(nodes)
+        missing = [n for n in nodes if n not in self.index]
+        if missing:
+            raise KeyError(f"not in the memo: {missing[:5]}")
+        return self.spark.table(self.name).filter(F.col("node").isin(nodes)) if nodes else None
+
+    def pin(self, node: str) -> None:
+        self.pinned.add(node)
+
+    def unpin(self, node: str) -> None:
+        self.pinned.discard(node)
+
+    def collect_garbage(self, dropped: Iterable[str]) -> int:
+        gone = [n for n in dropped if n in self.index and n not in self.pinned]
+        for n in gone:
+            del self.index[n]
+        self._drop(gone)
+        return len(gone)
+
+    def _drop(self, nodes: list[str]) -> None:
+        if nodes:
+            parts = ", ".join(f"PARTITION (node='{n}')" for n in nodes)
+            self.spark.sql(f"ALTER TABLE {self.name} DROP IF EXISTS {parts}")
+
+    def close(self) -> None:
+        self.spark.sql(f"DROP TABLE IF EXISTS {self.name}")

@@ -1,4 +1,4 @@
-"""From a plan to one DataFrame of new node states: four ways, with the same result."""
+"""From a plan to one DataFrame of new node states: five ways, with the same result."""
 
 from __future__ import annotations
 
@@ -6,6 +6,7 @@ from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treewindow.functions.algebra import ROWS, Mergeable
 
@@ -85,7 +86,7 @@ def by_prefix(rows: DataFrame, plan: TreePlan, keys: Sequence[str], algebra: Mer
     """One path: node number k merges all that joined up to step k, so one aggregation by key has a filtered merge for
     each step; no row is copied and nothing is sorted. Keys absent below a step have no row there."""
     order = path_order(plan)
-    if order is None or algebra.ordered or not plan.tasks:
+    if order is None or not algebra.merge or not plan.tasks:
         return by_explode(rows, plan, keys, algebra, keep)
     at = F.expr(f"try_element_at(map({', '.join(f'{_quoted(n)}, {i}' for n, i in order.items())}), node)")
     rows = rows.withColumn("_at", at)
@@ -101,11 +102,30 @@ def by_prefix(rows: DataFrame, plan: TreePlan, keys: Sequence[str], algebra: Mer
     return out
 
 
-LOWERINGS = {"explode": by_explode, "levels": by_levels, "prefix": by_prefix}
+def by_spine(rows: DataFrame, plan: TreePlan, keys: Sequence[str], algebra: Mergeable, keep: Sequence[str] = ()) -> DataFrame:
+    """One path: a running merge of each key's rows in the order of their steps. A key without a row at a step keeps the
+    node before it, so each value stands for all steps up to the next one. Sorts, but holds no column for each step."""
+    order = path_order(plan)
+    if order is None or not algebra.merge or not plan.tasks:
+        return by_explode(rows, plan, keys, algebra, keep)
+    at = F.expr(f"try_element_at(map({', '.join(f'{_quoted(n)}, {i}' for n, i in order.items())}), node)")
+    # several nodes may join at one step
+    steps = algebra.merged(rows.withColumn("_at", at).filter("_at IS NOT NULL"), ["_at", *keys])
+    along = Window.partitionBy(*keys).orderBy("_at")
+    upto = along.rowsBetween(Window.unboundedPreceding, 0)
+    run = steps.select("_at", *keys, *[algebra.merge[c](F.col(c)).over(upto).alias(c) for c in algebra.states], F.sum(ROWS).over(upto).alias(ROWS), F.lead("_at", 1, len(plan.tasks)).over(along).alias("_next"))
+    names = F.array(*[F.lit(n) for n, _ in plan.tasks])
+    out = run.withColumn("node", F.explode(F.slice(names, F.col("_at") + 1, F.col("_next") - F.col("_at")))).select("node", *keys, *algebra.states, ROWS)
+    if keep:
+        out = out.unionByName(rows.filter(F.col("node").isin(list(keep))).select("node", *keys, *algebra.states, ROWS))
+    return out
+
+
+LOWERINGS = {"spine": by_spine, "explode": by_explode, "levels": by_levels, "prefix": by_prefix}
 
 
 def lowered(rows: DataFrame, plan: TreePlan, keys: Sequence[str], algebra: Mergeable, keep: Sequence[str] = (), way: str = "auto") -> DataFrame:
     """auto: a single path of few steps by prefix merges, else the explode form."""
     if way == "auto":
-        way = "prefix" if not algebra.ordered and 1 < len(plan.tasks) <= 20 and path_order(plan) is not None else "explode"
+        way = "prefix" if algebra.merge and 1 < len(plan.tasks) <= 20 and path_order(plan) is not None else "explode"
     return LOWERINGS[way](rows, plan, keys, algebra, keep)

@@ -6,8 +6,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treewindow.functions import agg
-from treewindow.functions.algebra import Mergeable, together
+from treewindow.functions.algebra import ROWS, BlackBox, Mergeable, together
 from treewindow.operators import baselines
+from treewindow.operators.cutoff import TouchedKeysJob
 from treewindow.operators.job import WindowJob
 from treewindow.operators.split import SplitProcessor, late_rows
 from treewindow.plans.model import Shape, Slide
@@ -85,6 +86,32 @@ def subtract_add(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def touched(spark: SparkSession, sf_dir: str, shape: Shape, start: int, moves: list[tuple[int, int]]) -> TouchedKeysJob:
+    """By user and type, so that a day touches few of the keys."""
+    job = TouchedKeysJob(tables.events(spark, sf_dir), ["user_id", "event_type"], summary(), shape)
+    job.initial(start)
+    for drop, add in moves:
+        job.slide(drop, add)
+    return job
+
+
+def by_user_sql(windows: list[tuple[int, int]]) -> str:
+    return summary_sql(windows).replace("SELECT slide_id, event_type", "SELECT slide_id, user_id, event_type")
+
+
+def black_box(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A merge that is a Python function."""
+    box = BlackBox(
+        {},
+        {},
+        {"spread": F.col("hi") - F.col("lo"), "n": F.col(ROWS)},
+        lift_fn=lambda g: {"lo": int(g["cents"].min()), "hi": int(g["cents"].max())},
+        merge_fn=lambda g: {"lo": int(g["lo"].min()), "hi": int(g["hi"].max())},
+        schema="lo long, hi long",
+    )
+    return run(spark, sf_dir, FoldingShape(), 6, [(2, 1), (0, 2)], box).results()
+
+
 def plan_cost(spark: SparkSession, kind: str) -> DataFrame:
     """Merges, lifts and height of three slides of one split each, for windows of several lengths."""
     rows = []
@@ -133,6 +160,10 @@ _add("folding_grow_shrink", lambda s, d: run(s, d, FoldingShape(), 3, IRREGULAR)
 _add("folding_rebuild", lambda s, d: run(s, d, FoldingShape(rebalance_factor=2), 24, [(20, 1), (1, 2), (0, 2)]).results(), summary_sql(spans(24, [(20, 1), (1, 2), (0, 2)])))
 _add("folding_middle_insert", middle_insert, f"WITH s(slide_id, lo, hi, late) AS (VALUES (0, 0, 6, false), (1, 1, 8, true), (2, 1, 8, true), (3, 2, 9, true)), {EVENTS} SELECT slide_id, event_type, sum(cents)::BIGINT AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi FROM s JOIN e ON split >= s.lo AND split < s.hi AND (late OR split <> 4 OR event_id % 2 = 0) GROUP BY ALL")
 _add("folding_levels_lowering", lambda s, d: run(s, d, FoldingShape(), 8, [(3, 2)], lowering="levels").results(), summary_sql(spans(8, [(3, 2)])))
+_add("rotating_spine_lowering", lambda s, d: run(s, d, RotatingShape(n_buckets=8), 8, _EIGHT, lowering="spine").results(), summary_sql(spans(8, _EIGHT)))
+_add("rotating_touched_keys", lambda s, d: touched(s, d, RotatingShape(n_buckets=8), 8, [(1, 1)] * 3).results(), by_user_sql(spans(8, [(1, 1)] * 3)))
+_add("coalescing_touched_keys", lambda s, d: touched(s, d, CoalescingShape(), 8, [(0, 1)] * 3).results(), by_user_sql(spans(8, [(0, 1)] * 3)))
+_add("black_box_spread", black_box, f"WITH {values_sql(spans(6, [(2, 1), (0, 2)]))}, {EVENTS} SELECT slide_id, event_type, max(cents) - min(cents) AS spread, count(*) AS n FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL")
 _add("randomized_variable", lambda s, d: run(s, d, RandomizedShape(), 3, IRREGULAR).results(), summary_sql(spans(3, IRREGULAR)))
 _add("taskmemo_events", lambda s, d: run(s, d, TaskMemoShape(), 8, _EIGHT).results(), summary_sql(spans(8, _EIGHT)))
 _add("strawman_events", lambda s, d: run(s, d, StrawmanShape(), 8, _EIGHT).results(), summary_sql(spans(8, _EIGHT)))
