@@ -148,4 +148,4 @@ def approximate_topk(spark: SparkSession, sf_dir: str, n: int = 8, top: int = 20
     merge = lambda c: F.call_function("approx_top_k_combine", c, F.lit(10_000))
     items = F.call_function("approx_top_k_estimate", F.col("s"), F.lit(top))
     m = Mergeable({"s": F.call_function("approx_top_k_accumulate", F.col("gram"), F.lit(10_000))}, {"s": merge}, {"items": items}, exact=False)
-    return job_for(substr_source(spark, sf_dir, n), [], m, mode, p)
+    return job_for(substr_source(spark, sf_dir, n), [], m, mode, p, lowering="explode")
