@@ -21,7 +21,7 @@ UNKNOWN, PRIOR = 1e-8, 0.05
 #: Expected occurrences in the sample up to which a longer piece is left out of a language's model.
 RARE = 0.5
 #: Distinct words that a task remembers in each of two generations.
-REMEMBERED = 300_000
+REMEMBERED = 160_000
 #: The start of a word in the vocabulary.
 START = "▁"
 
