@@ -8,9 +8,11 @@ from pyspark.sql.window import Window
 
 from treewindow.functions import agg
 from treewindow.functions.algebra import Mergeable, together
+from treewindow.operators.job import WindowJob
+from treewindow.plans.shapes import CoalescingShape
 from treewindow.sources import tables
 
-from .scenario import band_sql, job_for, values_sql, windows
+from .scenario import BASE, band_sql, job_for, values_sql, windows
 
 VECTOR = "list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT))"
 
@@ -39,6 +41,29 @@ def kmeans_step(spark: SparkSession, sf_dir: str, k: int = 10, mode: str = "fixe
     return job_for(kmeans_source(spark, sf_dir, k), ["cluster", "dim"], kmeans_algebra(), mode, p, shape, **options)
 
 
+def kmeans_steps(spark: SparkSession, sf_dir: str, steps: int = 2, k: int = 10) -> DataFrame:
+    """Several steps over the first window. New centroids change every lift, so nothing of a step is reused by the next."""
+    centroids = None
+    for _ in range(steps):
+        job = WindowJob(kmeans_source(spark, sf_dir, k, centroids), ["cluster", "dim"], kmeans_algebra(), CoalescingShape())
+        job.initial(BASE)
+        middle = F.floor(F.col("total") / F.col("n"))
+        rows = job.result().select("cluster", "dim", "total", "n", middle.alias("x"))
+        at = F.array_sort(F.collect_list(F.struct("dim", "x")))
+        centroids = rows.groupBy("cluster").agg(F.transform(at, lambda p: p["x"]).alias("v"))
+    return rows.select("cluster", "dim", "total", "n")
+
+
+def kmeans_steps_sql(k: int = 10) -> str:
+    near = "(SELECT a.vec_id, a.v, c.cluster, list_sum(list_transform(list_zip(a.v, c.v), lambda z: (z[1] - z[2]) * (z[1] - z[2]))) AS d FROM v a, %s c QUALIFY row_number() OVER (PARTITION BY a.vec_id ORDER BY d, c.cluster) = 1)"
+    sums = "(SELECT cluster, dim, sum(x)::BIGINT AS total, count(*) AS n FROM (SELECT cluster, unnest(range(0, len(v)))::INT AS dim, unnest(v) AS x FROM %s) GROUP BY ALL)"
+    return f"""
+WITH v AS (SELECT vec_id, {VECTOR} AS v FROM embeddings WHERE {band_sql('vec_id', 'embeddings')} < {BASE}),
+c1 AS (SELECT vec_id AS cluster, v FROM v WHERE vec_id < {k}), n1 AS {near % 'c1'}, s1 AS {sums % 'n1'},
+c2 AS (SELECT cluster, list(CAST(floor(total / n) AS BIGINT) ORDER BY dim) AS v FROM s1 GROUP BY cluster), n2 AS {near % 'c2'}
+SELECT * FROM {sums % 'n2'}"""
+
+
 def kmeans_sql(mode: str, p: int = 5, k: int = 10) -> str:
     return f"""
 WITH {values_sql(windows(mode, p))}, v AS (SELECT vec_id, {band_sql('vec_id', 'embeddings')} AS split, {VECTOR} AS v FROM embeddings),

@@ -91,6 +91,20 @@ def propagation_sql(parent_rule: str = "last") -> str:
     return _FIRSTS + f"SELECT slide_id, url, s AS spreader, r AS receiver FROM a QUALIFY row_number() OVER (PARTITION BY slide_id, url, r ORDER BY {order}) = 1"
 
 
+def propagation_depths(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of each receiver after the last append, the root of its tree and its distance."""
+    last = propagation(spark, sf_dir).filter("slide_id = 4").persist()
+    return depths(last).select("url", "node", "root", "depth")
+
+
+def propagation_depths_sql() -> str:
+    tree = propagation_sql("last").replace(_FIRSTS, "")
+    body = _FIRSTS.replace("WITH n AS", "WITH RECURSIVE n AS", 1)
+    return body + f""", t AS (SELECT url, spreader, receiver FROM ({tree}) WHERE slide_id = 4),
+r AS (SELECT url, receiver AS node, spreader AS up, 1 AS depth FROM t UNION ALL SELECT r.url, r.node, t.spreader, r.depth + 1 FROM r JOIN t ON t.url = r.url AND t.receiver = r.up)
+SELECT url, node, up AS root, depth FROM r QUALIFY row_number() OVER (PARTITION BY url, node ORDER BY depth DESC) = 1"""
+
+
 def propagation_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges, receivers and spreaders of each link."""
     return propagation(spark, sf_dir, "all").groupBy("slide_id", "url").agg(F.count(F.lit(1)).alias("edges"), F.countDistinct("receiver").alias("receivers"), F.countDistinct("spreader").alias("spreaders"))

@@ -33,3 +33,5 @@ _add("rtt_median", lambda spark, d: cases.rtt(spark, d).results(), cases.RTT_SQL
 _add("rtt_median_kll", lambda spark, d: cases.rtt(spark, d, exact=False).results())
 for _pct in (100, 95, 90, 85, 80, 75):
     _add(f"log_audit_{_pct}", lambda spark, d, p=_pct: cases.log_audit(spark, d, p), cases.log_audit_sql(_pct))
+_add("propagation_depths", lambda spark, d: cases.propagation_depths(spark, d), cases.propagation_depths_sql())
+_add("kmeans_two_steps", lambda spark, d: apps.kmeans_steps(spark, d), apps.kmeans_steps_sql())

@@ -6,12 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from treewindow.functions.tables import SlidesOf, Tokens
 from treewindow.operators import joins
 from treewindow.plans.rewrite import slide_sql
 from treewindow.sources import tables
 
 from .query_mix import EVENTS, events
-from .scenario import band_sql, job_for, values_sql, windows
+from .scenario import job_for, values_sql, windows
+from .windows import EVENTS as DAYS
 
 BANDS = [(0, 5_000_000), (5_000_000, 12_500_000), (10_000_000, 20_000_000), (20_000_000, 60_000_000)]
 
@@ -68,7 +70,23 @@ def reshaped(spark: SparkSession, d: str) -> DataFrame:
     return rows.groupBy("slide_id", "user_id").pivot("event_type", kinds).agg(F.sum("n")).fillna(0, kinds)
 
 
+def token_places(spark: SparkSession, d: str) -> DataFrame:
+    """A table function in the lift: words by place in the text, first ten places."""
+    spark.udtf.register("tokens_of", Tokens)
+    tables.table(spark, d, "benchmark").createOrReplaceTempView("bench_texts")
+    return spark.sql("SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM bench_texts, LATERAL tokens_of(text) GROUP BY place HAVING place < 10")
+
+
+def assigned_windows(spark: SparkSession, d: str) -> DataFrame:
+    """A table function as window assigner: each event in every window that holds its day."""
+    spark.udtf.register("slides_of", SlidesOf)
+    tables.events(spark, d).createOrReplaceTempView("event_rows")
+    return spark.sql("SELECT slide_id, event_type, sum(cents) AS total FROM (SELECT event_type, split, sum(cents) AS cents FROM event_rows GROUP BY 1, 2), LATERAL slides_of(CAST(split AS INT), 8, 5) GROUP BY slide_id, event_type")
+
+
 QUERIES = {
+    "udtf_token_places": token_places,
+    "udtf_window_assigner": assigned_windows,
     "asof_orders_before_events": as_of_orders,
     "join_range_price_bands": price_bands,
     "join_interval_shipped_soon": shipped_soon,
@@ -80,6 +98,8 @@ QUERIES = {
 _W = f"WITH {values_sql(windows('fixed'))}, {EVENTS}"
 _AB = f"{_W}, m AS (SELECT slide_id, user_id, count(*) FILTER (event_type = 'purchase') AS a, count(*) FILTER (event_type = 'error') AS b FROM s JOIN e ON split >= lo AND split < hi WHERE event_type IN ('purchase', 'error') GROUP BY ALL)"
 ORACLES = {
+    "udtf_token_places": r"SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM (SELECT unnest(range(0, len(t)))::INT AS place, unnest(t) AS token FROM (SELECT list_filter(string_split_regex(text, '\s+'), lambda x: x <> '') AS t FROM benchmark)) WHERE place < 10 GROUP BY place",
+    "udtf_window_assigner": f"WITH {values_sql([(i, i + 8) for i in range(6)])}, {DAYS} SELECT slide_id, event_type, sum(cents)::BIGINT AS total FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
     "asof_orders_before_events": "SELECT event_id, (SELECT arg_max(o_orderkey, (o_orderdate, o_orderkey)) FROM orders WHERE o_custkey = user_id AND o_orderdate <= ts) AS o_orderkey FROM events",
     "join_range_price_bands": f"SELECT band, count(*) AS n, sum(CAST(round(o_totalprice * 100) AS BIGINT))::BIGINT AS total FROM orders JOIN (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(BANDS))}) v(band, low, high) ON CAST(round(o_totalprice * 100) AS BIGINT) >= low AND CAST(round(o_totalprice * 100) AS BIGINT) < high GROUP BY band",
     "join_interval_shipped_soon": "SELECT o_orderpriority, count(*) AS n, sum(CAST(round(l_extendedprice * 100) AS BIGINT))::BIGINT AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate >= o_orderdate AND l_shipdate <= o_orderdate + INTERVAL 30 DAYS GROUP BY ALL",
