@@ -11,11 +11,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treewindow.llm import byte_bpe, exact_dedup, fm_index, language_id, parity_join
-from treewindow.llm.common import table, written
+from treewindow.llm.common import small_batches, table, written
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language can be told stay: those with a letter."""
+    small_batches(spark)
     model = language_id.fitted(language_id.training_words(docs), language_id.default_pieces())
     return language_id.identified(docs, model, through=True).filter(F.col("lang_pred") != language_id.UNDETERMINED).select(*docs.columns)
 

@@ -31,7 +31,19 @@ def ids_as_text(rows: DataFrame, col: str) -> tuple[DataFrame, Callable[[DataFra
     return rows.withColumn(col, F.col(col).cast("string")), lambda out: out.withColumn(col, F.col(col).cast(kind))
 
 
+#: Rows of an Arrow batch at most: documents are long, and two tasks of an executor hold several batches each.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Bounds Arrow batches; a setting that a running session takes."""
+    rows = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(rows)) <= BATCH_ROWS:
+        spark.conf.set(rows, str(BATCH_ROWS))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

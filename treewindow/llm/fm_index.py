@@ -14,7 +14,7 @@ from .common import ids_as_text, resident, table
 from .text import WORD_BYTES, joined, lowered, prefix_sums, range_hashes, runs
 
 #: UTF-8 bytes of text that one index covers, about; documents are never cut.
-SHARD_BYTES = 6 << 20
+SHARD_BYTES = 2 << 20
 #: Text bytes of a benchmark block that is broadcast and searched at once.
 BLOCK_BYTES = 8 << 20
 #: Every so many places of a run of words, the index keeps a suffix's position.

@@ -209,9 +209,11 @@ def identified(docs: DataFrame, model: Segmenter, through: bool = False) -> Data
         resident()
         own = Segmenter(*shared.value)
         for batch in batches:
-            found = [own.predict(t) for t in batch["text"]]
-            batch = batch.assign(lang_pred=[x[0] for x in found])
-            yield batch if through else batch.assign(score=[x[1] for x in found])[["doc_id", "held_out", "lang_pred", "score"]]
+            for at in range(0, len(batch), 500):
+                part = batch.iloc[at : at + 500]
+                found = [own.predict(t) for t in part["text"]]
+                part = part.assign(lang_pred=[x[0] for x in found])
+                yield part if through else part.assign(score=[x[1] for x in found])[["doc_id", "held_out", "lang_pred", "score"]]
 
     if through:
         rows, back = ids_as_text(docs, "doc_id")
