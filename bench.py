@@ -56,9 +56,13 @@ def main() -> None:
             k = p // 5
             job = WindowJob(rows, keys, algebra, shape_for(mode))
             first = measured(spark, lambda job=job: job.initial(BASE))
-            drop = 0 if mode == "append" else k
+            drop, lo, hi = 0 if mode == "append" else k, 0, BASE
+            if p == 5:  # one slide and one recomputation before those that count: code is compiled then
+                job.slide(drop, k)
+                lo, hi = drop, BASE + k
+                recompute(rows, keys, algebra, [(lo, hi)]).write.format("noop").mode("overwrite").save()
             slid = measured(spark, lambda job=job, drop=drop, k=k: (job.slide(drop, k), job.result().write.format("noop").mode("overwrite").save()))
-            plain = measured(spark, lambda drop=drop, k=k, rows=rows, keys=keys, algebra=algebra: recompute(rows, keys, algebra, [(drop, BASE + k)]).write.format("noop").mode("overwrite").save())
+            plain = measured(spark, lambda lo=lo + drop, hi=hi + k, rows=rows, keys=keys, algebra=algebra: recompute(rows, keys, algebra, [(lo, hi)]).write.format("noop").mode("overwrite").save())
             tag = f"{name}_{mode}_{p}"
             took[f"{tag}_slide"], took[f"{tag}_recompute"] = round(slid.time_s, 3), round(plain.time_s, 3)
             gains[f"{tag}_time"] = round(plain.time_s / slid.time_s, 2)
