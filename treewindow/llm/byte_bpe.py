@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import ids_as_text, resident, table
 
 #: Distinct pre-tokens that a worker remembers in each of two generations; longer ones are encoded anew each time.
-REMEMBERED, LONGEST_REMEMBERED = 600_000, 64
+REMEMBERED, LONGEST_REMEMBERED = 450_000, 64
 
 
 #: Powers of two, for vocabularies of up to 2**20 ranks.
