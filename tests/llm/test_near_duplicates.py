@@ -68,6 +68,18 @@ def test_large_family_is_one_component(spark, monkeypatch):
     assert sorted((x.doc_id, x.n_shingles, x.component_id) for x in got) == brute(rows)
 
 
+def test_last_set_of_a_piece_meets_the_band_below(spark):
+    rows = []
+    for size, less in ((30, 4), (76, 12), (120, 17), (200, 36)):
+        for k in range(6):
+            words = [f"w{size}_{k}_{i}" for i in range(size)]
+            rows += [" ".join(words), " ".join(words[:-less])]
+    rows = list(enumerate(rows))
+    docs = spark.sparkContext.parallelize(rows, len(rows)).toDF("doc_id long, text string")  # each row a piece of its own
+    got = near_duplicates(docs).collect()
+    assert sorted((x.doc_id, x.n_shingles, x.component_id) for x in got) == brute(rows)
+
+
 def test_odd_rows(odd_docs):
     docs = odd_docs.filter("doc_id IS NOT NULL")
     got = near_duplicates(docs).collect()

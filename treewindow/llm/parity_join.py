@@ -209,8 +209,8 @@ def lane_buckets(docs: DataFrame, seed: int, buckets: int) -> DataFrame:
                     continue
                 of = np.zeros(len(need), np.int64)
                 of[owner] = sets
-                second = np.zeros(len(need), np.int64)
-                second[1:] = np.arange(1, len(need)) >= np.argmax(np.diff(of) < 0) + 1 if (np.diff(of) < 0).any() else 0
+                second = np.ones(len(need), np.int64)
+                second[np.unique(of, return_index=True)[1]] = 0  # a set's own band stands first
                 name = k1[of] & ~np.int64(1) | second
                 bucket = ((key >> np.uint64(40)) % np.uint64(buckets)).astype(np.int64)
                 order = np.argsort(bucket, kind="stable")
