@@ -44,6 +44,12 @@ def test_common_prefixes():
         assert got[k - 1] == n
 
 
+def test_passage_after_neighbouring_bytes():
+    p = bytes(random.Random(2).choices(range(99, 107), k=500))
+    flags = twice(np.frombuffer(b"a" + p + b"b" + p + b"j", np.uint8), np.array([0, 501, 1003]))
+    assert np.flatnonzero(flags).tolist() == [*range(1, 102), *range(502, 603)]
+
+
 def test_twice_stays_in_fragments():
     a = bytes(random.Random(1).randrange(97, 110) for _ in range(WIDTH))
     data = np.frombuffer(a + a[: WIDTH - 1] + b"z" + a, np.uint8)

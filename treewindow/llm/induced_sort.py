@@ -203,14 +203,14 @@ def common_prefixes(data: np.ndarray, ends: np.ndarray, suffixes: np.ndarray) ->
     """Of each suffix but the first, the bytes it shares with the one before; none beyond either's end.
 
     Values follow the text: one after another shrink by one, except where the suffix before is not the next one of its
-    neighbour's; only there bytes are compared, eight at a time.
+    neighbour's, or the neighbours share no byte; only there bytes are compared, eight at a time.
     """
     n = len(data)
     before = np.full(n, -1, np.int64)
     before[suffixes[1:]] = suffixes[:-1]
     at = np.flatnonzero(before >= 0)
     b = before[at]
-    chained = (at > 0) & (b > 0) & (before[np.maximum(at - 1, 0)] == b - 1) & (ends[np.maximum(at - 1, 0)] == ends[at]) & (ends[np.maximum(b - 1, 0)] == ends[b])
+    chained = (at > 0) & (b > 0) & (before[np.maximum(at - 1, 0)] == b - 1) & (data[np.maximum(at - 1, 0)] == data[np.maximum(b - 1, 0)]) & (ends[np.maximum(at - 1, 0)] == ends[at]) & (ends[np.maximum(b - 1, 0)] == ends[b])
     fresh = at[~chained]
     length = np.zeros(n, np.int64)
     padded = np.concatenate([data, np.zeros(8, np.uint8)])
