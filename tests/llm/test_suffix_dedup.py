@@ -7,7 +7,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from treewindow.llm import induced_sort
+from treewindow.llm import induced_sort, suffix_dedup as module
 from treewindow.llm.induced_sort import common_prefixes, suffix_array
 from treewindow.llm.suffix_dedup import WIDTH, suffix_dedup, twice
 
@@ -84,6 +84,23 @@ def test_suffix_dedup_equals_brute_force(spark, seed):
     assert [got[i] for i in range(len(texts))] == list(brute(texts))
 
 
+def test_common_passage_is_no_large_shard(spark, monkeypatch):
+    def bounded(data, bounds):
+        assert len(data) <= 8_000
+        return twice(data, bounds)
+
+    monkeypatch.setattr(module, "SHARD_BYTES", 4_000)
+    monkeypatch.setattr(module, "twice", bounded)
+    r = random.Random(4)
+    say = lambda n: "".join(r.choices("abcdefgh ÄÖ", k=n))
+    passage, other = say(900), say(500)
+    texts = [say(r.randrange(400)) + passage + say(r.randrange(400)) for _ in range(60)]
+    texts += [passage, passage[:450] + other, say(9) + other, say(700), texts[0], passage + say(30) + passage]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: tuple(r)[1:] for r in suffix_dedup(docs).collect()}
+    assert [got[i] for i in range(len(texts))] == list(brute(texts))
+
+
 def test_suffix_dedup_odd_rows(odd_docs):
     docs = odd_docs.filter("length(coalesce(text, '')) < 5000")
     want = list(brute([r.text for r in docs.collect()]))

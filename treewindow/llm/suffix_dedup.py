@@ -3,7 +3,8 @@
 Every 400-byte window names an anchor, its least hashed 64-byte gram (the leftmost of equals). Equal windows have equal
 anchors, so windows need only be compared among the fragments (runs of windows that share one anchor occurrence) of one
 anchor. Fragments of anchors that occur once are done with; equal fragments are one. The rest meet by anchor in shards,
-where a suffix array by external induced sorting and its common-prefix array show which windows occur twice.
+where a suffix array by induced sorting and its common-prefix array show which windows occur twice. Fragments of an
+anchor that has more bytes than a shard are taken apart instead, and their windows meet by two digests of their bytes.
 """
 
 from __future__ import annotations
@@ -15,13 +16,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import resident, table, written
 from .induced_sort import common_prefixes, suffix_array
 from .text import joined, mixed, prefix_sums, range_hashes
 
 WIDTH, GRAM = 400, 64
-#: Bytes of one vectorised step over texts, of one suffix array (more only for one anchor), and of a task's fragments.
+#: Bytes of one vectorised step over texts, of one suffix array (twice as many at most), and of a task's fragments.
 STEP_BYTES, SHARD_BYTES, TASK_BYTES = 1 << 20, 4 << 20, 16 << 20
 
 
@@ -95,6 +97,17 @@ def twice(data: np.ndarray, bounds: np.ndarray) -> np.ndarray:
     return out
 
 
+def window_keys(parts: list[bytes]) -> tuple[np.ndarray, ...]:
+    """Of all windows of the fragments: fragment, place in it, and two digests of the bytes, independent of each other."""
+    data, bounds = np.frombuffer(b"".join(parts), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
+    count = np.diff(bounds) - WIDTH + 1
+    of = np.repeat(np.arange(len(parts)), count)
+    place = np.arange(len(of)) - np.repeat(np.cumsum(count) - count, count)
+    start = bounds[of] + place
+    h1, h2 = (range_hashes(prefix_sums(x), start, start + WIDTH).view(np.int64) for x in (data, 255 - data))
+    return of, place, h1, h2
+
+
 def keys(text: Column) -> list[Column]:
     """Two 64-bit hashes of a text, independent of each other."""
     return [F.xxhash64(text).alias("k1"), F.xxhash64(F.lit(7), text).alias("k2")]
@@ -122,8 +135,8 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
 
     Copies of a text are one text in all that follows (they are removed whole, if 400 bytes long). Hot groups: equal
     fragments are counted by partial aggregation before they meet, so a passage that a third of all documents hold sends
-    its inner fragments once; the fragments at its edges, all different, meet in one anchor's shard, which may grow
-    beyond memory: suffix_array() then keeps its queues in a file.
+    its inner fragments once; the fragments at its edges, all different, share one anchor but are dealt out by window, in
+    rows that Spark sorts and spills. No task holds an anchor of more than SHARD_BYTES.
     """
     # the digest of the text as it is, for texts that lose nothing
     text = F.coalesce("text", F.lit(""))
@@ -140,9 +153,14 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
     asked = by_own.join(many, "anchor").select("anchor", "times", "one.*")
     asked = written(asked, "fragments-asked", 4 * count)
 
-    wanted = asked.groupBy("k1", "k2").agg(F.collect_list(F.struct("anchor", "times", "first", "last")).alias("asked")).join(once, ["k1", "k2"])
-    texts = source.join(wanted, (source.k1 == wanted.k1) & (source.k2 == wanted.k2) & source.doc_id.eqNullSafe(wanted.rep)).select(wanted.k1, wanted.k2, "text", "asked")
-    total = asked.agg(F.sum(F.col("last") - F.col("first") + WIDTH)).first()[0] or 0
+    weight = F.sum(F.col("last") - F.col("first") + WIDTH)
+    heavy = written(asked.groupBy("anchor").agg(weight.alias("weight")).filter(F.col("weight") > SHARD_BYTES).select("anchor"), "anchors-heavy", count)
+    light = asked.join(heavy, "anchor", "left_anti")
+    total = asked.agg(weight).first()[0] or 0
+
+    def texts(asked: DataFrame) -> DataFrame:
+        wanted = asked.groupBy("k1", "k2").agg(F.collect_list(F.struct("anchor", "times", "first", "last")).alias("asked")).join(once, ["k1", "k2"])
+        return source.join(wanted, (source.k1 == wanted.k1) & (source.k2 == wanted.k2) & source.doc_id.eqNullSafe(wanted.rep)).select(wanted.k1, wanted.k2, "text", "asked")
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -152,6 +170,26 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
                     rows = [(w["anchor"], k1, k2, w["first"], w["times"] > 1, data[w["first"] : w["last"] + WIDTH]) for w in wants[at : at + 2_000]]
                     yield pd.DataFrame(rows, columns=["anchor", "k1", "k2", "first", "known", "bytes"])
 
+    def windows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        rows, parts, size = [], [], 0
+        for batch in batches:
+            for k1, k2, own, wants in zip(batch["k1"], batch["k2"], batch["text"], batch["asked"], strict=True):
+                data = own.encode("utf-8", "surrogatepass")
+                for w in wants:
+                    rows.append((w["anchor"], k1, k2, w["first"], w["times"] > 1))
+                    parts.append(data[w["first"] : w["last"] + WIDTH])
+                    size += len(parts[-1])
+                    if size >= STEP_BYTES:
+                        yield apart(rows, parts)
+                        rows, parts, size = [], [], 0
+        if rows:
+            yield apart(rows, parts)
+
+    def apart(rows: list[tuple], parts: list[bytes]) -> pd.DataFrame:
+        of, place, h1, h2 = window_keys(parts)
+        out = pd.DataFrame(rows, columns=["anchor", "k1", "k2", "at", "known"]).iloc[of]
+        return out.assign(at=(out["at"].to_numpy() + place).astype(np.int32), h1=h1, h2=h2)
+
     def search(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
         size = 0
@@ -186,9 +224,13 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
         return pd.DataFrame({"k1": rows["k1"].to_numpy()[of], "k2": rows["k2"].to_numpy()[of], "first": (opens + shift).astype(np.int32), "last": (closes + shift).astype(np.int32)})
 
     shards = max(12, total // TASK_BYTES + 1)
-    pieces = texts.mapInPandas(cut, "anchor long, k1 long, k2 long, first int, known boolean, bytes binary")
+    pieces = texts(light).mapInPandas(cut, "anchor long, k1 long, k2 long, first int, known boolean, bytes binary")
     partly = pieces.repartition(shards, "anchor").sortWithinPartitions("anchor").mapInPandas(search, "k1 long, k2 long, first int, last int")
     whole = seen.join(by_own.filter("times > 1").select("anchor", "own"), ["anchor", "own"]).select("k1", "k2", "first", "last")
+    if not heavy.isEmpty():
+        single = texts(asked.join(heavy, "anchor", "left_semi")).mapInPandas(windows, "anchor long, k1 long, k2 long, at int, known boolean, h1 long, h2 long")
+        met = single.withColumn("times", F.count(F.lit(1)).over(Window.partitionBy("anchor", "h1", "h2"))).filter("times > 1 AND NOT known")
+        partly = partly.unionByName(met.select("k1", "k2", F.col("at").alias("first"), F.col("at").alias("last")))
     hits = written(whole.unionByName(partly), "windows-twice", 4 * count)
 
     # texts without copies that lose something
