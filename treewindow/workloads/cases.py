@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from treewindow.functions import agg
 from treewindow.functions.algebra import Mergeable, together
+from treewindow.llm.common import written
 from treewindow.operators.job import WindowJob
 from treewindow.operators.pipeline import LaterStage, Pipeline
 from treewindow.plans.shapes import CoalescingShape, FoldingShape, RotatingShape
@@ -54,20 +55,15 @@ def edges(firsts: DataFrame, follow: DataFrame, parent_rule: str = "last") -> Da
     return one.select("slide_id", "url", F.col("x.s").alias("spreader"), F.col("r").alias("receiver"))
 
 
-def depths(tree: DataFrame, rounds: int = 30) -> DataFrame:
-    """Of each receiver, its distance from the root of its link's tree; a round for each level."""
-    parent = tree.select("slide_id", "url", F.col("receiver").alias("node"), F.col("spreader").alias("up"))
-    now = parent.withColumn("depth", F.lit(1))
-    done = None
-    for _ in range(rounds):
-        above = parent.select("slide_id", "url", F.col("node").alias("up"), F.col("up").alias("upper"))
-        step = now.join(above, ["slide_id", "url", "up"], "left")
-        ends = step.filter("upper IS NULL").select("slide_id", "url", "node", F.col("up").alias("root"), "depth")
-        now = step.filter("upper IS NOT NULL").select("slide_id", "url", "node", F.col("upper").alias("up"), (F.col("depth") + 1).alias("depth")).persist()
-        done = ends if done is None else done.unionByName(ends)
-        if now.isEmpty():
-            break
-    return done
+def depths(tree: DataFrame) -> DataFrame:
+    """Of each receiver, its distance from the root of its link's tree; each round doubles the levels climbed, until none is left."""
+    now = written(tree.select("slide_id", "url", F.col("receiver").alias("node"), F.col("spreader").alias("root"), F.lit(1).alias("depth")), "depths")
+    while True:
+        above = now.select("slide_id", "url", F.col("node").alias("root"), F.col("root").alias("upper"), F.col("depth").alias("more"))
+        step = now.join(above, ["slide_id", "url", "root"], "left")
+        if step.filter("upper IS NOT NULL").isEmpty():
+            return now
+        now = written(step.select("slide_id", "url", "node", F.coalesce("upper", "root").alias("root"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth")), "depths")
 
 
 def propagation(spark: SparkSession, sf_dir: str, parent_rule: str = "last") -> DataFrame:
