@@ -1,5 +1,6 @@
 import hashlib
 import random
+import tracemalloc
 from collections import Counter
 
 import numpy as np
@@ -8,7 +9,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from treewindow.llm import induced_sort, suffix_dedup as module
-from treewindow.llm.induced_sort import common_prefixes, suffix_array
+from treewindow.llm.induced_sort import suffix_array
 from treewindow.llm.suffix_dedup import WIDTH, suffix_dedup, twice
 
 
@@ -26,22 +27,50 @@ def test_suffix_array(symbols, tiny):
     assert got == sorted(range(len(text)), key=lambda i: text[i:].tolist())
 
 
-def test_arrays_beyond_memory(monkeypatch):
-    monkeypatch.setattr(induced_sort, "MEMORY", 1_000)
-    text = np.append(np.random.default_rng(1).integers(1, 5, 5_000), 0).astype(np.int32)
-    got = suffix_array(text, 5)
-    assert got.tolist() == sorted(range(len(text)), key=lambda i: tuple(text[i : i + 60]))
+def test_shard_beyond_memory(monkeypatch):
+    """A shard of more than 20 times the memory limit: its arrays are files, and what stays in memory doesn't follow it."""
+    for name, value in {"MEMORY": 30_000, "BLOCK": 4_096, "SMALL": 1_024, "TOGETHER": 4_096}.items():
+        monkeypatch.setattr(induced_sort, name, value)
+    r = random.Random(3)
+    words = ["".join(r.choices("abcdefgh", k=r.randrange(2, 9))) for _ in range(300)]
+    say = lambda n: " ".join(r.choices(words, k=n)).encode()
+    passage = say(200)
+    parts = [say(r.randrange(80, 120)) + (passage[r.randrange(9) :] if k % 50 == 0 else b"") for k in range(1_000)]
+    data, bounds = np.frombuffer(b"".join(parts), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
+    assert len(data) > 20 * induced_sort.MEMORY
+    tracemalloc.start()
+    got = twice(data, bounds)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 4 * len(data)  # the arrays of one level alone take 20 bytes a place
+    count = Counter(x[k : k + WIDTH] for x in parts for k in range(len(x) - WIDTH + 1))
+    want = [len(x) - k >= WIDTH and count[x[k : k + WIDTH]] > 1 for x in parts for k in range(len(x))]
+    assert np.flatnonzero(got).tolist() == np.flatnonzero(want).tolist()
 
 
-def test_common_prefixes():
-    data = np.frombuffer(b"banana\x00bandana", np.uint8)
-    order = np.array(sorted(range(len(data)), key=lambda i: data[i:].tobytes()))
-    ends = np.full(len(data), len(data))
-    got = common_prefixes(data, ends, order)
-    for k in range(1, len(order)):
-        a, b = data[order[k - 1] :].tobytes(), data[order[k] :].tobytes()
-        n = next((i for i, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
-        assert got[k - 1] == n
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.binary(min_size=1, max_size=40).map(lambda b: bytes(97 + x % 3 for x in b)), min_size=1, max_size=8), st.sampled_from([2, 3, 5]), st.booleans())
+def test_twice_equals_brute_force(parts, width, tiny):
+    had = induced_sort.SMALL, induced_sort.TOGETHER, induced_sort.BLOCK, induced_sort.MEMORY, module.WIDTH
+    module.WIDTH = width
+    if tiny:
+        induced_sort.SMALL, induced_sort.TOGETHER, induced_sort.BLOCK, induced_sort.MEMORY = 2, 7, 5, 100
+    try:
+        got = twice(np.frombuffer(b"".join(parts), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in parts])]))
+    finally:
+        induced_sort.SMALL, induced_sort.TOGETHER, induced_sort.BLOCK, induced_sort.MEMORY, module.WIDTH = had
+    count = Counter(x[k : k + width] for x in parts for k in range(len(x) - width + 1))
+    assert got.tolist() == [len(x) - k >= width and count[x[k : k + width]] > 1 for x in parts for k in range(len(x))]
+
+
+def test_windows_choose_alike_in_any_step():
+    """An equal window's anchor is the same whatever the step holds besides, and whatever its size."""
+    r = random.Random(6)
+    own = "".join(r.choices("abc ", k=WIDTH))
+    alone = module.fragments([own])
+    for size in (1, 5_000, 300_000):
+        of, first, last, anchor, _ = module.fragments(["".join(r.choices("xyz", k=size)), own])
+        assert list(zip(anchor, first, last))[-1] == (alone[3][0], 0, 0) and of[-1] == 1
 
 
 def test_passage_after_neighbouring_bytes():

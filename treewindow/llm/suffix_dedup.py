@@ -2,9 +2,10 @@
 
 Every 400-byte window names an anchor, its least hashed 64-byte gram (the leftmost of equals). Equal windows have equal
 anchors, so windows need only be compared among the fragments (runs of windows that share one anchor occurrence) of one
-anchor. Fragments of anchors that occur once are done with; equal fragments are one. The rest meet by anchor in shards,
-where a suffix array by induced sorting and its common-prefix array show which windows occur twice. Fragments of an
-anchor that has more bytes than a shard are taken apart instead, and their windows meet by two digests of their bytes.
+anchor. Fragments of anchors that occur once are done with; equal fragments (by two digests, with the anchor) are one.
+The rest meet by anchor in shards, where external induced sorting carries the common prefixes that show which windows
+occur twice. Fragments of an anchor that has more bytes than a shard are taken apart instead, and their windows meet by
+two digests of their bytes.
 """
 
 from __future__ import annotations
@@ -19,10 +20,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from .common import resident, table, written
-from .induced_sort import common_prefixes, suffix_array
+from .induced_sort import blocks, repeated, room
 from .text import joined, mixed, prefix_sums, range_hashes
 
 WIDTH, GRAM = 400, 64
+#: Bits of a place in the keys that choose anchors.
+PLACE_BITS = 24
 #: Bytes of one vectorised step over texts, of one suffix array (twice as many at most), and of a task's fragments.
 STEP_BYTES, SHARD_BYTES, TASK_BYTES = 1 << 20, 4 << 20, 16 << 20
 
@@ -39,6 +42,21 @@ def sliding_least(key: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(back[: n - width + 1], ahead[width - 1 : n])
 
 
+def least_grams(gram: np.ndarray) -> np.ndarray:
+    """Of each window, the place of its gram with the least hash, the leftmost of equals.
+
+    Hashes stand above the places in one key, always with as many bits, so equal windows choose alike whatever else the
+    step holds.
+    """
+    span, reach = WIDTH - GRAM + 1, 1 << PLACE_BITS - 1
+    least = np.empty(len(gram) - span + 1, np.int64)
+    for at in range(0, len(least), reach):
+        part = gram[at : at + reach + span - 1]
+        key = (part >> np.uint64(PLACE_BITS + 1)).view(np.int64) << PLACE_BITS | np.arange(len(part))
+        least[at : at + reach] = (sliding_least(key, span) & ((1 << PLACE_BITS) - 1)) + at
+    return least
+
+
 def fragments(texts: list[str | None]) -> tuple[np.ndarray, ...]:
     """Of all texts: text, first and last window start of each fragment, its anchor's hash and its own."""
     data, starts = joined(texts)
@@ -49,11 +67,7 @@ def fragments(texts: list[str | None]) -> tuple[np.ndarray, ...]:
     sums = prefix_sums(data)
     at = np.arange(max(len(data) - GRAM + 1, 0))
     gram = range_hashes(sums, at, at + GRAM)
-    place = np.arange(len(gram))
-    # hashes in the high bits, places in the low ones: as many as this step needs
-    low = max(1, int(len(place)).bit_length())
-    key = (gram >> np.uint64(low + 1)).view(np.int64) << low | place
-    least = sliding_least(key, WIDTH - GRAM + 1) & ((1 << low) - 1)
+    least = least_grams(gram)
     doc = np.repeat(np.arange(len(texts)), np.maximum(size - WIDTH + 1, 0))
     lead = np.cumsum(np.concatenate([[0], np.maximum(size - WIDTH + 1, 0)]))
     window = np.arange(len(doc)) - lead[doc] + starts[doc]
@@ -78,25 +92,23 @@ def twice(data: np.ndarray, bounds: np.ndarray) -> np.ndarray:
 
     bounds: where fragments start, and the end. Fragments are parted by a symbol below all bytes.
     """
-    size = np.diff(bounds)
-    gap = np.repeat(np.arange(len(size)), size)
-    text = np.ones(len(data) + len(size) + 1, np.int32)
-    place = np.arange(len(data)) + gap
-    text[place] = data.astype(np.int32) + 2
+    text, out = room(len(data) + len(bounds), np.int16), room(len(data), bool)
+    text[:] = 1
     text[-1] = 0
-    order = suffix_array(text, 258)
-    back = np.full(len(text), -1)
-    back[place] = np.arange(len(data))
-    order = back[order]
-    order = order[order >= 0]
-    ends = bounds[1:][gap]
-    shared = common_prefixes(data, ends, order) >= WIDTH
-    out = np.zeros(len(data), bool)
-    out[order[1:][shared]] = True
-    out[order[:-1][shared]] = True
+    for lo, hi in blocks(len(data)):
+        text[parted(lo, hi, bounds)] = data[lo:hi].astype(np.int16) + 2
+    flag = repeated(text, 258, 2, WIDTH)
+    for lo, hi in blocks(len(data)):
+        out[lo:hi] = flag[parted(lo, hi, bounds)]
     return out
 
 
+def parted(lo: int, hi: int, bounds: np.ndarray) -> np.ndarray:
+    """Places of bytes lo to hi where a symbol stands behind each fragment."""
+    at = np.arange(lo, hi)
+    return at + np.searchsorted(bounds, at, "right") - 1
+
+
 def window_keys(parts: list[bytes]) -> tuple[np.ndarray, ...]:
     """Of all windows of the fragments: fragment, place in it, and two digests of the bytes, independent of each other."""
     data, bounds = np.frombuffer(b"".join(parts), np.uint8), np.concatenate([[0], np.cumsum([len(x) for x in parts])])
@@ -272,3 +284,18 @@ def suffix_dedup(docs: DataFrame) -> DataFrame:
 
 def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup(table(spark, sf_dir, "documents"))
+
+
+#: Windows are compared by a hash of their bytes, in hexadecimal digits.
+ORACLE = f"""
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+w AS (SELECT doc_id, i, hash(h[2 * i + 1 : 2 * (i + {WIDTH})]) AS x FROM (SELECT doc_id, h, unnest(range(0, greatest(len(h) // 2 - {WIDTH - 1}, 0))) AS i FROM d)),
+hit AS (SELECT doc_id, i FROM w WHERE x IN (SELECT x FROM w GROUP BY x HAVING count(*) > 1)),
+marked AS (SELECT doc_id, i, CASE WHEN i - lag(i) OVER o > {WIDTH} OR lag(i) OVER o IS NULL THEN 1 ELSE 0 END AS first FROM hit WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
+runs AS (SELECT doc_id, min(i) AS a, max(i) + {WIDTH} AS b FROM (SELECT *, sum(first) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM marked) GROUP BY doc_id, run),
+pieces AS (SELECT doc_id, coalesce(lag(b) OVER (PARTITION BY doc_id ORDER BY a), 0) AS start, a AS stop FROM runs UNION ALL SELECT doc_id, max(b), NULL FROM runs GROUP BY doc_id),
+kept AS (SELECT doc_id, string_agg(h[2 * start + 1 : 2 * coalesce(stop, len(h) // 2)], '' ORDER BY start) AS h FROM pieces JOIN d USING (doc_id) GROUP BY doc_id),
+lost AS (SELECT doc_id, sum(b - a)::BIGINT AS n, count(*) AS spans FROM runs GROUP BY doc_id)
+SELECT doc_id, (len(d.h) // 2)::BIGINT AS n_bytes, coalesce(n, 0)::BIGINT AS n_removed, coalesce(spans, 0)::BIGINT AS n_spans, sha256(unhex(coalesce(kept.h, d.h))) AS kept_sha256
+FROM d LEFT JOIN kept USING (doc_id) LEFT JOIN lost USING (doc_id)
+"""
