@@ -11,18 +11,23 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treewindow.llm import byte_bpe, exact_dedup, fm_index, language_id, parity_join
-from treewindow.llm.common import small_batches, table, written
+from treewindow.llm.common import small_batches, table, unused, written
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language can be told stay: those with a letter."""
     small_batches(spark)
     model = language_id.fitted(language_id.training_words(docs), language_id.default_pieces())
-    return language_id.identified(docs, model, through=True).filter(F.col("lang_pred") != language_id.UNDETERMINED).select(*docs.columns)
+    found = unused("lang_pred", docs.columns)
+    return same_columns(docs, language_id.identified(docs, model, through=found).filter(F.col(found) != language_id.UNDETERMINED))
+
+
+def same_columns(docs: DataFrame, rows: DataFrame) -> DataFrame:
+    return rows.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def without(docs: DataFrame, gone: DataFrame) -> DataFrame:
-    return docs.join(gone.select("doc_id"), "doc_id", "left_anti").select(*docs.columns)
+    return same_columns(docs, docs.join(gone.select("doc_id"), "doc_id", "left_anti"))
 
 
 def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -37,7 +42,8 @@ def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def benchmark_free(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a ten-word window of the benchmark stay."""
-    return fm_index.contamination(docs, table(spark, sf_dir, "benchmark"), through=True).filter(~F.col("contaminated")).select(*docs.columns)
+    found = unused("contaminated", docs.columns)
+    return same_columns(docs, fm_index.contamination(docs, table(spark, sf_dir, "benchmark"), through=found).filter(~F.col(found)))
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
