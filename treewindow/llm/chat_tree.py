@@ -14,7 +14,7 @@ from .common import table
 
 #: Fixed strings of the template: what opens and closes a turn.
 OPEN, CLOSE = "<|im_start|>", "<|im_end|>\n"
-#: Characters that one pack emits, about; a longer conversation is a pack of its own.
+#: Characters that one pack emits, about (positions and attention count characters); a longer conversation is a pack of its own.
 PACK_CHARS = 1 << 16
 #: Conversations of one pack at most.
 PACK_CONVERSATIONS = 4_096
@@ -52,7 +52,7 @@ class Pack:
 
     def laid_out(self) -> dict:
         """text: every node once, depth-first. Of each node: start and end in the text, parent (-1: none), the position
-        id of its first character (the length of what its ancestors hold), the loss range in the text (empty unless an
+        id of its first character (the length of what its ancestors hold; those of the next ones follow), the loss range in the text (empty unless an
         assistant's), and the ranges of its ancestors, which with itself are all that it attends to."""
         text, nodes, seat, at = [], [], {0: -1}, 0
         stack = [(child, 0) for child in reversed(self.children[0].values())]
@@ -84,34 +84,39 @@ def conversations_packed(turns: DataFrame) -> DataFrame:
     """Packs of conversations: text, nodes, conversations (see Pack.laid_out).
 
     Turns are ordered by turn, then role and text; null roles and texts are empty, a null turn comes first; repeated rows
-    are turns of their own; rows with a null conv_id make one conversation of that id; an empty table gives no packs.
+    are turns of their own; each row with a null conv_id is a conversation of its own, so no number of them meets in one
+    task; an empty table gives no packs.
 
-    Conversations are sorted by the hash chain of their turns, then id, over ranges of both, so those that begin alike
-    meet, while a first turn (or a whole conversation) that a third of all share is cut into as many ranges as it takes.
-    Each range makes packs of bounded size as it streams by.
+    Conversations are sorted by the hash chain of all their turns, then id, over ranges of both, so those that begin alike
+    meet however late they part, while a first turn (or a whole conversation) that a third of all share is cut into as
+    many ranges as it takes. Each range makes packs of bounded size as it streams by. A pack is one training sequence, and
+    attention can't leave it: turns that several packs share stand once in each of them.
     """
     said = F.struct(F.coalesce(F.col("turn").cast("long"), F.lit(-(2**63))).alias("turn"), F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
-    whole = turns.select("conv_id", said.alias("said")).groupBy("conv_id").agg(F.array_sort(F.collect_list("said")).alias("turns"))
-    chain = F.aggregate(F.slice("turns", 1, 6), F.array(F.lit(0).cast("long")), lambda a, t: F.concat(a, F.array(F.xxhash64(F.element_at(a, -1), t["role"], t["text"]))))
+    kind = turns.schema["conv_id"].dataType.simpleString()
+    rows = turns.select("conv_id", said.alias("said"))
+    whole = rows.filter(F.col("conv_id").isNotNull()).groupBy("conv_id").agg(F.array_sort(F.collect_list("said")).alias("turns"))
+    whole = whole.unionByName(rows.filter(F.col("conv_id").isNull()).select("conv_id", F.array("said").alias("turns")))
+    # a turn's link follows from all turns up to it; short conversations are a beginning of longer ones
+    own = F.transform("turns", lambda t: F.xxhash64(t["role"], t["text"]))
+    chain = F.aggregate(own, F.array().cast("array<bigint>"), lambda a, h: F.concat(a, F.array(F.xxhash64(F.try_element_at(a, F.lit(-1)), h))))
     keyed = whole.withColumn("chain", chain)
-    steps = [f"c{i}" for i in range(1, 7)]
-    keyed = keyed.select("conv_id", "turns", *[F.try_element_at("chain", F.lit(i + 2)).alias(c) for i, c in enumerate(steps)])
-    spread = keyed.repartitionByRange(*steps, "conv_id").sortWithinPartitions(*steps, "conv_id").select("conv_id", "turns")
+    spread = keyed.repartitionByRange("chain", "conv_id").sortWithinPartitions("chain", "conv_id").select(F.col("conv_id").cast("string").alias("conv_id"), "turns")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         pack = Pack()
         for batch in batches:
-            for conv_id, said in zip(batch["conv_id"].astype(object), batch["turns"], strict=True):
-                pack.add(None if pd.isna(conv_id) else conv_id, [(t["role"], t["text"]) for t in said])
+            for conv_id, said in zip(batch["conv_id"], batch["turns"], strict=True):
+                pack.add(conv_id if isinstance(conv_id, str) else None, [(t["role"], t["text"]) for t in said])
                 if pack.size >= PACK_CHARS or len(pack.leaf) >= PACK_CONVERSATIONS:
                     yield pd.DataFrame([pack.laid_out()])
                     pack = Pack()
         if pack.leaf:
             yield pd.DataFrame([pack.laid_out()])
 
-    kind = turns.schema["conv_id"].dataType.simpleString()
     node = "start: long, end: long, parent: long, position: long, loss_start: long, loss_end: long, attends: array<struct<start: long, end: long>>"
-    return spread.mapInPandas(run, f"text string, nodes array<struct<{node}>>, conversations array<struct<conv_id: {kind}, leaf: long>>")
+    packs = spread.mapInPandas(run, f"text string, nodes array<struct<{node}>>, conversations array<struct<conv_id: string, leaf: long>>")
+    return packs.withColumn("conversations", F.transform("conversations", lambda c: F.struct(c["conv_id"].cast(kind).alias("conv_id"), c["leaf"].alias("leaf"))))
 
 
 def read_back(packs: DataFrame) -> DataFrame:
@@ -138,8 +143,11 @@ def read_back(packs: DataFrame) -> DataFrame:
                     out.append((c["conv_id"], n, said.hexdigest(), len(learnt), hashlib.sha256(learnt.encode("utf-8", "surrogatepass")).hexdigest(), size))
                 yield pd.DataFrame(out, columns=["conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"])
 
-    kind = next(f.dataType.elementType["conv_id"].dataType.simpleString() for f in packs.schema if f.name == "conversations")
-    return packs.mapInPandas(run, f"conv_id {kind}, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    kind = next(f.dataType.elementType["conv_id"].dataType for f in packs.schema if f.name == "conversations")
+    # ids as strings, for pandas would make whole numbers with nulls floats
+    packs = packs.withColumn("conversations", F.transform("conversations", lambda c: F.struct(c["conv_id"].cast("string").alias("conv_id"), c["leaf"].alias("leaf"))))
+    read = packs.mapInPandas(run, f"conv_id string, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    return read.withColumn("conv_id", F.col("conv_id").cast(kind))
 
 
 def parts(turn: str) -> tuple[str, str]:
