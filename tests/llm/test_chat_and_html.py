@@ -1,5 +1,7 @@
 import hashlib
+import time
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -7,7 +9,7 @@ from hypothesis import strategies as st
 from treewindow.llm import chat_tree
 from treewindow.llm.chat_tree import CLOSE, OPEN, Pack, conversations_packed, escaped, parts, read_back, unescaped
 from treewindow.llm.html_blocks import leaf_blocks
-from treewindow.llm.html_crf import Crf, default_model, extracted, labelled, main_text
+from treewindow.llm.html_crf import Crf, block_features, default_model, extracted, labelled, main_text
 from treewindow.llm.html_pages import labelled_pages
 
 said = st.text(alphabet="a\\<|>n\n im_end", max_size=30)
@@ -64,6 +66,22 @@ def test_chat_odd_rows(spark, monkeypatch):
     assert read_back(conversations_packed(turns.limit(0))).count() == 0
 
 
+def test_ids_beside_nulls_stay_whole(spark):
+    ids = [2**53 + 1, 2**53, None, 7, None]
+    turns = spark.createDataFrame([(i, 0, "user", f"say {k}") for k, i in enumerate(ids)], "conv_id long, turn long, role string, text string")
+    got = sorted((r.conv_id for r in read_back(conversations_packed(turns)).collect()), key=str)
+    assert got == sorted(ids, key=str)
+
+
+def test_late_branches_stand_together(spark):
+    """Conversations with twelve turns in common: one pack holds each of those once."""
+    rows = [(c, t, "user" if t % 2 == 0 else "assistant", f"turn {t} " + (f"of {c}" if t == 12 else "of all")) for c in range(300) for t in range(13)]
+    turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(3)
+    packs = conversations_packed(turns).collect()
+    assert sum(len(p.nodes) for p in packs) <= 300 + 12 * len(packs)
+    assert len(packs) <= 4
+
+
 def test_crf_decodes_the_best_path():
     import itertools
 
@@ -113,12 +131,35 @@ def test_given_pages_give_their_articles(spark):
         ("<p title='a>b'>q</p><img alt=x>", ["q"]),
         ("", []),
         ("just text < 3", ["just text < 3"]),
+        ("<p class=it's>Alpha beta.</p><p>Gamma don't.</p>", ["Alpha beta.", "Gamma don't."]),
+        ("""<p title="5" tall">Hello one.</p>after""", ["Hello one.", "after"]),
+        ("""<p>one</p><b title="x>oops</b>two""", ["one"]),
+        ("<p>one<div class='a", ["one"]),
+        ("<p>a<!--> b<!-- c --!>d</p><!doctype x><?y?></>e", ["a bd", "e"]),
+        ("<p/class=x>one<a href=/x/>two</a></p>", ["onetwo"]),
+        ("<P CLASS=X>a</P ><script>if (a</b) x('</p>')</SCRIPT >b", ["a", "b"]),
     ],
 )
 def test_leaf_blocks(page, blocks):
     assert [b.text for b in leaf_blocks(page)] == blocks
 
 
+@pytest.mark.parametrize("piece", ["<div ", "<div>x", "<p", '<a title="', "<x>y", "<x><p>", "<!--", "<select>", "<i>z", "<table><p>", "<ul><li class=a>", "<html><body>", "</p>", "<p><table>"])
+def test_hostile_pages_take_linear_time(piece):
+    model = default_model()
+    page = piece * (1_000_000 // len(piece))
+    began = time.process_time()
+    main_text(model, page)
+    assert time.process_time() - began < 12  # seconds for a megabyte; quadratic work takes hours
+
+
+def test_emissions_by_path_are_those_of_the_features():
+    model = default_model()
+    for page in labelled_pages(30, seed=5):
+        blocks = leaf_blocks(labelled(page)[0])
+        assert np.allclose(model.block_emissions(blocks), model.emissions(block_features(blocks)))
+
+
 def test_html_odd_rows(spark):
     rows = [(1, None, None), (2, "u", ""), (None, "u", "<article><p>Some words here, and more of them.</p></article>"), (3, "u", "<" * 5_000), (3, "u", "<p>" * 20_000 + "deep")]
     pages = spark.createDataFrame([(*r, "own") for r in rows], "page_id long, url string, html string, text string")

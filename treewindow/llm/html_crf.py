@@ -19,13 +19,16 @@ TRAINING_PAGES, PASSES = 600, 6
 
 def block_features(blocks: list[Block]) -> list[list[str]]:
     """Features of each block: tags and names above it, its text's length, links, signs, and its place."""
+    return [b.features() + own for b, own in zip(blocks, own_features(blocks), strict=True)]
+
+
+def own_features(blocks: list[Block]) -> list[list[str]]:
+    """Those that don't follow from what stands above."""
     out = []
     for i, b in enumerate(blocks):
         n = len(b.text)
-        own = [f"t:{t}" for t in set(b.tags)]
-        own += [f"n:{x}" for x in b.names]
-        last = b.tags[-1] if b.tags else ""
-        own += [f"own:{last}", f"len:{min(int(math.log2(n + 1)), 10)}", f"link:{min(4 * b.linked // max(n, 1), 4)}", f"depth:{min(len(b.tags), 8)}"]
+        last = b.path.tag if b.path else ""
+        own = [f"own:{last}", f"len:{min(int(math.log2(n + 1)), 10)}", f"link:{min(4 * b.linked // max(n, 1), 4)}", f"depth:{min(b.path.depth if b.path else 0, 8)}"]
         own.append("stop" if b.text[-1:] in ".!?…" else "open")
         if "©" in b.text:
             own.append("copy")
@@ -33,7 +36,7 @@ def block_features(blocks: list[Block]) -> list[list[str]]:
             own.append("first")
         if i == len(blocks) - 1:
             own.append("last")
-        if {"article", "main"} & set(b.tags):
+        if b.path and b.path.within:
             own.append(f"in:{last}")
         out.append(own)
     return out
@@ -49,9 +52,24 @@ class Crf:
         get = self.weight.get
         return [sum(get(f, 0.0) for f in own) for own in features]
 
+    def block_emissions(self, blocks: list[Block]) -> list[float]:
+        """The same as of block_features(), but what stands above blocks is added up once for each element."""
+        get, above, out = self.weight.get, {None: 0.0}, []
+        for b, own in zip(blocks, own_features(blocks), strict=True):
+            way, at = [], b.path
+            while at not in above:
+                way.append(at)
+                at = at.above
+            for p in reversed(way):
+                above[p] = above[p.above] + sum(get(f, 0.0) for f in p.new)
+            out.append(above[b.path] + sum(get(f, 0.0) for f in own))
+        return out
+
     def decode(self, features: list[list[str]]) -> list[bool]:
-        """The most probable labelling; a tie goes to the label that is not main."""
-        score = self.emissions(features)
+        return self.best(self.emissions(features))
+
+    def best(self, score: list[float]) -> list[bool]:
+        """The most probable labelling by Viterbi; a tie goes to the label that is not main."""
         if not score:
             return []
         move, back = self.move, []
@@ -140,7 +158,7 @@ def default_model() -> Crf:
 
 def main_text(model: Crf, page: str | None) -> str:
     blocks = leaf_blocks(page)
-    return "\n".join(b.text for b, main in zip(blocks, model.decode(block_features(blocks)), strict=True) if main)
+    return "\n".join(b.text for b, main in zip(blocks, model.best(model.block_emissions(blocks)), strict=True) if main)
 
 
 def extracted(pages: DataFrame, model: Crf | None = None) -> DataFrame:
