@@ -31,6 +31,14 @@ def ids_as_text(rows: DataFrame, col: str) -> tuple[DataFrame, Callable[[DataFra
     return rows.withColumn(col, F.col(col).cast("string")), lambda out: out.withColumn(col, F.col(col).cast(kind))
 
 
+def unused(name: str, columns: list[str]) -> str:
+    """The name, with as many underscores before it as no column has."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 #: Rows of an Arrow batch at most: documents are long, and two tasks of an executor hold several batches each.
 BATCH_ROWS = 1_000
 
@@ -48,9 +56,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset (tests)."""
+    """The folder that driver and executors share: spark.checkpoint.dir; where it is unset, one of our own on one machine."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         found = tempfile.mkdtemp(prefix="treewindow-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")

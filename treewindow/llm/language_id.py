@@ -13,17 +13,15 @@ from pyspark.sql import functions as F
 from .common import ids_as_text, resident, table
 
 UNDETERMINED = "und"
-#: The bounded training sample: documents and distinct words of each language, and characters of a training word.
-SAMPLE_DOCS, SAMPLE_WORDS, SAMPLE_CHARS = 1_000, 8_000, 24
+#: The bounded training sample: documents of each language, about; longer training words are cut into parts.
+SAMPLE_DOCS, PART_CHARS = 200, 24
 ROUNDS = 3
 #: Probability of a character that no piece covers, and what each piece gets besides its count.
 UNKNOWN, PRIOR = 1e-8, 0.05
-#: Expected occurrences in the sample up to which a longer piece is left out of a language's model.
-RARE = 0.5
 #: Distinct words that a task remembers in each of two generations.
 REMEMBERED = 160_000
-#: The start of a word in the vocabulary.
-START = "▁"
+#: The start of a word in the vocabulary, and the mark of a training word's later parts, which don't have it.
+START, LATER = "▁", "\0"
 
 
 class Segmenter:
@@ -141,7 +139,7 @@ def fitted(words: dict[str, list[tuple[str, int]]], pieces: list[str], rounds: i
     for lang in languages:
         lattices = []
         for word, n in words[lang]:
-            w = START + word[:SAMPLE_CHARS]
+            w = word[1:] if word.startswith(LATER) else START + word
             edges = [(i, j, w[i:j]) for j in range(1, len(w) + 1) for i in range(max(0, j - longest), j) if w[i:j] in vocabulary or j - i == 1]
             lattices.append((len(w), n, edges))
         prob = dict.fromkeys({p for _, _, e in lattices for *_, p in e}, 1.0)
@@ -161,10 +159,9 @@ def fitted(words: dict[str, list[tuple[str, int]]], pieces: list[str], rounds: i
                         count[p] += share * alpha[i] * prob[p] * beta[j]
             total = sum(count.values()) + PRIOR * len(vocabulary)
             prob = {p: (c + PRIOR * (p in vocabulary)) / total + 1e-12 for p, c in count.items()}
-        prob = {p: x for p, x in prob.items() if count[p] > RARE or len(p) == 1}
         tables.append((prob, PRIOR / total if words[lang] else UNKNOWN))
-    # pieces that no training word has would weigh the same in every language
-    model = {p: tuple(t.get(p, rest) for t, rest in tables) for p in {p for t, _ in tables for p in t}}
+    # pieces of the vocabulary that no training word has weigh what the prior gives them
+    model = {p: tuple(t.get(p, rest) for t, rest in tables) for p in vocabulary.union(*[t for t, _ in tables])}
     return Segmenter(model, languages)
 
 
@@ -173,18 +170,20 @@ def held_out(id_col: Column, parts: int, part: int) -> Column:
 
 
 def training_words(docs: DataFrame) -> dict[str, list[tuple[str, int]]]:
-    """Word counts of each language: of SAMPLE_DOCS documents about, taken by a hash of the id, the SAMPLE_WORDS most frequent."""
+    """Word counts of each language: all words of SAMPLE_DOCS documents about, taken by a hash of the id. Only those come
+    to the driver."""
     rows = docs.filter(F.col("lang").isNotNull() & ~held_out(F.col("doc_id"), 3, 1))
     counts = {r.lang: r["count"] for r in rows.groupBy("lang").count().collect()}
     if not counts:
         return {}
     share = F.create_map(*[F.lit(x) for lang, n in counts.items() for x in (lang, min(1.0, SAMPLE_DOCS / n))])
     some = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) < share[F.col("lang")] * (1 << 30))
-    words = some.select("lang", F.explode(F.split(F.lower("text"), r"\s+")).alias("word")).filter("word <> ''").groupBy("lang", F.substring("word", 1, SAMPLE_CHARS).alias("word")).count()
+    words = some.select("lang", F.explode(F.split(F.lower("text"), r"\s+")).alias("word")).filter("word <> ''")
+    parts = words.select("lang", F.posexplode(F.regexp_extract_all("word", F.lit(f"(?s).{{1,{PART_CHARS}}}"), F.lit(0))).alias("at", "part"))
+    parts = parts.groupBy("lang", F.concat(F.when(F.col("at") > 0, LATER).otherwise(""), "part").alias("word")).count()
     out: dict[str, list[tuple[str, int]]] = {lang: [] for lang in counts}
-    for lang in counts:
-        top = words.filter(F.col("lang") == lang).orderBy(F.desc("count"), "word").limit(SAMPLE_WORDS)
-        out[lang] = [(r.word, r["count"]) for r in top.collect()]
+    for r in parts.orderBy("lang", "word").collect():
+        out[r.lang].append((r.word, r["count"]))
     return out
 
 
@@ -196,14 +195,15 @@ def vocabulary_pieces(path: str) -> list[str]:
     return [model.id_to_piece(i).lower() for i in range(model.get_piece_size()) if not (model.is_control(i) or model.is_unknown(i) or model.is_byte(i))]
 
 
-def identified(docs: DataFrame, model: Segmenter, through: bool = False) -> DataFrame:
-    """Predicts every whole text's language: doc_id, held_out, lang_pred, score; with through, all columns and lang_pred.
+def identified(docs: DataFrame, model: Segmenter, through: bool | str = False) -> DataFrame:
+    """Predicts every whole text's language: doc_id, held_out, lang_pred, score; with through, all columns and lang_pred (under that name, if it is one).
 
     One row per input row, no shuffle; the model's size is the vocabulary's. A null text, or one without a letter, is
     und with score 0, as is every text when there was nothing to learn from; a null id counts as the empty string;
     repeated rows give repeated rows; an empty table gives no rows. Ties go to the first language by name.
     """
     shared = docs.sparkSession.sparkContext.broadcast((model.prob, model.languages))
+    name = through if isinstance(through, str) else "lang_pred"
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         resident()
@@ -212,13 +212,13 @@ def identified(docs: DataFrame, model: Segmenter, through: bool = False) -> Data
             for at in range(0, len(batch), 500):
                 part = batch.iloc[at : at + 500]
                 found = [own.predict(t) for t in part["text"]]
-                part = part.assign(lang_pred=[x[0] for x in found])
+                part = part.assign(**{name: [x[0] for x in found]})
                 yield part if through else part.assign(score=[x[1] for x in found])[["doc_id", "held_out", "lang_pred", "score"]]
 
     if through:
         rows, back = ids_as_text(docs, "doc_id")
         kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
-        return back(rows.mapInPandas(run, kinds + ", lang_pred string"))
+        return back(rows.mapInPandas(run, kinds + f", `{name}` string"))
     rows, back = ids_as_text(docs.select("doc_id", "text", held_out(F.col("doc_id"), 3, 1).alias("held_out")), "doc_id")
     return back(rows.mapInPandas(run, "doc_id string, held_out boolean, lang_pred string, score double"))
 
