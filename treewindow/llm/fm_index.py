@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -155,16 +155,14 @@ class Phrases:
         self.ids, self.width = ids, width
         self.vocabulary = np.unique(words)
         symbols = np.searchsorted(self.vocabulary, words) + 1
-        rows, items = [], []
-        for i in range(len(ids)):
-            own = symbols[bounds[i] : bounds[i + 1]]
-            for at in range(max(1, len(own) - width + 1) if len(own) else 0):
-                part = own[at : at + width]
-                rows.append(np.concatenate([np.zeros(width - len(part), np.int64), part]))
-                items.append(i)
-        every = np.array(rows, np.int64).reshape(-1, width)
+        size = np.diff(bounds)
+        count = np.where(size > 0, np.maximum(size - width + 1, 1), 0)
+        items, first = np.repeat(np.arange(len(ids)), count), repeated_ranges(bounds[:-1], count)
+        # a row for each window, right-aligned; zeros before what is shorter
+        place = np.arange(width) - (width - np.minimum(size, width))[items, None]
+        every = np.where(place >= 0, symbols[np.maximum(first[:, None] + place, 0)], 0) if len(first) else np.zeros((0, width), np.int64)
         self.windows, which = np.unique(every, axis=0, return_inverse=True)
-        pairs = np.unique(np.stack([which.ravel(), np.array(items, np.int64)], 1).reshape(-1, 2), axis=0)
+        pairs = np.unique(np.stack([which.ravel(), items], 1).reshape(-1, 2), axis=0)
         self.items = pairs[:, 1]
         self.items_from = np.searchsorted(pairs[:, 0], np.arange(len(self.windows) + 1))
         self.lengths = (self.windows > 0).sum(1)
@@ -186,7 +184,7 @@ def repeated_ranges(start: np.ndarray, count: np.ndarray) -> np.ndarray:
     return np.arange(total[-1] if len(total) else 0) + np.repeat(start - (total - count), count)
 
 
-def scanned(texts: list[str | None], blocks: list) -> tuple[np.ndarray, np.ndarray, list[list[str]], list[list[tuple[int, int]]]]:
+def scanned(texts: list[str | None], blocks: Iterable[Phrases]) -> tuple[np.ndarray, np.ndarray, list[list[str]], list[list[tuple[int, int]]]]:
     """Of each text: words, words hit, items found and byte spans to remove."""
     words, bounds, begin, end = hashed_words(texts)
     n = len(texts)
@@ -194,7 +192,6 @@ def scanned(texts: list[str | None], blocks: list) -> tuple[np.ndarray, np.ndarr
     cover = np.zeros(len(words) + 1, np.int64)
     items: list[set[str]] = [set() for _ in range(n)]
     for block in blocks:
-        block = block() if callable(block) else block
         if not len(block.windows) or not len(words):
             continue
         at = np.searchsorted(block.vocabulary, words)
@@ -230,6 +227,14 @@ def scanned(texts: list[str | None], blocks: list) -> tuple[np.ndarray, np.ndarr
     return np.diff(bounds), total[bounds[1:]] - total[bounds[:-1]], [sorted(x) for x in items], spans
 
 
+def one_by_one(blocks: list) -> Iterator[Phrases]:
+    """The values of broadcasts; of several, a worker holds one at a time, and reads the next from its executor's disk."""
+    for block in blocks:
+        yield block.value
+        if len(blocks) > 1:
+            vars(block).pop("_value", None)
+
+
 def phrase_blocks(benchmark: DataFrame, width: int) -> list:
     """Broadcasts of the benchmark in blocks of bounded size, read through the driver one block at a time."""
     spark, out, ids, texts, held = benchmark.sparkSession, [], [], [], 0
@@ -245,12 +250,12 @@ def phrase_blocks(benchmark: DataFrame, width: int) -> list:
     return out
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, through: bool = False) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, through: bool | str = False) -> DataFrame:
     """Finds every occurrence of the benchmark's windows of width words in the documents.
 
     Words are runs of digits, ASCII letters in lower case and code points from 0x80 on; an item of fewer words, but not
     none, is one window. Returns doc_id, n_words, n_hit, n_items, items_sha256, contaminated and the removal spans (byte
-    ranges of the UTF-8 text, merged); with through, all columns of docs and contaminated only. One row per input row. A
+    ranges of the UTF-8 text, merged); with through, all columns of docs and contaminated only (under that name, if it is one). One row per input row. A
     null text or one without words has no hits, a null item text no window, a null item id counts as the empty string;
     repeated rows give repeated rows; empty tables give no rows, or no hits.
 
@@ -258,6 +263,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, throug
     and drops it again. Nothing is shuffled. The benchmark is broadcast in blocks of BLOCK_BYTES, searched one by one.
     """
     blocks = phrase_blocks(benchmark, width)
+    found = through if isinstance(through, str) else "contaminated"
 
     def shards(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         held: list[pd.DataFrame] = []
@@ -281,9 +287,9 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, throug
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         resident()
         for shard in shards(batches):
-            n_words, n_hit, items, spans = scanned(shard["text"].tolist(), [lambda b=b: b.value for b in blocks])
+            n_words, n_hit, items, spans = scanned(shard["text"].tolist(), one_by_one(blocks))
             if through:
-                yield shard.assign(contaminated=n_hit > 0)
+                yield shard.assign(**{found: n_hit > 0})
                 continue
             digest = [hashlib.sha256(",".join(x).encode()).hexdigest() for x in items]
             yield pd.DataFrame({"doc_id": shard["doc_id"], "n_words": n_words, "n_hit": n_hit, "n_items": [len(x) for x in items], "items_sha256": digest, "contaminated": n_hit > 0, "spans": [[{"start": a, "end": b} for a, b in x] for x in spans]})
@@ -291,7 +297,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 10, throug
     if through:
         rows, back = ids_as_text(docs, "doc_id")
         kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema)
-        return back(rows.mapInPandas(run, kinds + ", contaminated boolean"))
+        return back(rows.mapInPandas(run, kinds + f", `{found}` boolean"))
     rows, back = ids_as_text(docs.select("doc_id", "text"), "doc_id")
     return back(rows.mapInPandas(run, "doc_id string, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean, spans array<struct<start: long, end: long>>"))
 
