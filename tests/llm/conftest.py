@@ -13,8 +13,8 @@ def odd_docs(spark):
         (4, None, "en", None), (5, "", None, None), (6, "   ", "en", "a"), (7, "one", "fr", "c"), (None, base, "en", "a"),
         (8, long, "en", "a"), (9, long + " end", "en", "a"), (10, "!!! 123 ???", "en", "a"), (11, base + " x", "en", "a"), (12, "é漢😀 \x00 z", "fr", "c"), (13, long, None, None),
     ]
-    kinds = "doc_id long, text string, lang string, source string, n_chars long, count long, k1 string, run string, node string, size string, cell string, word string"
-    return spark.createDataFrame([(*r, None, 1, "x", "x", "x", "x", "x", "x") for r in rows], kinds)
+    kinds = "doc_id long, text string, lang string, source string, n_chars long, count long, k1 string, run string, node string, size string, cell string, word string, lang_pred string, contaminated string, _contaminated string, kept string, keep_id string, component_id string, n_hit string"
+    return spark.createDataFrame([(*r, None, 1, "x", "x", "x", "x", "x", "x", *["y"] * 7) for r in rows], kinds)
 
 
 @pytest.fixture(scope="session")

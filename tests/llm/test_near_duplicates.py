@@ -95,6 +95,30 @@ def test_large_ids_stay_whole(spark):
     assert sorted((x.doc_id, x.component_id) for x in got) == [(ids[0], ids[0]), (ids[1], ids[0])]
 
 
+def test_rows_of_one_id_with_other_texts_link_it(spark):
+    base = [f"w{i}" for i in range(80)]
+    other = [f"v{i}" for i in range(80)]
+    rows = [(5, " ".join(base)), (5, " ".join(other)), (7, " ".join([*base, "x"])), (3, " ".join([*other, "y"])), (9, " ".join(f"u{i}" for i in range(80)))]
+    got = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((x.doc_id, x.component_id) for x in got) == [(3, 3), (5, 3), (5, 3), (7, 3), (9, 9)]
+
+
+@pytest.mark.parametrize("n", [4, 9, 30, 200, 1500, 6000])
+def test_need_is_a_bound_not_a_chance(n):
+    """Sets at the threshold whose changes spread over as many lanes as they can still share what each needs."""
+    r = np.random.default_rng(n)
+    a = np.unique(r.integers(0, 2**63, n).astype(np.uint64))
+    less = (len(a) - len(a) * 4 // 5) if n >= 5 else 0
+    b = a[less:]
+    value, bounds = np.concatenate([a, b]), np.array([0, len(a), len(a) + len(b)])
+    of, key, owner, need = sketches(value, bounds)
+    mine = [{(o, k) for o, k in zip(owner[of == s], key[of == s])} for s in (0, 1)]
+    shared = {k for _, k in mine[0]} & {k for _, k in mine[1]}
+    if 5 * len(b) >= 4 * len(a):
+        best = max(sum(k in shared for o, k in mine[0] if o == x) - need[x] for x in {o for o, _ in mine[0]})
+        assert best >= 0 and shared
+
+
 def test_sketches_bound_the_difference():
     r = np.random.default_rng(5)
     for n in (4, 9, 30, 200, 1500):

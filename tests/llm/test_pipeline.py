@@ -47,8 +47,9 @@ def test_stages_by_brute_force(spark):
     assert got == {i: len(library.encode_ordinary(t)) for i, t in rows.items()}
 
 
-def test_stages_keep_columns_and_odd_rows(spark, odd_docs):
-    docs = odd_docs.select("doc_id", "text", "lang", "source", "n_chars")
+@pytest.mark.parametrize("clashing", [False, True])
+def test_stages_keep_columns_and_odd_rows(spark, odd_docs, clashing):
+    docs = odd_docs if clashing else odd_docs.select("doc_id", "text", "lang", "source", "n_chars")
     for name, stage in corpus_pipeline.STAGES:
         out = stage(spark, docs, SF)
         if name != "tokens":

@@ -2,9 +2,8 @@
 
 A set of n shingles is XORed into a sketch of B lanes of 64 bits: each shingle flips the bits of its hash in the one lane
 that the hash picks. Two sketches differ in at most as many lanes as the symmetric difference of the sets has members.
-Jaccard similarity 4/5 allows a difference of a quarter of the smaller set, D, which touches at most D lanes, and fewer
-when hashes fall together: touched() bounds them but for a chance of 2**-40. So at least (non-empty lanes of A - touched)
-of A's lanes stand in B's sketch too; that is A's need, and the same holds for B. Lanes of two sets are counted pair by
+Jaccard similarity 4/5 allows a difference of a quarter of the smaller set, D, which touches at most D lanes. So at least
+(non-empty lanes of A - D) of A's lanes stand in B's sketch too; that is A's need, and the same holds for B. Lanes of two sets are counted pair by
 pair; lanes of more are crowded. A pair is asked for if its own lanes reach the need of both, less their crowded ones.
 Sets with as many crowded lanes as they need (families of near copies) are first linked to one member of each lane;
 then only members of a lane that are still in different components are asked for.
@@ -27,7 +26,7 @@ from .text import SPACE_BYTES, joined, lowered, mixed, prefix_sums, range_hashes
 #: Similarity as a fraction.
 NUM, DEN = 4, 5
 #: Lane entries that one task of the join holds, about.
-TASK_LANES = 600_000
+TASK_LANES = 400_000
 #: Bits of the sketch that stands for a whole set, and members of a crowded lane that one task compares at once, about.
 SKETCH_BITS, CHUNK = 2_048, 2_048
 #: Text bytes that one vectorised step holds, about.
@@ -44,24 +43,11 @@ def band_edges(top: int = 1 << 40) -> np.ndarray:
 
 
 EDGES = band_edges()
-def touched(changes: np.ndarray, lanes: np.ndarray) -> np.ndarray:
-    """Lanes that so many changed members touch at most: the mean of balls thrown into lanes and 7.5 deviations."""
-    lanes = np.maximum(lanes, 1)
-    free = np.exp(-changes / lanes)
-    mean, spread = lanes * (1 - free), np.sqrt(np.maximum(lanes * (free - (1 + changes / lanes) * free**2), 0))
-    return np.minimum(changes, np.ceil(mean + 7.5 * spread + 1)).astype(np.int64)
 
 
 def lanes_of(changes: int) -> int:
-    """The fewest lanes of which a set needs three tenths, in steps of a twentieth of the changes."""
-    if not changes:
-        return 0
-    for twentieths in range(14, 60):
-        lanes = changes * twentieths // 20 + 16
-        filled = lanes * (1 - np.exp(-4 * changes / lanes))
-        if filled - touched(np.array(changes), np.array(lanes)) >= 0.3 * filled:
-            return lanes
-    return changes * 3 + 16
+    """Lanes of which a set of four times the changes needs three tenths, about: it fills nine tenths of them."""
+    return changes * 8 // 5 + 16 if changes else 0
 
 
 #: Of each band: the difference that its largest set allows, and the lanes of its sketches.
@@ -154,7 +140,7 @@ def sketches(value: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, ...]:
     slot = slot[lead]
     owner = np.searchsorted(first, slot, "right") - 1
     filled = np.bincount(owner, minlength=len(sets))
-    need = filled - touched(size // 4, width)
+    need = filled - size // 4
     key = mixed(word + mixed((slot - first[owner]).astype(np.uint64) << np.uint64(20) | schemes[owner].astype(np.uint64)))
     thin = np.flatnonzero(need <= 0)  # sketches that promise no lane share one of their band
     if len(thin):
@@ -307,7 +293,7 @@ def only_needed(docs: DataFrame, nodes: DataFrame) -> DataFrame:
     at = F.pmod(F.xxhash64("doc_id"), F.lit(bits))
     rows = docs.select("doc_id", "text", F.bitmap_bucket_number(at).alias("part"), F.bitmap_bit_position(at).alias("bit"))
     rows, back = ids_as_text(rows, "doc_id")
-    return back(rows.mapInPandas(run, "doc_id string, text string")).join(nodes, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    return back(rows.mapInPandas(run, "doc_id string, text string")).join(nodes, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
 
 
 def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame:
@@ -322,7 +308,8 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
     rows = copies.unionByName(spread).join(only_needed(docs, nodes), "doc_id").select("a", "b", "cut", "head", "text")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        head: np.ndarray | None = None
+        heads: list[np.ndarray] = []
+        group = None
         for batch in batches:
             out_a, out_b = [], []
             for part in steps(batch):
@@ -330,14 +317,20 @@ def verified(pairs: DataFrame, docs: DataFrame, per_task: int = 48) -> DataFrame
                 for i, (a, b, first) in enumerate(zip(part["a"].tolist(), part["b"].tolist(), part["head"].tolist(), strict=True)):
                     own = value[bounds[i] : bounds[i + 1]]
                     if first:
-                        head = own.copy()
+                        now = a, int(part["cut"].iloc[i])
+                        heads = [*heads, own.copy()] if now == group else [own.copy()]
+                        group = now
                         continue
-                    at = np.searchsorted(head, own)
-                    at[at == len(head)] = 0
-                    both = int((head[at] == own).sum())
-                    if 100 * both >= 80 * (len(head) + len(own) - both):
-                        out_a.append(a)
-                        out_b.append(b)
+                    for head in heads:  # several where an id has several texts
+                        if not len(head) or not len(own):
+                            continue
+                        at = np.searchsorted(head, own)
+                        at[at == len(head)] = 0
+                        both = int((head[at] == own).sum())
+                        if 100 * both >= 80 * (len(head) + len(own) - both):
+                            out_a.append(a)
+                            out_b.append(b)
+                            break
             yield pd.DataFrame({"a": out_a, "b": out_b}, dtype="int64")
 
     return rows.repartition(F.col("a"), F.col("cut")).sortWithinPartitions("a", "cut", F.desc("head")).mapInPandas(run, "a long, b long")
@@ -398,8 +391,8 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
     Returns doc_id, n_shingles, component_id (the smallest id reachable by links, itself included), one row per input
     row. Words are split by ASCII white space, A-Z in lower case; a text of fewer than five words is one shingle. A null
-    text or one without words is empty and linked with nothing; repeated rows and equal sets share a component; a row
-    with a null id takes no part in links of different sets; an empty table gives no rows. ids are integers.
+    text or one without words is empty and linked with nothing; repeated rows and equal sets share a component, as do the
+    rows of one id whatever their texts, each of which links it; a row with a null id takes no part in links of different sets; an empty table gives no rows. ids are integers.
     """
     seed, count = 0, docs.count()
     while True:
@@ -468,3 +461,18 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
 
 def op6_parity_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
+
+
+ORACLE = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, list_filter(string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS words FROM documents
+), g AS (
+  SELECT DISTINCT doc_id, array_to_string(words[k : k + 4], ' ') AS gram FROM (SELECT doc_id, words, unnest(range(1, greatest(len(words) - 3, 2))) AS k FROM w WHERE len(words) > 0)
+), n AS (SELECT doc_id, count(*) AS n FROM g GROUP BY doc_id),
+links AS (
+  SELECT x.doc_id AS a, y.doc_id AS b FROM g x JOIN g y USING (gram) JOIN n p ON p.doc_id = x.doc_id JOIN n q ON q.doc_id = y.doc_id
+  WHERE x.doc_id <> y.doc_id GROUP BY x.doc_id, y.doc_id, p.n, q.n HAVING 100 * count(*) >= 80 * (p.n + q.n - count(*))
+), reach(a, b) AS (SELECT a, b FROM links UNION SELECT r.a, l.b FROM reach r JOIN links l ON r.b = l.a)
+SELECT w.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, least(w.doc_id, coalesce(c.c, w.doc_id)) AS component_id
+FROM w LEFT JOIN n USING (doc_id) LEFT JOIN (SELECT a AS doc_id, min(b) AS c FROM reach GROUP BY a) c USING (doc_id)
+"""
