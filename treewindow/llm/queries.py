@@ -17,6 +17,8 @@ QUERIES = {
     "op10_html_crf": html_crf.op10_html_crf,
 }
 ORACLES = {
+    "op2_suffix_dedup": suffix_dedup.ORACLE,
+    "op6_parity_join": parity_join.ORACLE,
     "op3_fm_decontaminate": fm_index.ORACLE,
     "op4_exact_dedup": exact_dedup.ORACLE,
     "op5_chat_prefix_tree": chat_tree.ORACLE,
