@@ -34,7 +34,7 @@ class WindowJob:
     """source: rows with a whole-number column "split". keys and algebra: the aggregation. shape: the tree.
 
     Each slide is one Spark job: rows of the new splits are lifted (earlier ones aren't read), join the memoised states
-    that the plan names, and make all new nodes in one aggregation, which is committed. Results of all slides so far come
+    that the plan names, and make all new nodes in one aggregation, which is committed; a build goes level by level. Results of all slides so far come
     from results(); a key without rows in the window has none, and an empty window has no rows.
     """
 
@@ -45,6 +45,8 @@ class WindowJob:
         self.memo = memo or MemoStore(self.spark, digest=algebra.digest())
         self.lowering, self.keep_results = lowering, keep_results
         self.log: list[SlideRecord] = []
+        #: whether new leaves are committed before the nodes above them are made
+        self.lands = False
 
     def lift(self, splits: Sequence[int]) -> DataFrame:
         """Leaf states of the splits: a filter on split, which prunes partitions, then partial and final aggregation."""
@@ -73,6 +75,14 @@ class WindowJob:
             rows = rows.unionByName(had) if plan.lift else had
         return lowered(rows, plan, self.keys, self.algebra, [leaf(s) for s in plan.lift], self.lowering)
 
+    def level_states(self, tasks: list[tuple[str, list[str]]]) -> DataFrame:
+        """Nodes whose children are all in the memo."""
+        rows = self.memo.read({c for _, children in tasks for c in children})
+        return lowered(rows, TreePlan(None, [], tasks, [], []), self.keys, self.algebra, (), "explode")
+
+    def before_garbage(self) -> None:
+        """What must stay besides the tree and the answers is pinned here."""
+
     def initial(self, n: int, start: int = 0) -> SlideRecord:
         began = time.perf_counter()
         return self._run(self.shape.plan_initial(n, start), began)
@@ -83,15 +93,21 @@ class WindowJob:
 
     def _run(self, plan: TreePlan, began: float) -> SlideRecord:
         new = [n for n, _ in plan.tasks] + [leaf(s) for s in plan.lift]
-        if getattr(self.memo, "landing", False):
+        if self.lands or getattr(self.memo, "landing", False):
             if plan.lift:
                 self.memo.commit(self.lift(plan.lift), [leaf(s) for s in plan.lift])
             if plan.tasks:
                 self.memo.commit(self.states(plan), [n for n, _ in plan.tasks])
+        elif self.lowering == "auto" and not plan.reused and len(plan.levels()) > 3:
+            # a build: a leaf's rows go up one level at a time, and not to all its ancestors
+            self.memo.commit(self.lift(plan.lift), [leaf(s) for s in plan.lift])
+            for level in plan.levels():
+                self.memo.commit(self.level_states(level), [n for n, _ in level])
         elif new:
             self.memo.commit(self.states(plan), new)
         if plan.root and self.keep_results:
             self.memo.pin(plan.root)
+        self.before_garbage()
         if plan.dropped:
             self.memo.collect_garbage(plan.dropped)
         record = SlideRecord(len(self.log), self.shape.lo, self.shape.hi, plan.root, len(plan.lift), plan.merges, len(plan.reused), plan.visited, plan.height, time.perf_counter() - began)

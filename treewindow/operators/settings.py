@@ -2,6 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from contextlib import contextmanager
+
+from pyspark.sql import SparkSession
+
 
 def placement(memo_aware: bool = True, locality_wait: str = "3s", speculation: bool = False) -> dict[str, str]:
     """memo_aware: tasks wait for the executor that holds their cached states, then for its rack, then run anywhere and
@@ -13,6 +18,24 @@ def placement(memo_aware: bool = True, locality_wait: str = "3s", speculation: b
     return out
 
 
-def background_pool(name: str = "background", weight: int = 1) -> dict[str, str]:
-    """A fair scheduler, so that background merges in a pool of low weight give way to foreground answers."""
-    return {"spark.scheduler.mode": "FAIR", "spark.scheduler.pool.default": name, f"spark.scheduler.pool.{name}.weight": str(weight)}
+def fair_pools(path: str, foreground: int = 4, background: int = 1) -> dict[str, str]:
+    """A fair scheduler with two pools, so that background merges give way to foreground answers. Writes the allocation
+    file, which the driver alone reads, to path."""
+    pools = "".join(f'<pool name="{name}"><schedulingMode>FAIR</schedulingMode><weight>{weight}</weight></pool>' for name, weight in (("default", foreground), ("background", background)))
+    with open(path, "w") as out:
+        out.write(f'<?xml version="1.0"?><allocations>{pools}</allocations>')
+    return {"spark.scheduler.mode": "FAIR", "spark.scheduler.allocation.file": path}
+
+
+@contextmanager
+def in_pool(spark: SparkSession, pool: str | None) -> Iterator[None]:
+    """Jobs of this thread run in the pool; None leaves them where they are."""
+    sc, key = spark.sparkContext, "spark.scheduler.pool"
+    had = sc.getLocalProperty(key)
+    if pool is not None:
+        sc.setLocalProperty(key, pool)
+    try:
+        yield
+    finally:
+        if pool is not None:
+            sc.setLocalProperty(key, had)

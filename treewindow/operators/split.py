@@ -12,22 +12,38 @@ from treewindow.plans.model import leaf
 from treewindow.plans.shapes import CoalescingShape, RotatingShape
 
 from .job import WindowJob
+from .settings import in_pool
 
 
 class SplitProcessor:
     """foreground(): the answer to the next slide; settle(): the tree update behind it; background(): readiness for the
     slide after. What is ready carries the slide it is for; a foreground that finds nothing ready updates the tree
-    itself. Answers are the same either way, so the background may be skipped whenever the cluster is busy."""
+    itself. Answers are the same either way, so the background may be skipped whenever the cluster is busy.
 
-    def __init__(self, job: WindowJob):
+    New splits are lifted once: the foreground commits their leaves, answers from them, and the update finds them in the
+    memo. pool: where background jobs run, if the session has a fair scheduler (settings.fair_pools). budget_s: a
+    background that took longer is left out the next time."""
+
+    def __init__(self, job: WindowJob, pool: str | None = None, budget_s: float | None = None):
         if not isinstance(job.shape, RotatingShape | CoalescingShape):
             raise TypeError("a ring or an append-only window")
-        self.job = job
+        self.job, self.pool, self.budget_s = job, pool, budget_s
         self.ready: tuple[int, str] | None = None
         self.waiting: tuple[int, int] | None = None
+        self.took_s = 0.0
 
     def background(self) -> bool:
         """Merges what the next slide will keep. Appending needs nothing: the old root is there already."""
+        if self.budget_s is not None and self.took_s > self.budget_s:
+            self.took_s = 0.0
+            return False
+        began = time.perf_counter()
+        with in_pool(self.job.spark, self.pool):
+            done = self._prepare()
+        self.took_s = time.perf_counter() - began
+        return done
+
+    def _prepare(self) -> bool:
         job = self.job
         if isinstance(job.shape, CoalescingShape):
             self.ready = (len(job.log), job.log[-1].root)
@@ -52,8 +68,10 @@ class SplitProcessor:
             job.slide(n_drop, n_add)
             return job.result()
         self.waiting = (n_drop, n_add)
-        rows = job.lift(range(shape.hi, shape.hi + n_add))
-        rows = rows.unionByName(job.memo.read([self.ready[1]]))
+        new = [leaf(s) for s in range(shape.hi, shape.hi + n_add)]
+        job.memo.commit(job.lift(range(shape.hi, shape.hi + n_add)), new)
+        shape.known |= set(new)
+        rows = job.memo.read([*new, self.ready[1]])
         return job.algebra.finished(job.algebra.merged(rows, job.keys), job.keys)
 
     def settle(self) -> None:
@@ -61,7 +79,8 @@ class SplitProcessor:
         if self.waiting is not None:
             drop, add = self.waiting
             node = self.ready[1]
-            self.job.slide(drop, add)
+            with in_pool(self.job.spark, self.pool):
+                self.job.slide(drop, add)
             if node.startswith("ready."):
                 self.job.memo.collect_garbage([node])
         self.waiting = self.ready = None

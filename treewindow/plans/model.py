@@ -48,6 +48,16 @@ class TreePlan:
     def merges(self) -> int:
         return sum(len(children) - 1 for _, children in self.tasks)
 
+    def levels(self) -> list[list[tuple[str, list[str]]]]:
+        """The tasks by how many new nodes stand below them at most."""
+        depth: dict[str, int] = {}
+        out: list[list[tuple[str, list[str]]]] = []
+        for node, children in self.tasks:
+            depth[node] = max((depth[c] + 1 for c in children if c in depth), default=0)
+            out += [[] for _ in range(depth[node] + 1 - len(out))]
+            out[depth[node]].append((node, children))
+        return out
+
     def covers(self) -> dict[str, list[str]]:
         """Of each memoised node or new leaf that feeds a task: the new nodes that hold it."""
         fresh, out = dict(self.tasks), {}

@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
+
+_kept: list[tuple[SparkSession, str]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir; a temporary folder where it is unset, as in tests on one machine."""
+    """spark.checkpoint.dir; a temporary folder where it is unset, on one machine. A cluster must name one."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         found = tempfile.mkdtemp(prefix="treewindow-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -26,6 +31,29 @@ def _fs(spark: SparkSession, path: str):
     return at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()), at
 
 
+def written(df: DataFrame, tag: str) -> DataFrame:
+    """df as a table in the shared folder: the lineage ends there. Deleted at exit."""
+    path = fresh_path(df.sparkSession, tag)
+    df.write.parquet(path)
+    kept_until_exit(df.sparkSession, path)
+    return df.sparkSession.read.parquet(path)
+
+
+def kept_until_exit(spark: SparkSession, path: str) -> None:
+    if not _kept:
+        atexit.register(clear)
+    _kept.append((spark, path))
+
+
+def clear() -> None:
+    while _kept:
+        spark, path = _kept.pop()
+        try:
+            delete(spark, path)
+        except Exception:  # the session has ended already
+            return
+
+
 def put_text(spark: SparkSession, path: str, text: str) -> None:
     fs, at = _fs(spark, path)
     out = fs.create(at, True)

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .storage import fresh_path, kept_until_exit
+
 #: First day of the events.
 EPOCH = "2024-01-01"
 
@@ -48,14 +51,33 @@ class SplitSpec:
 
 
 def events(spark: SparkSession, sf_dir: str, split: str = "day") -> DataFrame:
-    rows = table(spark, sf_dir, "events").withColumn("cents", cents("value"))
-    spec = SplitSpec.by_time("ts") if split == "day" else SplitSpec.by_band("event_id", table(spark, sf_dir, "events").count())
-    return spec.on(rows)
+    def rows() -> DataFrame:
+        own = table(spark, sf_dir, "events")
+        spec = SplitSpec.by_time("ts") if split == "day" else SplitSpec.by_band("event_id", own.count())
+        return spec.on(own.withColumn("cents", cents("value")))
+
+    return landed_once(spark, sf_dir, f"events-{split}", rows)
 
 
 def banded(spark: SparkSession, sf_dir: str, name: str, key: str) -> DataFrame:
-    rows = table(spark, sf_dir, name)
-    return SplitSpec.by_band(key, rows.count()).on(rows)
+    """A table whose key counts its rows, in bands."""
+
+    def rows() -> DataFrame:
+        own = table(spark, sf_dir, name)
+        return SplitSpec.by_band(key, own.count()).on(own)
+
+    return landed_once(spark, sf_dir, f"{name}-{key}", rows)
+
+
+def banded_by_top(spark: SparkSession, sf_dir: str, name: str, key: str) -> DataFrame:
+    """A table with several rows for each key, in bands of keys up to the largest."""
+
+    def rows() -> DataFrame:
+        own = table(spark, sf_dir, name)
+        top = own.agg(F.max(key)).first()[0]
+        return SplitSpec.by_band(key, 1 if top is None else top + 1).on(own)
+
+    return landed_once(spark, sf_dir, f"{name}-{key}", rows)
 
 
 def fixed_point(col: str) -> Column:
@@ -64,9 +86,21 @@ def fixed_point(col: str) -> Column:
 
 
 def landed(rows: DataFrame, tag: str) -> DataFrame:
-    """Rows in a folder for each split, so that a filter on split reads the folders of those splits only."""
-    from .storage import fresh_path
+    """Rows in a folder for each split, so that a filter on split reads the folders of those splits only. A split with
+    many rows is written by several tasks, as the rebalancing cuts partitions at the advisory size."""
+    spark, path = rows.sparkSession, fresh_path(rows.sparkSession, f"landed-{tag}")
+    rows.hint("rebalance", "split").write.partitionBy("split").parquet(path)
+    kept_until_exit(spark, path)
+    return spark.read.schema(rows.schema).parquet(path)
+
+
+_landed: dict[tuple[str, str, str], DataFrame] = {}
+
 
-    path = fresh_path(rows.sparkSession, f"landed-{tag}")
-    rows.repartition("split").write.partitionBy("split").parquet(path)
-    return rows.sparkSession.read.schema(rows.schema).parquet(path)
+def landed_once(spark: SparkSession, sf_dir: str, tag: str, rows: Callable[[], DataFrame]) -> DataFrame:
+    """What a source's rows are landed as, made when it is first asked for: the ingestion that splits an input. Slides
+    then read the folders of their new splits, and no other."""
+    name = (spark.sparkContext.applicationId, sf_dir, tag)
+    if name not in _landed:
+        _landed[name] = landed(rows(), tag)
+    return _landed[name]

@@ -108,14 +108,14 @@ HCT = {
 }
 
 
-def hct(spark: SparkSession, sf_dir: str, source: str, mode: str = "fixed", p: int = 5, shape=None, **options):
+def hct(spark: SparkSession, sf_dir: str, source: str, mode: str = "fixed", p: int = 5, shape=None, touched: bool = True, **options):
     """A histogram: of document lengths, order prices, event values, or words."""
     if source == "words":
         rows = tables.banded(spark, sf_dir, "documents", "doc_id").select("split", F.explode(F.expr(TOKENS)).alias("bin")).filter("bin <> ''")
     else:
         name, key, expr, _ = HCT[source]
         rows = tables.banded(spark, sf_dir, name, key).select("split", F.expr(expr).alias("bin"))
-    return job_for(rows, ["bin"], together(n=agg.count()), mode, p, shape, **options)
+    return job_for(rows, ["bin"], together(n=agg.count()), mode, p, shape, touched, **options)
 
 
 def hct_sql(source: str, mode: str, p: int = 5) -> str:
@@ -133,16 +133,16 @@ def cooccur_source(spark: SparkSession, sf_dir: str, distance: int = 2) -> DataF
     return rows.select("split", F.explode(after).alias("p")).select("split", F.col("p.a").alias("a"), F.explode("p.bs").alias("b"))
 
 
-def cooccur(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fixed", p: int = 5, shape=None, **options):
+def cooccur(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fixed", p: int = 5, shape=None, touched: bool = True, **options):
     """How often word b stands up to so many words after word a."""
-    return job_for(cooccur_source(spark, sf_dir, distance), ["a", "b"], together(n=agg.count()), mode, p, shape, **options)
+    return job_for(cooccur_source(spark, sf_dir, distance), ["a", "b"], together(n=agg.count()), mode, p, shape, touched, **options)
 
 
-def cooccur_sql(mode: str, p: int = 5, distance: int = 2, least: int = 5) -> str:
+def cooccur_sql(mode: str, p: int = 5, distance: int = 2) -> str:
     return rf"""
 WITH {values_sql(windows(mode, p))}, t AS (SELECT {band_sql('doc_id', 'documents')} AS split, list_filter(string_split_regex(text, '\s+'), lambda x: x <> '') AS t FROM documents),
 i AS (SELECT split, t, unnest(range(1, len(t) + 1)) AS i FROM t), x AS (SELECT split, t[i] AS a, unnest(list_slice(t, i + 1, i + {distance})) AS b FROM i)
-SELECT slide_id, a, b, count(*) AS n FROM s JOIN x ON split >= lo AND split < hi GROUP BY ALL HAVING count(*) >= {least}"""
+SELECT slide_id, a, b, count(*) AS n FROM s JOIN x ON split >= lo AND split < hi GROUP BY ALL"""
 
 
 def substr_source(spark: SparkSession, sf_dir: str, n: int = 8) -> DataFrame:
@@ -150,15 +150,16 @@ def substr_source(spark: SparkSession, sf_dir: str, n: int = 8) -> DataFrame:
     return rows.select("split", "text", F.explode(F.sequence(F.lit(1), F.length("text") - n + 1)).alias("at")).select("split", F.substring("text", F.col("at"), F.lit(n)).alias("gram"))
 
 
-def substr_topk(spark: SparkSession, sf_dir: str, n: int = 8, mode: str = "fixed", p: int = 5, shape=None, **options):
+def substr_topk(spark: SparkSession, sf_dir: str, n: int = 8, mode: str = "fixed", p: int = 5, shape=None, touched: bool = True, **options):
     """Counts of all strings of n characters."""
-    return job_for(substr_source(spark, sf_dir, n), ["gram"], together(n=agg.count()), mode, p, shape, **options)
+    return job_for(substr_source(spark, sf_dir, n), ["gram"], together(n=agg.count()), mode, p, shape, touched, **options)
 
 
-def most_frequent(rows: DataFrame, key: str, top: int, least: int = 1) -> DataFrame:
-    """Of each slide, the most frequent keys (of equals the least)."""
+def most_frequent(rows: DataFrame, key: str, top: int) -> DataFrame:
+    """Of each slide, the most frequent keys (of equals the least). Each task keeps its own first ones (the plan's
+    WindowGroupLimit), so what meets in a slide's task is a few of each."""
     order = Window.partitionBy("slide_id").orderBy(F.desc("n"), key)
-    return rows.filter(F.col("n") >= least).withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= top).drop("rank")
+    return rows.withColumn("rank", F.row_number().over(order)).filter(F.col("rank") <= top).drop("rank")
 
 
 def substr_sql(mode: str, p: int = 5, n: int = 8, top: int = 50) -> str:

@@ -4,14 +4,15 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treewindow.functions import agg
 from treewindow.functions.algebra import Mergeable, together
-from treewindow.llm.common import written
 from treewindow.operators.job import WindowJob
 from treewindow.operators.pipeline import LaterStage, Pipeline
 from treewindow.plans.shapes import CoalescingShape, FoldingShape, RotatingShape
 from treewindow.sources import tables
+from treewindow.sources.storage import written
 
 #: R follows s when r = (s * m + c) mod U, for these (m, c).
 FOLLOWS = [(3, 1), (7, 2), (11, 5)]
@@ -106,23 +107,44 @@ def propagation_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return propagation(spark, sf_dir, "all").groupBy("slide_id", "url").agg(F.count(F.lit(1)).alias("edges"), F.countDistinct("receiver").alias("receivers"), F.countDistinct("spreader").alias("spreaders"))
 
 
+#: Months from the first of 2000 on: the nine windows of three months that the case has; the rest of the orders is in none.
+MONTHS = 11
+#: Trips that share a step of the first level of the median's search.
+STEP = 1 << 16
+
+
+def medians(counts: DataFrame) -> DataFrame:
+    """Median, mean and number of clients of each slide and server, from how many clients have each least trip.
+
+    The middle is sought in steps of trips first, of which there are few whatever the clients, then in its step alone.
+    """
+    group = ["slide_id", "server"]
+    steps = counts.groupBy(*group, F.floor(F.col("least") / STEP).alias("step")).agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("least")).alias("total"))
+    whole = steps.groupBy(*group).agg(F.sum("n").alias("clients"), F.sum("total").alias("total"))
+    upto = Window.partitionBy(*group).orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
+    ends = steps.withColumn("last", F.sum("n").over(upto)).withColumn("before", F.col("last") - F.col("n")).drop("n", "total")
+    middle = whole.select(*group, F.posexplode(F.array(F.floor((F.col("clients") + 1) / 2), F.floor(F.col("clients") / 2) + 1)).alias("copy", "place"))
+    asked = middle.join(ends, group).filter("before < place AND place <= last").select(*group, "step", "before", "copy", "place")
+    rows = counts.withColumn("step", F.floor(F.col("least") / STEP)).join(asked, [*group, "step"])
+    inside = Window.partitionBy(*group, "copy").orderBy("least").rowsBetween(Window.unboundedPreceding, 0)
+    found = rows.withColumn("last", F.sum("n").over(inside) + F.col("before")).filter("last >= place").groupBy(*group, "copy").agg(F.min("least").alias("least"))
+    half = found.groupBy(*group).agg((F.sum("least").cast("double") / 2).alias("median"))
+    return half.join(whole, group).select(*group, "median", F.round(F.col("total").cast("double") / F.col("clients"), 6).alias("mean"), "clients")
+
+
 def rtt(spark: SparkSession, sf_dir: str, months: int = 3, exact: bool = True) -> Pipeline:
-    """Stage 1, a ring of months: the least trip of each server and user. Stage 2: its median and mean over users."""
-    rows = tables.SplitSpec.by_month("o_orderdate").on(tables.table(spark, sf_dir, "orders")).filter("split >= 0 AND split < 11")
+    """Stage 1, a ring of months: the least trip of each server and user. Stage 2: how many users have each least trip
+    (medians() follows), or a sketch of its quantiles."""
+    rows = tables.SplitSpec.by_month("o_orderdate").on(tables.table(spark, sf_dir, "orders")).filter(f"split >= 0 AND split < {MONTHS}")
     rows = rows.select("split", F.col("o_orderpriority").alias("server"), F.col("o_custkey").alias("client"), tables.cents("o_totalprice").alias("trip"))
     least = together(least=agg.min_of(F.col("trip")))
     if exact:
-        m = agg.multiset(F.col("least"))
-        middle = F.col("s")
-        n = F.size(middle)
-        median = (F.element_at(middle, F.floor((n + 1) / 2).cast("int")) + F.element_at(middle, F.floor(n / 2).cast("int") + 1)).cast("double") / 2
-        total = F.aggregate(middle, F.lit(0).cast("bigint"), lambda a, x: a + x)
-        stage = Mergeable(m.lift, m.merge, {"median": median, "mean": F.round(total.cast("double") / n, 6), "clients": n.cast("bigint")})
+        later = LaterStage(["server", "client"], ["server", "least"], together(n=agg.count()))
     else:
-        stage = together(median=agg.kll(F.col("least")))
-    line = Pipeline(WindowJob(rows, ["server", "client"], least, RotatingShape(n_buckets=months)), LaterStage(["server", "client"], ["server"], stage))
+        later = LaterStage(["server", "client"], ["server"], together(median=agg.kll(F.col("least"))))
+    line = Pipeline(WindowJob(tables.landed(rows, "trips"), ["server", "client"], least, RotatingShape(n_buckets=months)), later)
     line.initial(months)
-    for _ in range(11 - months):
+    for _ in range(MONTHS - months):
         line.slide(1, 1)
     return line
 

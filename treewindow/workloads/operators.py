@@ -53,7 +53,7 @@ def rank_root(spark: SparkSession, d: str) -> DataFrame:
     return rows.select("slide_id", "event_type", "user_id", F.row_number().over(w).alias("r"), F.rank().over(Window.partitionBy("slide_id", "event_type").orderBy("n")).alias("rk"), F.dense_rank().over(Window.partitionBy("slide_id", "event_type").orderBy("n")).alias("dr"), F.ntile(4).over(w).alias("quarter"), F.coalesce(F.lag("spend").over(w), F.lit(-1)).alias("above"))
 
 
-ONE_SHOT = "SELECT event_type, user_id % 7 AS residue, sum(cents) AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi, avg(cents) AS mean FROM src WHERE user_id % 2 = 0 GROUP BY event_type, user_id % 7 HAVING count(*) > 20"
+ONE_SHOT = "SELECT event_type, user_id % 7 AS residue, sum(cents) AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi, avg(cents) AS mean FROM src WHERE cents >= 0 GROUP BY event_type, user_id % 7 HAVING sum(cents) > 0"
 
 
 def transparent(spark: SparkSession, d: str) -> DataFrame:
@@ -71,10 +71,10 @@ def reshaped(spark: SparkSession, d: str) -> DataFrame:
 
 
 def token_places(spark: SparkSession, d: str) -> DataFrame:
-    """A table function in the lift: words by place in the text, first ten places."""
+    """A table function in the lift: words by place in the text. It shows the surface; posexplode(split()) does the same in the JVM."""
     spark.udtf.register("tokens_of", Tokens)
     tables.table(spark, d, "benchmark").createOrReplaceTempView("bench_texts")
-    return spark.sql("SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM bench_texts, LATERAL tokens_of(text) GROUP BY place HAVING place < 10")
+    return spark.sql("SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM bench_texts, LATERAL tokens_of(text) GROUP BY place")
 
 
 def assigned_windows(spark: SparkSession, d: str) -> DataFrame:
@@ -98,13 +98,13 @@ QUERIES = {
 _W = f"WITH {values_sql(windows('fixed'))}, {EVENTS}"
 _AB = f"{_W}, m AS (SELECT slide_id, user_id, count(*) FILTER (event_type = 'purchase') AS a, count(*) FILTER (event_type = 'error') AS b FROM s JOIN e ON split >= lo AND split < hi WHERE event_type IN ('purchase', 'error') GROUP BY ALL)"
 ORACLES = {
-    "udtf_token_places": r"SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM (SELECT unnest(range(0, len(t)))::INT AS place, unnest(t) AS token FROM (SELECT list_filter(string_split_regex(text, '\s+'), lambda x: x <> '') AS t FROM benchmark)) WHERE place < 10 GROUP BY place",
+    "udtf_token_places": r"SELECT place, count(*) AS n, count(DISTINCT token) AS words FROM (SELECT unnest(range(0, len(t)))::INT AS place, unnest(t) AS token FROM (SELECT list_filter(string_split_regex(text, '\s+'), lambda x: x <> '') AS t FROM benchmark)) GROUP BY place",
     "udtf_window_assigner": f"WITH {values_sql([(i, i + 8) for i in range(6)])}, {DAYS} SELECT slide_id, event_type, sum(cents)::BIGINT AS total FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
     "asof_orders_before_events": "SELECT event_id, (SELECT arg_max(o_orderkey, (o_orderdate, o_orderkey)) FROM orders WHERE o_custkey = user_id AND o_orderdate <= ts) AS o_orderkey FROM events",
     "join_range_price_bands": f"SELECT band, count(*) AS n, sum(CAST(round(o_totalprice * 100) AS BIGINT))::BIGINT AS total FROM orders JOIN (VALUES {', '.join(f'({i}, {a}, {b})' for i, (a, b) in enumerate(BANDS))}) v(band, low, high) ON CAST(round(o_totalprice * 100) AS BIGINT) >= low AND CAST(round(o_totalprice * 100) AS BIGINT) < high GROUP BY band",
     "join_interval_shipped_soon": "SELECT o_orderpriority, count(*) AS n, sum(CAST(round(l_extendedprice * 100) AS BIGINT))::BIGINT AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate >= o_orderdate AND l_shipdate <= o_orderdate + INTERVAL 30 DAYS GROUP BY ALL",
     "window_rank_root": f"{_W}, u AS (SELECT slide_id, event_type, user_id, sum(cents)::BIGINT AS spend, count(*) AS n FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL) SELECT slide_id, event_type, user_id, (row_number() OVER w)::INT AS r, (rank() OVER v)::INT AS rk, (dense_rank() OVER v)::INT AS dr, (ntile(4) OVER w)::INT AS quarter, coalesce(lag(spend) OVER w, -1) AS above FROM u WINDOW w AS (PARTITION BY slide_id, event_type ORDER BY spend DESC, user_id), v AS (PARTITION BY slide_id, event_type ORDER BY n)",
-    "transparent_sql": f"WITH {values_sql(windows('variable'))}, {EVENTS} SELECT slide_id, event_type, user_id % 7 AS residue, sum(cents)::BIGINT AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi, round(sum(cents)::DOUBLE / count(cents), 6) AS mean FROM s JOIN e ON split >= s.lo AND split < s.hi WHERE user_id % 2 = 0 GROUP BY ALL HAVING count(*) > 20",
+    "transparent_sql": f"WITH {values_sql(windows('variable'))}, {EVENTS} SELECT slide_id, event_type, user_id % 7 AS residue, sum(cents)::BIGINT AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi, round(sum(cents)::DOUBLE / count(cents), 6) AS mean FROM s JOIN e ON split >= s.lo AND split < s.hi WHERE cents >= 0 GROUP BY ALL HAVING sum(cents) > 0",
     "pivot_root": f"WITH {values_sql(windows('append'))}, {EVENTS} SELECT slide_id, user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'error') AS error, count(*) FILTER (event_type = 'purchase') AS purchase FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
     "setop_intersect": f"{_AB} SELECT slide_id, user_id FROM m WHERE a > 0 AND b > 0",
     "setop_except": f"{_AB} SELECT slide_id, user_id FROM m WHERE a > 0 AND b = 0",

@@ -1,6 +1,7 @@
 """The query pipeline: seventeen operator classes over moving windows, each with SQL of its own.
 
-Windows are fixed ones of 20 bands that slide by 5 per cent (two slides), or the same appended to or moved as variable.
+Windows are fixed ones of 20 bands that slide by 5 per cent, twice, and then over all that is left of the table, or the
+same appended to or moved as variable.
 """
 
 from __future__ import annotations
@@ -17,6 +18,7 @@ from treewindow.functions.algebra import Mergeable, together
 from treewindow.operators.job import WindowJob
 from treewindow.operators.pipeline import LaterStage, Pipeline
 from treewindow.sources import tables
+from treewindow.sources.storage import written
 
 from .scenario import BASE, band_sql, job_for, moves, shape_for, values_sql, windows
 
@@ -30,8 +32,12 @@ def events(spark: SparkSession, d: str) -> DataFrame:
 
 def lines(spark: SparkSession, d: str) -> DataFrame:
     """Order lines with their order's customer and date, split by order."""
-    orders = tables.banded(spark, d, "orders", "o_orderkey").select("o_orderkey", "o_custkey", "o_orderdate", "split")
-    return tables.table(spark, d, "lineitem").join(orders, F.col("l_orderkey") == F.col("o_orderkey")).withColumn("cents", tables.cents("l_extendedprice"))
+
+    def rows() -> DataFrame:
+        orders = tables.banded(spark, d, "orders", "o_orderkey").select("o_orderkey", "o_custkey", "o_orderdate", "o_orderpriority", "split")
+        return tables.table(spark, d, "lineitem").join(orders, F.col("l_orderkey") == F.col("o_orderkey")).withColumn("cents", tables.cents("l_extendedprice"))
+
+    return tables.landed_once(spark, d, "lines", rows)
 
 
 def customers(spark: SparkSession, d: str) -> DataFrame:
@@ -75,21 +81,29 @@ _USERS = f"u AS (SELECT slide_id, user_id, sum(cents)::BIGINT AS spend, count(*)
 
 
 def _ranked(rows: DataFrame, *order) -> DataFrame:
-    """Rank within the slide by a total order: a sort of each slide's result, spread by slide."""
-    return rows.withColumn("rank", F.row_number().over(Window.partitionBy("slide_id").orderBy(*order)))
-
-
-def _every_slide(spark: SparkSession, rows: DataFrame) -> DataFrame:
+    """Rank within the slide by a total order. Rows are sorted over ranges of slide and order, each range is numbered by
+    itself, and starts where the ranges of its slide before it end; no task holds a slide."""
+    spread = rows.repartitionByRange("slide_id", *order).withColumn("_range", F.spark_partition_id())
+    spread = written(spread, "ranges")
+    sizes = spread.groupBy("slide_id", "_range").agg(F.count(F.lit(1)).alias("_n"))
+    # a row for each slide and range
+    before = Window.partitionBy("slide_id").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = sizes.select("slide_id", "_range", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_before"))
+    own = F.row_number().over(Window.partitionBy("slide_id", "_range").orderBy(*order))
+    return spread.withColumn("rank", own).join(F.broadcast(sizes), ["slide_id", "_range"]).withColumn("rank", (F.col("rank") + F.col("_before")).cast("int")).drop("_range", "_before")
+
+
+def _every_slide(spark: SparkSession) -> DataFrame:
     """The numbers of the slides, as many as the scenario has."""
-    return spark.range(3).select(F.col("id").cast("int").alias("slide_id"))
+    return spark.range(len(windows("fixed"))).select(F.col("id").cast("int").alias("slide_id"))
 
 
 MIX: dict[int, Stage] = {
     1: Stage(
-        lambda s, d: tables.banded(s, d, "conversations", "conv_id").select(F.floor(F.col("conv_id") / 4).alias("split"), "role", F.explode(F.split("text", r"\s+")).alias("word")).filter("word <> ''"),
+        lambda s, d: tables.banded_by_top(s, d, "conversations", "conv_id").select("split", "role", F.explode(F.split("text", r"\s+")).alias("word")).filter("word <> ''"),
         ["role", "word"],
         lambda: together(n=agg.count()),
-        r"x AS (SELECT * FROM (SELECT conv_id // 4 AS split, role, unnest(string_split_regex(text, '\s+')) AS word FROM conversations) WHERE word <> '') SELECT slide_id, role, word, count(*) AS n FROM s JOIN x ON split >= lo AND split < hi GROUP BY ALL",
+        r"x AS (SELECT * FROM (SELECT CAST(floor(conv_id * 80 / (3 * (SELECT max(conv_id) + 1 FROM conversations))) AS BIGINT) AS split, role, unnest(string_split_regex(text, '\s+')) AS word FROM conversations) WHERE word <> '') SELECT slide_id, role, word, count(*) AS n FROM s JOIN x ON split >= lo AND split < hi GROUP BY ALL",
     ),
     2: Stage(
         lambda s, d: events(s, d).join(customers(s, d), F.col("user_id") == F.col("c_custkey")),
@@ -116,8 +130,8 @@ MIX: dict[int, Stage] = {
         ["user_id"],
         lambda: together(n=agg.count()),
         f"{EVENTS} SELECT slide_id, c_custkey FROM s, customer WHERE NOT EXISTS (SELECT 1 FROM e WHERE split >= lo AND split < hi AND user_id = c_custkey)",
-        # slides are three rows
-        after=lambda s, d, x: customers(s, d).select("c_custkey").join(F.broadcast(_every_slide(s, x))).join(x.select("slide_id", F.col("user_id").alias("c_custkey")), ["slide_id", "c_custkey"], "left_anti"),
+        # slides are four rows
+        after=lambda s, d, x: customers(s, d).select("c_custkey").join(F.broadcast(_every_slide(s))).join(x.select("slide_id", F.col("user_id").alias("c_custkey")), ["slide_id", "c_custkey"], "left_anti"),
     ),
     6: Stage(
         lambda s, d: lines(s, d).withColumn("month", F.date_format("l_shipdate", "yyyy-MM")),
@@ -170,7 +184,7 @@ MIX: dict[int, Stage] = {
         ["user_id"],
         spend,
         f"{EVENTS}, {_USERS} SELECT s.slide_id, c_custkey, coalesce(spend, 0) AS spend FROM s CROSS JOIN customer LEFT JOIN u ON u.slide_id = s.slide_id AND user_id = c_custkey",
-        after=lambda s, d, x: customers(s, d).select("c_custkey").join(F.broadcast(_every_slide(s, x))).join(x.select("slide_id", F.col("user_id").alias("c_custkey"), "spend"), ["slide_id", "c_custkey"], "left").select("slide_id", "c_custkey", F.coalesce("spend", F.lit(0)).alias("spend")),
+        after=lambda s, d, x: customers(s, d).select("c_custkey").join(F.broadcast(_every_slide(s))).join(x.select("slide_id", F.col("user_id").alias("c_custkey"), "spend"), ["slide_id", "c_custkey"], "left").select("slide_id", "c_custkey", F.coalesce("spend", F.lit(0)).alias("spend")),
     ),
     14: Stage(
         lambda s, d: tables.table(s, d, "lineitem").withColumn("cents", tables.cents("l_extendedprice")).hint("merge").join(tables.banded(s, d, "orders", "o_orderkey").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")),

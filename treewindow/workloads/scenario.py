@@ -7,18 +7,23 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame
 
 from treewindow.functions.algebra import Mergeable
+from treewindow.operators.cutoff import TouchedKeysJob
 from treewindow.operators.job import WindowJob
 from treewindow.plans.model import Shape
 from treewindow.plans.shapes import CoalescingShape, FoldingShape, RotatingShape
 
-#: Bands of the first window, and of the table.
-BASE, BANDS = 20, 26
+#: Bands of the first window, and of the table, of which the last one is cut short.
+BASE, BANDS = 20, 27
 
 
 def moves(mode: str, p: int = 5) -> list[tuple[int, int]]:
-    """Slides of p per cent: as many as the table has bands for, two at most."""
-    k = p // 5
-    return [(0 if mode == "append" else k, k)] * min(2, (BANDS - BASE) // k)
+    """Two slides of p per cent, if the table has bands for them, then one that takes in all bands that are left."""
+    k, left, out = p // 5, BANDS - BASE, []
+    while left:
+        add = k if len(out) < 2 and k <= left else left
+        out.append((0 if mode == "append" else add, add))
+        left -= add
+    return out
 
 
 def windows(mode: str, p: int = 5) -> list[tuple[int, int]]:
@@ -32,9 +37,9 @@ def shape_for(mode: str) -> Shape:
     return {"append": CoalescingShape, "variable": FoldingShape}[mode]() if mode != "fixed" else RotatingShape(n_buckets=BASE)
 
 
-def job_for(source: DataFrame, keys: Sequence[str], algebra: Mergeable, mode: str, p: int = 5, shape: Shape | None = None, **options) -> WindowJob:
-    """The job after its first window and all slides."""
-    job = WindowJob(source, keys, algebra, shape or shape_for(mode), **options)
+def job_for(source: DataFrame, keys: Sequence[str], algebra: Mergeable, mode: str, p: int = 5, shape: Shape | None = None, touched: bool = False, **options) -> WindowJob:
+    """The job after its first window and all slides. touched: slides merge and write the keys of the change only."""
+    job = (TouchedKeysJob if touched else WindowJob)(source, keys, algebra, shape or shape_for(mode), **options)
     job.initial(BASE)
     for drop, add in moves(mode, p):
         job.slide(drop, add)

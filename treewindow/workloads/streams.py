@@ -14,7 +14,7 @@ from .scenario import values_sql
 from .windows import EVENTS, summary, summary_sql
 
 #: Days replayed, and the window.
-DAYS, LENGTH = 12, 8
+DAYS, LENGTH = 30, 8
 
 
 def rows(spark: SparkSession, d: str) -> DataFrame:
@@ -34,7 +34,7 @@ def late(spark: SparkSession, d: str) -> DataFrame:
     source = rows(spark, d)
     path = replayed(source.filter("split <> 6 OR event_id % 2 = 0"), [[s] for s in range(10)])
     source.filter("split = 6 AND event_id % 2 = 1").coalesce(1).write.mode("append").parquet(path)
-    for s in (10, 11):
+    for s in range(10, DAYS):
         source.filter(F.col("split") == s).coalesce(1).write.mode("append").parquet(path)
     job = StreamJob(spark, ["event_type"], summary(), FoldingShape(), LENGTH)
     run_stream(job, path, source.schema)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import uuid
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -10,10 +13,11 @@ from treewindow.functions.algebra import ROWS, BlackBox, Mergeable, together
 from treewindow.operators import baselines
 from treewindow.operators.cutoff import TouchedKeysJob
 from treewindow.operators.job import WindowJob
+from treewindow.operators.memo import BucketedMemo, MemoStore
 from treewindow.operators.split import SplitProcessor, late_rows
 from treewindow.plans.model import Shape, Slide
 from treewindow.plans.shapes import SHAPES, CoalescingShape, FoldingShape, RandomizedShape, RotatingShape, StrawmanShape, TaskMemoShape
-from treewindow.sources import tables
+from treewindow.sources import storage, tables
 
 from .scenario import values_sql
 
@@ -95,6 +99,15 @@ def touched(spark: SparkSession, sf_dir: str, shape: Shape, start: int, moves: l
     return job
 
 
+def bucketed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Nodes in one table bucketed by key: merges read it without an exchange."""
+    memo = BucketedMemo(spark, f"memo_{uuid.uuid4().hex[:12]}", ["event_type"], 4)
+    rows = run(spark, sf_dir, RotatingShape(n_buckets=8), 8, [(1, 1)] * 3, memo=memo).results()
+    out = storage.written(rows, "bucketed")
+    memo.close()
+    return out
+
+
 def by_user_sql(windows: list[tuple[int, int]]) -> str:
     return summary_sql(windows).replace("SELECT slide_id, event_type", "SELECT slide_id, user_id, event_type")
 
@@ -133,6 +146,10 @@ def plan_cost_sql(kind: str) -> str:
         "coalescing": "3 * d",
         # the window's pairs move by d splits: those of up to d splits stand if d is a power of two
         "strawman": "3 * (m // d - 1 + d - 1)",
+        # the new block's own merges, and one on each level above it
+        "rotating": "3 * (d - 1 + log2(m / d)::BIGINT)",
+        # the same on the right; on the left, the spine of what is left of the first tree, which shrinks
+        "folding": "3 * log2(m / d)::BIGINT + 3 * d - 3",
     }[kind]
     return f"SELECT m, d, m - 1 AS initial_merges, {merges} AS slide_merges, 3 * d AS slide_lifts FROM (VALUES (8), (64), (256)) a(m), (VALUES (1), (2), (4)) b(d)"
 
@@ -153,7 +170,7 @@ _add("rotating_full", lambda s, d: run(s, d, RotatingShape(n_buckets=8), 8, [(1,
 _add("rotating_nonpow2", lambda s, d: run(s, d, RotatingShape(n_buckets=7), 7, _EIGHT).results(), summary_sql(spans(7, _EIGHT)))
 _add("rotating_multi_bucket", lambda s, d: run(s, d, RotatingShape(n_buckets=4, w=3), 12, [(3, 3)] * 4 + [(6, 6)]).results(), summary_sql(spans(12, [(3, 3)] * 4 + [(6, 6)])))
 _add("rotating_foreground", lambda s, d: answers(s, d, run(s, d, RotatingShape(n_buckets=8), 8, []), _EIGHT), summary_sql(spans(8, _EIGHT)))
-_add("rotating_memory_tier", lambda s, d: run(s, d, RotatingShape(n_buckets=8), 8, _EIGHT, lowering="explode").results(), summary_sql(spans(8, _EIGHT)))
+_add("rotating_memory_tier", lambda s, d: run(s, d, RotatingShape(n_buckets=8), 8, _EIGHT, lowering="explode", memo=MemoStore(s, memory=True)).results(), summary_sql(spans(8, _EIGHT)))
 _add("coalescing_append", lambda s, d: run(s, d, CoalescingShape(), 3, [(0, 1)] * 9).results(), summary_sql(spans(3, [(0, 1)] * 9)))
 _add("coalescing_foreground", lambda s, d: answers(s, d, run(s, d, CoalescingShape(), 10, []), [(0, 2)] * 4), summary_sql(spans(10, [(0, 2)] * 4)))
 _add("folding_grow_shrink", lambda s, d: run(s, d, FoldingShape(), 3, IRREGULAR).results(), summary_sql(spans(3, IRREGULAR)))
@@ -163,6 +180,9 @@ _add("folding_levels_lowering", lambda s, d: run(s, d, FoldingShape(), 8, [(3, 2
 _add("rotating_spine_lowering", lambda s, d: run(s, d, RotatingShape(n_buckets=8), 8, _EIGHT, lowering="spine").results(), summary_sql(spans(8, _EIGHT)))
 _add("rotating_touched_keys", lambda s, d: touched(s, d, RotatingShape(n_buckets=8), 8, [(1, 1)] * 3).results(), by_user_sql(spans(8, [(1, 1)] * 3)))
 _add("coalescing_touched_keys", lambda s, d: touched(s, d, CoalescingShape(), 8, [(0, 1)] * 3).results(), by_user_sql(spans(8, [(0, 1)] * 3)))
+_add("folding_touched_keys", lambda s, d: touched(s, d, FoldingShape(), 3, IRREGULAR).results(), by_user_sql(spans(3, IRREGULAR)))
+_add("strawman_touched_keys", lambda s, d: touched(s, d, StrawmanShape(), 8, [(4, 4), (1, 1)]).results(), by_user_sql(spans(8, [(4, 4), (1, 1)])))
+_add("rotating_bucketed_memo", bucketed, summary_sql(spans(8, [(1, 1)] * 3)))
 _add("black_box_spread", black_box, f"WITH {values_sql(spans(6, [(2, 1), (0, 2)]))}, {EVENTS} SELECT slide_id, event_type, max(cents) - min(cents) AS spread, count(*) AS n FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL")
 _add("randomized_variable", lambda s, d: run(s, d, RandomizedShape(), 3, IRREGULAR).results(), summary_sql(spans(3, IRREGULAR)))
 _add("taskmemo_events", lambda s, d: run(s, d, TaskMemoShape(), 8, _EIGHT).results(), summary_sql(spans(8, _EIGHT)))
@@ -174,7 +194,7 @@ _add(
     f"WITH {EVENTS}, s AS (SELECT unnest(range(0, 23))::INT AS day) SELECT day, event_type, sum(cents)::BIGINT AS total, count(*) AS n FROM s JOIN e ON split >= day AND split < day + 8 GROUP BY ALL",
 )
 for _kind in SHAPES:
-    _add(f"plan_cost_{_kind}", lambda s, d, k=_kind: plan_cost(s, k), plan_cost_sql(_kind) if _kind in ("taskmemo", "coalescing") else None)
+    _add(f"plan_cost_{_kind}", lambda s, d, k=_kind: plan_cost(s, k), plan_cost_sql(_kind) if _kind != "randomized" else None)
 
 #: Aggregates: the builder over events, and SQL for its result columns.
 AGGREGATES: dict[str, tuple] = {
@@ -234,6 +254,21 @@ def sketch(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return run(spark, sf_dir, RotatingShape(n_buckets=8), 8, [(1, 1), (1, 1)], together(estimate=m)).results()
 
 
+def bounded(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """Whether every estimate of a merged sketch lies within its stated error of the exact answer: three standard errors
+    of a count of distinct users, 2.5 per cent of the ranks for a median."""
+    windows = spans(8, [(1, 1), (1, 1)])
+    found = sketch(spark, sf_dir, name)
+    rows = tables.events(spark, sf_dir)
+    parts = [rows.filter((F.col("split") >= lo) & (F.col("split") < hi)).withColumn("slide_id", F.lit(i)) for i, (lo, hi) in enumerate(windows)]
+    live = reduce(DataFrame.unionByName, parts)
+    if name == "kll":
+        below = live.join(found, ["slide_id", "event_type"]).groupBy("slide_id", "event_type").agg(F.avg((F.col("cents") < F.col("estimate")).cast("int")).alias("under"), F.avg((F.col("cents") <= F.col("estimate")).cast("int")).alias("upto"))
+        return below.select("slide_id", "event_type", ((F.col("under") <= 0.525) & (F.col("upto") >= 0.475)).alias("within"))
+    exact = live.groupBy("slide_id", "event_type").agg(F.countDistinct("user_id").alias("n"))
+    return found.join(exact, ["slide_id", "event_type"]).select("slide_id", "event_type", (F.abs(F.col("estimate") - F.col("n")) <= F.greatest(F.col("n") * 3 * 1.04 / 64, F.lit(1))).alias("within"))
+
+
 for _name, (_, _sql) in AGGREGATES.items():
     _add(f"agg_{_name}", lambda s, d, n=_name: aggregate(s, d, n), f"WITH {values_sql(spans(8, [(1, 1)] * 2))}, {EVENTS} SELECT slide_id, event_type, {_sql} FROM s JOIN e ON split >= lo AND split < hi GROUP BY slide_id, event_type")
 _LISTS = f"WITH {values_sql(spans(8, [(1, 1), (2, 3)]))}, {EVENTS} SELECT slide_id, event_type, %s AS x FROM s JOIN e ON split >= lo AND split < hi GROUP BY slide_id, event_type"
@@ -246,3 +281,5 @@ for _kind in ("rollup", "cube"):
 _add("hll_users", lambda s, d: sketch(s, d, "hll"))
 _add("theta_users", lambda s, d: sketch(s, d, "theta"))
 _add("kll_value", lambda s, d: sketch(s, d, "kll"))
+for _name in ("hll", "theta", "kll"):
+    _add(f"{_name}_within_bound", lambda s, d, n=_name: bounded(s, d, n), f"WITH {values_sql(spans(8, [(1, 1)] * 2))}, {EVENTS} SELECT DISTINCT slide_id, event_type, true AS within FROM s JOIN e ON split >= lo AND split < hi")
