@@ -1,5 +1,7 @@
 """The engine over small tables: every shape and mode against plain recomputation, faults, laws, plans, streams."""
 
+import re
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -123,12 +125,63 @@ def test_later_stage_takes_changed_partitions(events):
     assert stage.changed == []
 
 
-def test_new_splits_are_pruned_and_nothing_is_copied_row_by_row(events):
-    job = WindowJob(events, ["event_type"], summary(), RotatingShape(n_buckets=8))
+def test_new_splits_are_pruned_and_nothing_is_copied_row_by_row(spark, sf):
+    job = WindowJob(tables.events(spark, sf), ["event_type"], summary(), RotatingShape(n_buckets=8))
     job.initial(8)
     plan = job.states(job.shape.plan_slide(__import__("treewindow.plans.model", fromlist=["Slide"]).Slide(1, 1)))._jdf.queryExecution().executedPlan().toString()
     assert "Generate explode" not in plan.replace("inline", "")
     assert "BatchEvalPython" not in plan and "MapInPandas" not in plan
+    # the scan opens the new split's folder alone
+    assert re.search(r"PartitionFilters: \[[^\]]*split[^\]]*>= 8[^\]]*< 9", plan), plan
+
+
+def test_a_large_split_is_landed_by_several_tasks(spark):
+    from treewindow.sources.tables import landed
+
+    spark.conf.set("spark.sql.adaptive.advisoryPartitionSizeInBytes", "64k")
+    try:
+        rows = spark.range(200_000).select((F.col("id") % 10 > 8).cast("long").alias("split"), "id", F.md5(F.col("id").cast("string")).alias("text"))
+        found = landed(rows, "skewed")
+        files = [f for f in found.inputFiles() if "split=0/" in f]
+        assert len(files) > 3 and found.count() == 200_000
+    finally:
+        spark.conf.unset("spark.sql.adaptive.advisoryPartitionSizeInBytes")
+
+
+def test_split_processing_lifts_once(spark, events):
+    job = WindowJob(events, ["event_type"], summary(), RotatingShape(n_buckets=8))
+    job.initial(8)
+    lifted, own = [], job.lift
+    job.lift = lambda splits: (lifted.append(list(splits)), own(splits))[1]
+    split = SplitProcessor(job)
+    for k in range(3):
+        split.background()
+        answer = split.foreground(1, 1)
+        assert same(answer, recompute(events, ["event_type"], summary(), [(k + 1, k + 9)]).drop("slide_id"))
+        split.settle()
+        assert same(job.result(), answer)
+    assert sorted(s for part in lifted for s in part) == [8, 9, 10]
+
+
+def test_background_keeps_to_its_pool_and_budget(spark, events, tmp_path):
+    from treewindow.operators.settings import fair_pools, in_pool
+
+    found = fair_pools(str(tmp_path / "pools.xml"))
+    assert "<weight>1</weight>" in open(found["spark.scheduler.allocation.file"]).read()
+    with in_pool(spark, "background"):
+        assert spark.sparkContext.getLocalProperty("spark.scheduler.pool") == "background"
+    assert spark.sparkContext.getLocalProperty("spark.scheduler.pool") is None
+    job = WindowJob(events, ["event_type"], summary(), RotatingShape(n_buckets=4))
+    job.initial(4)
+    split = SplitProcessor(job, budget_s=0.0)
+    assert split.background() and not split.background() and split.background()
+
+
+def test_level_builds_equal_recomputation(events):
+    job = WindowJob(events, ["user_id", "event_type"], summary(), FoldingShape())
+    job.initial(20)
+    assert job.memo.now == 6  # the leaves and five levels
+    assert same(job.result(), recompute(events, ["user_id", "event_type"], summary(), [(0, 20)]).drop("slide_id"))
 
 
 def test_measured(spark, events):
@@ -199,7 +252,7 @@ def test_settings():
     assert placement(False)["spark.locality.wait"] == "0s" and "spark.speculation" in placement(speculation=True)
 
 
-@pytest.mark.parametrize("make, first, moves", [(lambda: RotatingShape(n_buckets=8), 8, [(1, 1)] * 4), (lambda: RotatingShape(n_buckets=5), 5, [(1, 1)] * 3), (lambda: CoalescingShape(), 6, [(0, 1)] * 4)])
+@pytest.mark.parametrize("make, first, moves", [(lambda: RotatingShape(n_buckets=8), 8, [(1, 1)] * 4), (lambda: RotatingShape(n_buckets=5), 5, [(1, 1)] * 3), (lambda: CoalescingShape(), 6, [(0, 1)] * 4), (lambda: FoldingShape(), 7, [(1, 1), (2, 1), (0, 3), (3, 2), (1, 0)]), (lambda: RandomizedShape(), 8, [(1, 1), (1, 2)])])
 @pytest.mark.parametrize("max_chain", [2, 8])
 def test_touched_keys_only(spark, sf, events, make, first, moves, max_chain):
     from treewindow.operators.cutoff import TouchedKeysJob
@@ -209,7 +262,7 @@ def test_touched_keys_only(spark, sf, events, make, first, moves, max_chain):
     for drop, add in moves:
         job.slide(drop, add)
     assert same(job.results(), recompute(events, ["user_id", "event_type"], summary(), spans(first, moves)))
-    if max_chain == 8:
+    if max_chain == 8 and not isinstance(job.shape, RandomizedShape) and moves[-1][1]:
         last = spark.read.parquet(f"{job.memo.path}/v{job.memo.now}")
         touched = last.filter(F.col("node") == job.log[-1].root).count()
         assert touched < job.root_states().count()

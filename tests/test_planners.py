@@ -141,14 +141,18 @@ def test_single_step_reduce_is_all_new():
     assert plan.merges == 10 and plan.lift == [10, 11]
 
 
-def test_randomized_wins_when_half_is_dropped():
+def test_randomized_takes_more_merges_though_within_twice():
+    """Not what is reported elsewhere: nodes are named by their live span, so a half-empty folding tree costs nothing
+    extra, and random groups make a taller tree."""
+
     def merges(shape, drop):
         shape.plan_initial(1000)
         return sum(shape.plan_slide(Slide(drop(shape), 10)).merges for _ in range(3))
 
     half = lambda s: (s.hi - s.lo) // 2
     quarter = lambda s: (s.hi - s.lo) // 4
-    assert merges(RandomizedShape(), half) < 3 * merges(FoldingShape(rebalance_factor=None), half)
+    random, fold = merges(RandomizedShape(), half), merges(FoldingShape(rebalance_factor=None), half)
+    assert fold < random < 2 * fold
     assert merges(FoldingShape(), quarter) < merges(StrawmanShape(), quarter)
 
 
@@ -157,7 +161,7 @@ def test_folding_below_strawman_at_small_changes():
         fold, straw = FoldingShape(), StrawmanShape()
         fold.plan_initial(100)
         straw.plan_initial(100)
-        assert fold.plan_slide(Slide(p, p)).merges < straw.plan_slide(Slide(p, p)).merges + 2 * 7
+        assert fold.plan_slide(Slide(p, p)).merges < straw.plan_slide(Slide(p, p)).merges
 
 
 def test_chooser():

@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 
 from treewindow.functions.algebra import ROWS, Mergeable
 from treewindow.plans.lower import lowered, spread
-from treewindow.plans.model import Shape, Slide, TreePlan, leaf
+from treewindow.plans.model import Shape, Slide, TreePlan, WindowSpec, leaf
+from treewindow.plans.shapes import choose_shape
 
 from .memo import MemoStore
 
@@ -31,14 +32,17 @@ class SlideRecord:
 
 
 class WindowJob:
-    """source: rows with a whole-number column "split". keys and algebra: the aggregation. shape: the tree.
+    """source: rows with a whole-number column "split". keys and algebra: the aggregation. shape: the tree, or a
+    window specification for which one is chosen.
 
     Each slide is one Spark job: rows of the new splits are lifted (earlier ones aren't read), join the memoised states
     that the plan names, and make all new nodes in one aggregation, which is committed; a build goes level by level. Results of all slides so far come
     from results(); a key without rows in the window has none, and an empty window has no rows.
     """
 
-    def __init__(self, source: DataFrame, keys: Sequence[str], algebra: Mergeable, shape: Shape, memo: MemoStore | None = None, lowering: str = "auto", keep_results: bool = True):
+    def __init__(self, source: DataFrame, keys: Sequence[str], algebra: Mergeable, shape: Shape | WindowSpec, memo: MemoStore | None = None, lowering: str = "auto", keep_results: bool = True):
+        if isinstance(shape, WindowSpec):
+            shape = choose_shape(shape, commutative=algebra.commutative)
         if shape.reorders and not algebra.commutative:
             raise ValueError("a ring merges splits out of order; the aggregate doesn't commute")
         self.spark, self.source, self.keys, self.algebra, self.shape = source.sparkSession, source, list(keys), algebra, shape

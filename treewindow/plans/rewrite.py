@@ -6,7 +6,7 @@ import re
 from collections.abc import Callable, Sequence
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from treewindow.functions import agg
@@ -43,17 +43,38 @@ def _builder(function) -> Mergeable:
         said = [_sql(c) for c in children]
         return agg.count() if said == ["1"] else agg.count(F.expr(said[0]))
     x = F.expr(_sql(children[0]))
-    known = {"Sum": agg.sum_of, "Min": agg.min_of, "Max": agg.max_of, "BitAndAgg": agg.bit_and, "BitOrAgg": agg.bit_or, "BitXorAgg": agg.bit_xor}
+    known = {"Sum": agg.sum_of, "Min": agg.min_of, "Max": agg.max_of, "BitAndAgg": agg.bit_and, "BitOrAgg": agg.bit_or, "BitXorAgg": agg.bit_xor, "CountIf": agg.count_if, "BoolAnd": agg.bool_and, "BoolOr": agg.bool_or, "CollectSet": agg.distinct_set}
     if kind in known:
         return known[kind](x)
+    if kind in ("MinBy", "MaxBy"):
+        # of equal orders, the least or greatest value
+        best = F.min if kind == "MinBy" else F.max
+        order = F.expr(_sql(children[1]))
+        return Mergeable({"s": best(F.when(order.isNotNull(), F.struct(order.alias("o"), x.alias("v"))))}, {"s": best}, {"value": lambda c: F.col(c["s"])["v"]})
+    if kind in ("VarianceSamp", "VariancePop", "StddevSamp", "StddevPop"):
+        return _spread(x, kind.endswith("Samp"), kind.startswith("Stddev"))
     if kind == "Average":
         return Mergeable({"t": F.sum(x), "n": F.count(x)}, {"t": F.sum, "n": F.sum}, {"value": lambda c: F.col(c["t"]).cast("double") / F.col(c["n"])})
     raise NotImplementedError(f"{kind} has no mergeable form here; give a Mergeable of your own")
 
 
+def _spread(x: Column, sample: bool, root: bool) -> Mergeable:
+    """Variance or standard deviation, from the sums of values and squares."""
+    d = x.cast("double")
+    lift = {"n": F.count(x), "t": F.sum(d), "q": F.sum(d * d)}
+
+    def value(c):
+        n, t, q = (F.col(c[k]) for k in "ntq")
+        v = F.greatest(q - t * t / n, F.lit(0.0)) / (n - (1 if sample else 0))
+        return F.when(n > (1 if sample else 0), F.sqrt(v) if root else v)
+
+    return Mergeable(lift, dict.fromkeys(lift, F.sum), {"value": value}, exact=False)
+
+
 def decompose(query: DataFrame) -> Parts:
     """Takes a grouped aggregation apart: filters and joins below go to the lift, HAVING, projection and order above to
-    the finish. Distinct aggregates need a second stage and are refused."""
+    the finish. A count of distinct values, if it stands alone, is cut in two: the job keeps rows of key and value, and a
+    second stage counts them; other distinct aggregates are refused."""
     spark = query.sparkSession
     above, node = [], query._jdf.queryExecution().analyzed()
     while node.nodeName() != "Aggregate":
@@ -63,13 +84,18 @@ def decompose(query: DataFrame) -> Parts:
         node = node.children().apply(0)
     rows = DataFrame(spark._jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark._jsparkSession, node.child()), spark)
     groups = [_sql(g) for g in _seq(node.groupingExpressions())]
-    keys, parts, names = [], {}, {}
+    keys, parts, names, distinct = [], {}, {}, []
     for i, e in enumerate(_seq(node.aggregateExpressions())):
         name, inner = _name(e), e.children().apply(0) if e.nodeName() == "Alias" else e
         if inner.nodeName() == "AggregateExpression":
             if inner.isDistinct():
-                raise NotImplementedError("a distinct aggregate takes a second stage")
-            parts[f"c{i}"] = _builder(inner.aggregateFunction())
+                values = _seq(inner.aggregateFunction().children())
+                if inner.aggregateFunction().getClass().getSimpleName() != "Count" or len(values) != 1 or distinct:
+                    raise NotImplementedError("of distinct aggregates, only one count of one value")
+                distinct.append(f"c{i}")
+                rows = rows.withColumn(f"c{i}", F.expr(_sql(values[0])))
+            else:
+                parts[f"c{i}"] = _builder(inner.aggregateFunction())
             names[f"c{i}"] = name
         else:
             said = _sql(inner)
@@ -79,7 +105,12 @@ def decompose(query: DataFrame) -> Parts:
             keys.append(f"k{i}")
             names[f"k{i}"] = name
 
+    if distinct and parts:
+        raise NotImplementedError("a distinct count stands alone")
+
     def after(result: DataFrame) -> DataFrame:
+        if distinct:
+            result = result.groupBy(*[c for c in result.columns if c not in (*distinct, "n")]).agg(F.count(distinct[0]).alias(distinct[0]))
         extra = [c for c in result.columns if c not in names]
         out = result.select(*extra, *[F.col(c).alias(n) for c, n in names.items()])
         for top in reversed(above):
@@ -90,7 +121,7 @@ def decompose(query: DataFrame) -> Parts:
                 out = out.select(*extra, *[F.expr(_sql(e)) if e.nodeName() != "Alias" else F.expr(_sql(e.children().apply(0))).alias(_name(e)) for e in _seq(top.projectList())])
         return out
 
-    return Parts(rows, keys, together(**parts), after)
+    return Parts(rows, [*keys, *distinct], together(**(parts or {"n": agg.count()})), after)
 
 
 def slide_sql(source: DataFrame, sql: str, run: Callable[[DataFrame, Sequence[str], Mergeable], object]) -> DataFrame:

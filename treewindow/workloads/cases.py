@@ -177,11 +177,16 @@ def audit_algebra() -> Mergeable:
     return Mergeable(lift, {}, {"n": F.col("n"), "gaps": F.col("gaps"), "digest": F.md5("said"), "verdict": verdict}, commutative=False, fold=fold)
 
 
-def log_audit(spark: SparkSession, sf_dir: str, pct: int = 100) -> DataFrame:
-    """Four weeks of six days, then the fifth with only pct per cent of the clients, over a folding tree."""
+def audit_job(spark: SparkSession, sf_dir: str, pct: int = 100) -> WindowJob:
+    """A folding tree over weeks of six days; of the fifth one's logs only pct per cent of the clients have been taken."""
     rows = tables.SplitSpec.by_time("ts", 6).on(tables.table(spark, sf_dir, "events"))
     rows = rows.filter((F.col("split") < 4) | (F.col("user_id") % 20 < pct // 5)).withColumn("at", F.unix_seconds(F.col("ts").cast("timestamp")))
-    job = WindowJob(rows, ["user_id"], audit_algebra(), FoldingShape())
+    return WindowJob(rows, ["user_id"], audit_algebra(), FoldingShape())
+
+
+def log_audit(spark: SparkSession, sf_dir: str, pct: int = 100) -> DataFrame:
+    """Four weeks, then the fifth."""
+    job = audit_job(spark, sf_dir, pct)
     job.initial(4)
     job.slide(1, 1)
     return job.results()

@@ -61,6 +61,20 @@ def transparent(spark: SparkSession, d: str) -> DataFrame:
     return slide_sql(events(spark, d), ONE_SHOT, lambda source, keys, algebra: job_for(source, keys, algebra, "variable")).withColumn("mean", F.round("mean", 6))
 
 
+MORE = "SELECT event_type, count_if(cents > 5000) AS big, bool_or(cents > 49000) AS top, bool_and(cents > 100) AS every, max_by(user_id, event_id) AS last_user, min_by(user_id, event_id) AS first_user, var_samp(cents) AS spread, stddev_pop(cents) AS deviation FROM src GROUP BY event_type"
+
+
+def transparent_more(spark: SparkSession, d: str) -> DataFrame:
+    """The other aggregates that plain SQL is taken apart into."""
+    rows = slide_sql(events(spark, d), MORE, lambda source, keys, algebra: job_for(source, keys, algebra, "fixed"))
+    return rows.withColumn("spread", F.round("spread", 2)).withColumn("deviation", F.round("deviation", 4))
+
+
+def transparent_distinct(spark: SparkSession, d: str) -> DataFrame:
+    """A distinct count, cut in two stages."""
+    return slide_sql(events(spark, d), "SELECT event_type, count(DISTINCT user_id) AS users FROM src GROUP BY event_type", lambda source, keys, algebra: job_for(source, keys, algebra, "append"))
+
+
 def reshaped(spark: SparkSession, d: str) -> DataFrame:
     """Answers pivoted: a column for each type of event."""
     from .query_mix import spend
@@ -92,6 +106,8 @@ QUERIES = {
     "join_interval_shipped_soon": shipped_soon,
     "window_rank_root": rank_root,
     "transparent_sql": transparent,
+    "transparent_more": transparent_more,
+    "transparent_distinct": transparent_distinct,
     "pivot_root": reshaped,
 } | {f"setop_{n}": (lambda s, d, n=n: set_operation(s, d, n)) for n in joins.SET_OPERATIONS}
 
@@ -105,6 +121,8 @@ ORACLES = {
     "join_interval_shipped_soon": "SELECT o_orderpriority, count(*) AS n, sum(CAST(round(l_extendedprice * 100) AS BIGINT))::BIGINT AS total FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_shipdate >= o_orderdate AND l_shipdate <= o_orderdate + INTERVAL 30 DAYS GROUP BY ALL",
     "window_rank_root": f"{_W}, u AS (SELECT slide_id, event_type, user_id, sum(cents)::BIGINT AS spend, count(*) AS n FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL) SELECT slide_id, event_type, user_id, (row_number() OVER w)::INT AS r, (rank() OVER v)::INT AS rk, (dense_rank() OVER v)::INT AS dr, (ntile(4) OVER w)::INT AS quarter, coalesce(lag(spend) OVER w, -1) AS above FROM u WINDOW w AS (PARTITION BY slide_id, event_type ORDER BY spend DESC, user_id), v AS (PARTITION BY slide_id, event_type ORDER BY n)",
     "transparent_sql": f"WITH {values_sql(windows('variable'))}, {EVENTS} SELECT slide_id, event_type, user_id % 7 AS residue, sum(cents)::BIGINT AS total, count(*) AS n, min(cents) AS lo, max(cents) AS hi, round(sum(cents)::DOUBLE / count(cents), 6) AS mean FROM s JOIN e ON split >= s.lo AND split < s.hi WHERE cents >= 0 GROUP BY ALL HAVING sum(cents) > 0",
+    "transparent_more": f"WITH {values_sql(windows('fixed'))}, {EVENTS} SELECT slide_id, event_type, count(*) FILTER (cents > 5000) AS big, bool_or(cents > 49000) AS top, bool_and(cents > 100) AS every, arg_max(user_id, event_id) AS last_user, arg_min(user_id, event_id) AS first_user, round(var_samp(cents), 2) AS spread, round(stddev_pop(cents), 4) AS deviation FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
+    "transparent_distinct": f"WITH {values_sql(windows('append'))}, {EVENTS} SELECT slide_id, event_type, count(DISTINCT user_id) AS users FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
     "pivot_root": f"WITH {values_sql(windows('append'))}, {EVENTS} SELECT slide_id, user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'error') AS error, count(*) FILTER (event_type = 'purchase') AS purchase FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL",
     "setop_intersect": f"{_AB} SELECT slide_id, user_id FROM m WHERE a > 0 AND b > 0",
     "setop_except": f"{_AB} SELECT slide_id, user_id FROM m WHERE a > 0 AND b = 0",

@@ -15,7 +15,7 @@ from treewindow.operators.cutoff import TouchedKeysJob
 from treewindow.operators.job import WindowJob
 from treewindow.operators.memo import BucketedMemo, MemoStore
 from treewindow.operators.split import SplitProcessor, late_rows
-from treewindow.plans.model import Shape, Slide
+from treewindow.plans.model import Shape, Slide, WindowSpec
 from treewindow.plans.shapes import SHAPES, CoalescingShape, FoldingShape, RandomizedShape, RotatingShape, StrawmanShape, TaskMemoShape
 from treewindow.sources import storage, tables
 
@@ -182,6 +182,8 @@ _add("rotating_touched_keys", lambda s, d: touched(s, d, RotatingShape(n_buckets
 _add("coalescing_touched_keys", lambda s, d: touched(s, d, CoalescingShape(), 8, [(0, 1)] * 3).results(), by_user_sql(spans(8, [(0, 1)] * 3)))
 _add("folding_touched_keys", lambda s, d: touched(s, d, FoldingShape(), 3, IRREGULAR).results(), by_user_sql(spans(3, IRREGULAR)))
 _add("strawman_touched_keys", lambda s, d: touched(s, d, StrawmanShape(), 8, [(4, 4), (1, 1)]).results(), by_user_sql(spans(8, [(4, 4), (1, 1)])))
+for _spec, _moves in ((WindowSpec("append"), [(0, 2)] * 2), (WindowSpec("fixed", 8, 1), [(1, 1)] * 2), (WindowSpec("variable"), [(3, 1), (0, 4)])):
+    _add(f"auto_shape_{_spec.kind}", lambda s, d, w=_spec, m=_moves: run(s, d, w, 8, m).results(), summary_sql(spans(8, _moves)))
 _add("rotating_bucketed_memo", bucketed, summary_sql(spans(8, [(1, 1)] * 3)))
 _add("black_box_spread", black_box, f"WITH {values_sql(spans(6, [(2, 1), (0, 2)]))}, {EVENTS} SELECT slide_id, event_type, max(cents) - min(cents) AS spread, count(*) AS n FROM s JOIN e ON split >= lo AND split < hi GROUP BY ALL")
 _add("randomized_variable", lambda s, d: run(s, d, RandomizedShape(), 3, IRREGULAR).results(), summary_sql(spans(3, IRREGULAR)))
