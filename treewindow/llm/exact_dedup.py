@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .common import table, written
 
@@ -24,13 +25,18 @@ def merged_runs(rows: DataFrame, runs: int = 512, fan_in: int = 8) -> DataFrame:
     """Key, keep and size of each group of equal texts.
 
     Each scan partition makes a run of its distinct digests with their smallest id (partial aggregation, before any
-    shuffle). In every round, fan_in neighbouring runs meet, spread over the cluster by digest, and leave one run; so no
-    digest ever has more than fan_in rows per merge, however hot it is.
+    shuffle). In every round, fan_in neighbouring runs are exchanged, spread over the cluster by digest; each task merges
+    its part of them in digest order, and of equal digests, which then stand side by side by id, the first one stays and
+    takes on the others' number. What is left is one sorted run for fan_in. No digest ever has more than fan_in rows in a
+    merge, however hot it is.
     """
     level = rows.withColumn("run", F.pmod(F.spark_partition_id(), F.lit(runs))).groupBy(*KEY, "run").agg(F.min("id").alias("keep"), F.count(F.lit(1)).alias("size"))
     while runs > 1:
         runs = -(-runs // fan_in)
-        level = level.withColumn("run", F.floor(F.col("run") / fan_in).cast("int")).groupBy(*KEY, "run").agg(F.min("keep").alias("keep"), F.sum("size").alias("size"))
+        level = level.withColumn("run", F.floor(F.col("run") / fan_in).cast("int"))
+        equal = Window.partitionBy("run", *KEY).orderBy(F.asc_nulls_last("keep"))
+        whole = equal.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+        level = level.withColumns({"place": F.row_number().over(equal), "size": F.sum("size").over(whole)}).filter("place = 1").drop("place")
     return level.drop("run")
 
 
