@@ -1,4 +1,5 @@
 import hashlib
+import math
 import re
 import zlib
 from collections import defaultdict
@@ -6,8 +7,8 @@ from collections import defaultdict
 import pytest
 from pyspark.sql import functions as F
 
-from treewindow.llm.exact_dedup import exact_dedup
-from treewindow.llm.hilbert_shards import by_hash, by_magnitude, curve, document_dims, hilbert_shards
+from treewindow.llm.exact_dedup import digests, exact_dedup, merged_runs
+from treewindow.llm.hilbert_shards import by_hash, by_magnitude, curve, document_dims, hilbert_shards, shards_to_read, zone_map
 
 
 def normal(t):
@@ -72,6 +73,48 @@ def test_bytes_law_is_even(spark, sf):
     assert all(abs(r.b - total / 5) <= 2 * most for r in got)
 
 
+def test_shards_are_pruned(spark, sf):
+    """Coordinates asked for, alone or together, are in few shards; every row that has them is in those."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    placed = hilbert_shards(docs, document_dims(), shards=40).cache()
+    zones = zone_map(placed).cache()
+    rows = placed.collect()
+    shares = []
+    for asked in ({"dim_0": 1}, {"dim_1": 1}, {"dim_2": 1}, {"dim_0": 1, "dim_1": 1}, {"dim_0": 1, "dim_1": 1, "dim_2": 1}):
+        read = skipped = 0
+        for one in {tuple(r[c] for c in asked) for r in rows}:
+            want = dict(zip(asked, one))
+            kept = {r.shard for r in shards_to_read(zones, {c: (x, x) for c, x in want.items()}).collect()}
+            assert {r.shard for r in rows if all(r[c] == x for c, x in want.items())} <= kept
+            read, skipped = read + len(kept), skipped + 40 - len(kept)
+        shares.append(skipped / (read + skipped))
+    assert shares[0] > 0.25 and shares[1] > 0.4 and shares[2] > 0.25 and shares[3] > 0.6 and shares[4] > 0.75, shares
+
+
+def test_placement_by_plain_python(spark, sf):
+    """Shard and slot of every row, from the curve and the digests of ids alone."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    place = curve(4, 3)
+
+    def dims(r):
+        size = len((r.text or "").encode())
+        hashed = [int(hashlib.md5((x or "").encode()).hexdigest()[:1], 16) for x in (r.lang, r.source)]
+        return hashed[0] << 8 | hashed[1] << 4 | min(max(math.floor(2 * math.log2(max(size, 1))) - 12, 0), 15)
+
+    rows = docs.collect()
+    order = sorted(rows, key=lambda r: (place[dims(r)], hashlib.md5(str(r.doc_id).encode()).hexdigest()[:6], r.doc_id))
+    want = {}
+    for rank, r in enumerate(order):
+        shard = rank * 40 // len(rows)
+        want[r.doc_id] = (shard, rank - -(-shard * len(rows) // 40))
+    assert {r.doc_id: (r.shard, r.slot) for r in hilbert_shards(docs, document_dims()).collect()} == want
+
+
+def test_exact_dedup_merges_sorted_runs(odd_docs):
+    plan = merged_runs(digests(odd_docs), 64, 4)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Window ") >= 3 and plan.count("Sort ") >= 3
+
+
 def test_dims_stay_in_range(odd_docs):
     got = odd_docs.select(by_hash(F.col("lang"), 4).alias("a"), by_magnitude(F.length("text"), 4).alias("b")).collect()
     assert all(0 <= r.a < 16 and (r.b is None or 0 <= r.b < 16) for r in got)

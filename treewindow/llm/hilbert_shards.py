@@ -61,7 +61,8 @@ def hilbert_shards(docs: DataFrame, dims: Sequence[Column], bits: int = 4, shard
 
     dims are integer columns of the given number of bits (at most 16 bits in all, so the curve's table has a proven
     bound of 65,536 rows). law "rows": counts differ by one at most; "bytes": the cut goes by the running sum of sizes.
-    Returns doc_id, size, text_crc32, law, shard, slot, grown_shard and the curve index. Rows of one cell are ordered by
+    Returns doc_id, size, text_crc32, law, shard, slot, grown_shard, the curve index and the coordinates dim_0, dim_1, ...
+    (zone_map() has each shard's range of them). Rows of one cell are ordered by
     the MD5 of the id, then id, size, checksum; a null id counts as the empty string there, a null text has no bytes
     (size 16); repeated rows take slots side by side; an empty table gives no rows.
 
@@ -106,7 +107,20 @@ def hilbert_shards(docs: DataFrame, dims: Sequence[Column], bits: int = 4, shard
         firsts = rows.groupBy(shard.alias("shard")).agg(F.min("rank").alias("lead"))
         rows = rows.withColumn("shard", shard).join(F.broadcast(firsts), "shard")
         slot = F.col("rank") - F.col("lead")
-    return rows.withColumn("shard", shard).select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", slot.cast("long").alias("slot"), F.lit(None).cast(T.IntegerType()).alias("grown_shard"), "curve")
+    return rows.withColumn("shard", shard).select("doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", slot.cast("long").alias("slot"), F.lit(None).cast(T.IntegerType()).alias("grown_shard"), "curve", *[F.shiftright("cell", bits * (len(dims) - 1 - i)).bitwiseAND(F.lit((1 << bits) - 1)).alias(f"dim_{i}") for i in range(len(dims))])
+
+
+def zone_map(placed: DataFrame) -> DataFrame:
+    """Of each shard: its rows and the least and greatest of each coordinate, what a reader prunes files by."""
+    dims = [c for c in placed.columns if c.startswith("dim_")]
+    return placed.groupBy("shard").agg(F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{c}_{name}") for c in dims for name, f in (("min", F.min), ("max", F.max))])
+
+
+def shards_to_read(zones: DataFrame, ranges: dict[str, tuple[int, int]]) -> DataFrame:
+    """The shards whose ranges meet those asked for, each first to last; the others hold no such row."""
+    for c, (first, last) in ranges.items():
+        zones = zones.filter((F.col(f"{c}_min") <= last) & (F.col(f"{c}_max") >= first))
+    return zones.select("shard")
 
 
 def document_dims(bits: int = 4) -> list[Column]:
