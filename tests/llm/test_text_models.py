@@ -92,6 +92,51 @@ def test_quality_of_held_out_documents(spark):
     assert got.score.between(0, 1).all()
 
 
+def test_bpe_ranks_of_any_size_and_missing_bytes(spark, tmp_path):
+    import base64
+
+    far = {bytes([b]): b for b in range(256)} | {b"ab": 3_000_000, b"abab": 2_500_000, b"ba": 9_000_000}
+    own = byte_bpe.ByteBpe(far, r"\w+|\W+")
+    library = tiktoken.Encoding("far", pat_str=r"\w+|\W+", mergeable_ranks=far, special_tokens={}, explicit_n_vocab=None)
+    for text in ("abababbaab", "baba ab", "x" * 50):
+        assert own.encode(text) == library.encode_ordinary(text)
+    path = tmp_path / "some.tiktoken"
+    path.write_bytes(b"".join(base64.b64encode(bytes([b])) + f" {b}\n".encode() for b in range(255)))
+    with pytest.raises(ValueError, match="255"):
+        byte_bpe.encoded(spark.createDataFrame([(1, "a")], "doc_id long, text string"), str(path), r"\w+|\W+")
+
+
+def test_whole_vocabulary_is_summed_over():
+    pieces = language_id.default_pieces()
+    model = language_id.fitted({"a": [("abc", 3), ("\0defgh", 1)], "b": [("xyz", 2)]}, pieces)
+    assert {p for p in pieces if p} <= set(model.prob)
+
+
+def test_quality_is_plain_cosine_voting(spark):
+    """The query's scores against a vote without blocks, partitions or matrix products."""
+    import numpy as np
+
+    sf = "/root/testdata/sf0.001"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = quality_knn.fitted(quality_knn.training_rows(docs, labels))
+    got = {r.doc_id: r.score for r in quality_knn.op7_quality_knn(spark, sf).collect()}
+    voters = [[float(x) for x in v] for v in model.vectors]
+    for r in docs.collect():
+        _, what, count = quality_knn.features([r.text])
+        weights = {int(f): float(np.log1p(c)) for f, c in zip(what, count)}
+        out = np.zeros(model.lift.shape[1])
+        for part in (0, 1, 2):
+            own = {f: w for f, w in weights.items() if int(quality_knn.fields(np.array([f]))[0]) == part}
+            norm = sum(w * w for w in own.values()) ** 0.5
+            for f, w in own.items():
+                out += w / norm * model.lift[f]
+        length = sum(x * x for x in out) ** 0.5
+        near = sorted(((sum(a * b for a, b in zip(out / max(length, 1e-9), v)), y) for v, y in zip(voters, model.good)), reverse=True)[: quality_knn.VOTERS]
+        total = sum(max(s, 0) ** 4 for s, _ in near)
+        want = sum(max(s, 0) ** 4 * y for s, y in near) / total if total > 1e-9 else model.good.mean()
+        assert abs(got[r.doc_id] - want) < 2e-3, r.doc_id
+
+
 def test_quality_odd_rows(spark, odd_docs):
     labels = spark.createDataFrame([(1, 1, 0), (8, 0, 0), (4, 1, None), (7, None, 0), (None, 1, 1)], "doc_id long, quality int, toxic int")
     model = quality_knn.fitted(quality_knn.training_rows(odd_docs, labels))

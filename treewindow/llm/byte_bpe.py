@@ -18,10 +18,6 @@ from .common import ids_as_text, resident, table
 REMEMBERED, LONGEST_REMEMBERED = 450_000, 64
 
 
-#: Powers of two, for vocabularies of up to 2**20 ranks.
-BITS = [1 << i for i in range(4_096)]
-
-
 class ByteBpe:
     """ranks: merge rank of each token's bytes; pattern: what splits a text into pre-tokens."""
 
@@ -33,6 +29,7 @@ class ByteBpe:
         self.bytes = [ranks.get(bytes([b]), -1) for b in range(256)]
         self.two = {(t[0], t[1]): r for t, r in ranks.items() if len(t) == 2}
         self.low = [0] * ((max(ranks.values(), default=0) >> 8) + 1)
+        self.bits = [1 << i for i in range(max(256, len(self.low)))]
 
     def encode_piece(self, piece: bytes) -> list[int]:
         """Token ids of one pre-token, of any length: each merge takes the lowest rank, leftmost first.
@@ -50,7 +47,7 @@ class ByteBpe:
         rank_at = list(map(self.two.get, zip(piece, piece[1:])))  # None: the part and the next one don't merge
         rank_at.append(None)
         buckets: dict[int, list[int]] = {}
-        top, low, bits = 0, self.low, BITS  # the lower level is all zero between pieces
+        top, low, bits = 0, self.low, self.bits  # the lower level is all zero between pieces
         for i, rank in enumerate(rank_at):
             if rank is not None:
                 if rank in buckets:
@@ -128,18 +125,20 @@ def load_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(t): int(r) for t, r in (line.split() for line in lines if line.strip())}
 
 
-
-
 def encoded(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
     """Encodes every whole text and decodes the ids again; one row per input row, in no order.
 
     Returns doc_id, n_tokens, ids_sha256 and decoded_sha256, and the ids themselves if with_ids. A null text is empty
     (no tokens); ids may be null or repeat; no rows in, no rows out. The vocabulary is read on the driver from path and
-    broadcast: its size is that of the file, whatever the corpus. No shuffle; a worker holds one Arrow batch and
+    broadcast: its size is that of the file, whatever the corpus; one that lacks some byte can't spell every text and is
+    refused with a ValueError. No shuffle; a worker holds one Arrow batch and
     two generations of at most REMEMBERED short pre-tokens.
     """
     spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast(load_ranks(path))
+    ranks = load_ranks(path)
+    if missing := [b for b in range(256) if bytes([b]) not in ranks]:
+        raise ValueError(f"the vocabulary has no token for the bytes {missing[:8]}")
+    shared = spark.sparkContext.broadcast(ranks)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         # the model keeps its memory of pre-tokens from task to task, until the worker turns to another operator
