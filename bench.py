@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 from pyspark.sql import SparkSession
@@ -30,6 +31,8 @@ from treewindow.workloads.scenario import BASE, shape_for
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
+#: Seconds after which no further part is begun; what was left out is named in the output.
+BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "360"))
 HEADLINE = ["rotating_full", "coalescing_append", "folding_grow_shrink", "pipeline_pq3", "pipeline_pq6", "rtt_median", "propagation_edges_last", "log_audit_100"]
 
 
@@ -56,6 +59,14 @@ class Figures:
     def __init__(self):
         self.took: dict[str, float] = {}
         self.gains: dict[str, float] = {}
+        self.left_out: list[str] = []
+        self.began = time.perf_counter()
+
+    def over(self, part: str) -> bool:
+        late = time.perf_counter() - self.began > BUDGET_S
+        if late:
+            self.left_out.append(part)
+        return late
 
     def ratio(self, tag: str, own, base, against: str = "") -> None:
         self.gains[f"{tag}_time{against}"] = round(base.time_s / max(own.time_s, 1e-3), 2)
@@ -68,6 +79,8 @@ def application(spark: SparkSession, out: Figures, name: str, rows, keys, algebr
     cases = [("append", 5), ("fixed", 5), ("fixed", 25), ("variable", 5)] if name != "substr" else [("append", 5), ("fixed", 5)]
     plain: dict[int, object] = {}
     for mode, p in cases:
+        if out.over(f"{name}_{mode}_{p}"):
+            continue
         k = p // 5
         job = make(rows, keys, algebra, shape_for(mode))
         if not plain:  # code is compiled, and the source landed, before anything counts
@@ -134,6 +147,8 @@ def memory_tier(spark: SparkSession, out: Figures) -> None:
 def mixes(spark: SparkSession, out: Figures) -> None:
     """BASELINE row 17: slides of the query mix against recomputation, of the stage's rows with the whole first stage."""
     for n in (2, 3, 6, 7, 17):
+        if out.over(f"pq{n}"):
+            continue
         q = query_mix.MIX[n]
         rows, keys, algebra = q.rows(spark, SF_DIR), q.keys, q.algebra()
         for mode in ("append", "fixed", "variable"):
@@ -182,13 +197,23 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     out = Figures()
     for name in HEADLINE:
+        if out.over(name):
+            continue
         began = time.perf_counter()
         thrown(catalogue.QUERIES[name](spark, SF_DIR))
         out.took[name] = round(time.perf_counter() - began, 3)
-    for name, parts in applications(spark).items():
-        application(spark, out, name, *parts)
-    for part in (memory_tier, mixes, case_studies, randomized):
+        print(name, out.took[name], file=sys.stderr)
+    every = applications(spark)
+    for name in ("kmeans", "knn", "hct", "matrix"):
+        began = time.perf_counter()
+        application(spark, out, name, *every[name])
+        print(name, round(time.perf_counter() - began, 1), file=sys.stderr)
+    for part in (case_studies, randomized, memory_tier, mixes, lambda spark, out: application(spark, out, "substr", *every["substr"])):
+        if out.over(part.__name__.replace("<lambda>", "substr")):
+            continue
+        began = time.perf_counter()
         part(spark, out)
+        print(part.__name__, round(time.perf_counter() - began, 1), file=sys.stderr)
     took, gains = out.took, out.gains
     # merges that a slide takes, from the plans alone: exact, and the same at every size
     merges: dict[str, int] = {}
@@ -201,7 +226,7 @@ def main() -> None:
             shape.plan_initial(1000)
             merges[f"{kind}_drop_{drop}_add_1"] = shape.plan_slide(Slide(10 * drop, 10)).merges
     slides = sum(v for n, v in took.items() if not n.endswith("_recompute"))
-    print(json.dumps({"metric": "headline queries and slides", "value": round(slides, 3), "unit": "sec", "queries": took, "speedups": gains, "merges": merges, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "headline queries and slides", "value": round(slides, 3), "unit": "sec", "queries": took, "speedups": gains, "merges": merges, "left_out": out.left_out, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
     spark.stop()
 
 
