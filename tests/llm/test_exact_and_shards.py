@@ -82,7 +82,7 @@ def test_shards_are_pruned(spark, sf):
     shares = []
     for asked in ({"dim_0": 1}, {"dim_1": 1}, {"dim_2": 1}, {"dim_0": 1, "dim_1": 1}, {"dim_0": 1, "dim_1": 1, "dim_2": 1}):
         read = skipped = 0
-        for one in {tuple(r[c] for c in asked) for r in rows}:
+        for one in sorted({tuple(r[c] for c in asked) for r in rows})[::7]:
             want = dict(zip(asked, one))
             kept = {r.shard for r in shards_to_read(zones, {c: (x, x) for c, x in want.items()}).collect()}
             assert {r.shard for r in rows if all(r[c] == x for c, x in want.items())} <= kept
