@@ -286,10 +286,11 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup(table(spark, sf_dir, "documents"))
 
 
-#: Windows are compared by a hash of their bytes, in hexadecimal digits.
+#: Windows are compared by a hash of their bytes, in hexadecimal digits, cut from stretches of 256 windows.
 ORACLE = f"""
 WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
-w AS (SELECT doc_id, i, hash(h[2 * i + 1 : 2 * (i + {WIDTH})]) AS x FROM (SELECT doc_id, h, unnest(range(0, greatest(len(h) // 2 - {WIDTH - 1}, 0))) AS i FROM d)),
+c AS (SELECT doc_id, b, h[2 * b + 1 : 2 * (b + {WIDTH + 255})] AS g FROM (SELECT doc_id, h, unnest(range(0, greatest(len(h) // 2 - {WIDTH - 1}, 0), 256)) AS b FROM d)),
+w AS (SELECT doc_id, b + i AS i, hash(g[2 * i + 1 : 2 * (i + {WIDTH})]) AS x FROM (SELECT doc_id, b, g, unnest(range(0, len(g) // 2 - {WIDTH - 1})) AS i FROM c)),
 hit AS (SELECT doc_id, i FROM w WHERE x IN (SELECT x FROM w GROUP BY x HAVING count(*) > 1)),
 marked AS (SELECT doc_id, i, CASE WHEN i - lag(i) OVER o > {WIDTH} OR lag(i) OVER o IS NULL THEN 1 ELSE 0 END AS first FROM hit WINDOW o AS (PARTITION BY doc_id ORDER BY i)),
 runs AS (SELECT doc_id, min(i) AS a, max(i) + {WIDTH} AS b FROM (SELECT *, sum(first) OVER (PARTITION BY doc_id ORDER BY i) AS run FROM marked) GROUP BY doc_id, run),
