@@ -126,7 +126,7 @@ def test_later_stage_takes_changed_partitions(events):
 
 
 def test_new_splits_are_pruned_and_nothing_is_copied_row_by_row(spark, sf):
-    job = WindowJob(tables.events(spark, sf), ["event_type"], summary(), RotatingShape(n_buckets=8))
+    job = WindowJob(tables.landed(tables.events(spark, sf), "of-test"), ["event_type"], summary(), RotatingShape(n_buckets=8))
     job.initial(8)
     plan = job.states(job.shape.plan_slide(__import__("treewindow.plans.model", fromlist=["Slide"]).Slide(1, 1)))._jdf.queryExecution().executedPlan().toString()
     assert "Generate explode" not in plan.replace("inline", "")
@@ -156,10 +156,10 @@ def test_split_processing_lifts_once(spark, events):
     split = SplitProcessor(job)
     for k in range(3):
         split.background()
-        answer = split.foreground(1, 1)
-        assert same(answer, recompute(events, ["event_type"], summary(), [(k + 1, k + 9)]).drop("slide_id"))
+        want = recompute(events, ["event_type"], summary(), [(k + 1, k + 9)]).drop("slide_id")
+        assert same(split.foreground(1, 1), want)
         split.settle()
-        assert same(job.result(), answer)
+        assert same(job.result(), want)
     assert sorted(s for part in lifted for s in part) == [8, 9, 10]
 
 
