@@ -62,6 +62,9 @@ class TouchedKeysJob(WindowJob):
         newest = rows.groupBy("node", *self.keys).agg(F.min_by(F.struct(*self.algebra.states, ROWS), "_depth").alias("_x"))
         return newest.select("node", *self.keys, "_x.*").filter(F.col(ROWS) > 0)
 
+    def node_rows(self, nodes: list[str]) -> DataFrame | None:
+        return self.whole(nodes)
+
     def place_of(self, node: str) -> str | None:
         """Where a node of the ring stands, whatever it holds; None for others."""
         return ".".join(node.split(".")[1:3]) if node.startswith("ring.") else None

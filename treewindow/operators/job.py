@@ -84,6 +84,10 @@ class WindowJob:
         rows = self.memo.read({c for _, children in tasks for c in children})
         return lowered(rows, TreePlan(None, [], tasks, [], []), self.keys, self.algebra, (), "explode")
 
+    def node_rows(self, nodes: list[str]) -> DataFrame | None:
+        """All rows of nodes of the memo."""
+        return self.memo.read(nodes)
+
     def before_garbage(self) -> None:
         """What must stay besides the tree and the answers is pinned here."""
 

@@ -49,7 +49,7 @@ class SplitProcessor:
             self.ready = (len(job.log), job.log[-1].root)
             return True
         node, parts = job.shape.prepared()
-        rows = job.memo.read(parts) if parts else None
+        rows = job.node_rows(parts) if parts else None
         if rows is None:
             return False
         merged = job.algebra.merged(rows, job.keys).withColumn("node", F.lit(node)).select("node", *job.keys, *job.algebra.states, ROWS)
@@ -71,7 +71,7 @@ class SplitProcessor:
         new = [leaf(s) for s in range(shape.hi, shape.hi + n_add)]
         job.memo.commit(job.lift(range(shape.hi, shape.hi + n_add)), new)
         shape.known |= set(new)
-        rows = job.memo.read([*new, self.ready[1]])
+        rows = job.node_rows([*new, self.ready[1]])
         return job.algebra.finished(job.algebra.merged(rows, job.keys), job.keys)
 
     def settle(self) -> None:
