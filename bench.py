@@ -32,7 +32,7 @@ from treewindow.workloads.scenario import BASE, shape_for
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 #: Seconds after which no further part is begun; what was left out is named in the output.
-BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "360"))
+BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "420"))
 HEADLINE = ["rotating_full", "coalescing_append", "folding_grow_shrink", "pipeline_pq3", "pipeline_pq6", "rtt_median", "propagation_edges_last", "log_audit_100"]
 
 
@@ -60,8 +60,18 @@ class Figures:
         self.took: dict[str, float] = {}
         self.gains: dict[str, float] = {}
         self.left_out: list[str] = []
+        self.failed: dict[str, str] = {}
         self.began = time.perf_counter()
 
+    def tried(self, part: str, run) -> None:
+        """Runs a part; a failure is named in the output, and what was measured before it stays."""
+        began = time.perf_counter()
+        try:
+            run()
+        except Exception as e:
+            self.failed[part] = f"{type(e).__name__}: {str(e)[:200]}"
+        print(part, round(time.perf_counter() - began, 1), file=sys.stderr)
+
     def over(self, part: str) -> bool:
         late = time.perf_counter() - self.began > BUDGET_S
         if late:
@@ -204,16 +214,12 @@ def main() -> None:
         out.took[name] = round(time.perf_counter() - began, 3)
         print(name, out.took[name], file=sys.stderr)
     every = applications(spark)
-    for name in ("kmeans", "knn", "hct", "matrix"):
-        began = time.perf_counter()
-        application(spark, out, name, *every[name])
-        print(name, round(time.perf_counter() - began, 1), file=sys.stderr)
-    for part in (case_studies, randomized, memory_tier, mixes, lambda spark, out: application(spark, out, "substr", *every["substr"])):
-        if out.over(part.__name__.replace("<lambda>", "substr")):
-            continue
-        began = time.perf_counter()
-        part(spark, out)
-        print(part.__name__, round(time.perf_counter() - began, 1), file=sys.stderr)
+    parts = {name: lambda name=name: application(spark, out, name, *every[name]) for name in ("kmeans", "knn", "hct", "matrix")}
+    parts |= {part.__name__: lambda part=part: part(spark, out) for part in (case_studies, randomized, memory_tier, mixes)}
+    parts["substr"] = lambda: application(spark, out, "substr", *every["substr"])
+    for name, run in parts.items():
+        if not out.over(name):
+            out.tried(name, run)
     took, gains = out.took, out.gains
     # merges that a slide takes, from the plans alone: exact, and the same at every size
     merges: dict[str, int] = {}
@@ -226,7 +232,7 @@ def main() -> None:
             shape.plan_initial(1000)
             merges[f"{kind}_drop_{drop}_add_1"] = shape.plan_slide(Slide(10 * drop, 10)).merges
     slides = sum(v for n, v in took.items() if not n.endswith("_recompute"))
-    print(json.dumps({"metric": "headline queries and slides", "value": round(slides, 3), "unit": "sec", "queries": took, "speedups": gains, "merges": merges, "left_out": out.left_out, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "headline queries and slides", "value": round(slides, 3), "unit": "sec", "queries": took, "speedups": gains, "merges": merges, "left_out": out.left_out, "failed": out.failed, "sf": SF_DIR.rsplit("sf", 1)[-1]}))
     spark.stop()
 
 
