@@ -2,15 +2,16 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from treewindow.functions import agg
+from treewindow.functions import agg, grams
 from treewindow.functions.algebra import Mergeable, together
 from treewindow.operators.job import WindowJob
 from treewindow.plans.shapes import CoalescingShape
-from treewindow.sources import tables
+from treewindow.sources import storage, tables
 
 from .scenario import BASE, band_sql, job_for, values_sql, windows
 
@@ -169,6 +170,25 @@ c AS (SELECT slide_id, gram, count(*) AS n FROM s JOIN x ON split >= lo AND spli
 SELECT slide_id, gram, n FROM c QUALIFY row_number() OVER (PARTITION BY slide_id ORDER BY n DESC, gram) <= {top}"""
 
 
+def frequent_substrings(spark: SparkSession, sf_dir: str, n: int = 8, mode: str = "fixed", p: int = 5, top: int = 50, buckets: int = grams.BUCKETS, tried: int = 2048) -> DataFrame:
+    """The most frequent strings of n characters of each window, exactly. A job counts the strings of the largest hash
+    buckets; no string of another bucket is as frequent as the last one found, or its bucket is taken too and the job
+    runs again. Where few strings repeat, this is the job over all strings."""
+    spans, rows = windows(mode, p), grams.with_texts(tables.banded(spark, sf_dir, "documents", "doc_id"), n)
+    bound = grams.bucket_counts(rows, spans, n, buckets)
+    tried = min(tried, buckets)
+    wanted = grams.frequent_buckets(bound, np.sort(bound, axis=1)[:, -tried])
+    while True:
+        counts = tables.landed(grams.counted(rows, wanted, n), "grams")
+        job = job_for(counts, ["gram"], together(n=agg.sum_of(F.col("times"))), mode, p, touched=True)
+        found = storage.written(most_frequent(job.results(), "gram", top), "frequent")
+        least = {r.slide_id: r.least for r in found.groupBy("slide_id").agg(F.min("n").alias("least"), F.count(F.lit(1)).alias("rows")).filter(F.col("rows") >= top).collect()}
+        asked = grams.frequent_buckets(bound, [least.get(i, 1) for i in range(len(spans))])
+        if not (asked & ~wanted).any():
+            return found
+        wanted |= asked
+
+
 def approximate_topk(spark: SparkSession, sf_dir: str, n: int = 8, top: int = 20, mode: str = "fixed", p: int = 5):
     """Frequent substrings from mergeable sketches: one state for all keys."""
     merge = lambda c: F.call_function("approx_top_k_combine", c, F.lit(10_000))
