@@ -36,6 +36,17 @@ def test_frequent_substrings_are_exact(spark, tree, mode, buckets, tried, top):
         assert sorted([(r.gram, r.n) for r in got if r.slide_id == i], key=lambda x: (-x[1], x[0].encode())) == first(plain(lo, hi), top)
 
 
+@pytest.mark.parametrize("counters", [10_000, 12])
+def test_sketch_stays_within_what_it_lost(spark, tree, counters):
+    got = apps.approximate_topk(spark, tree, N, counters=counters, top=6).results().collect()
+    assert len(got) == 4
+    for r in got:
+        want = plain(*scenario.windows("fixed")[r.slide_id])
+        assert r["items"] and all(x["count"] >= want[x["item"]] for x in r["items"])
+        if counters == 10_000:
+            assert [(x["item"], x["count"]) for x in r["items"]] == first(want, 6)
+
+
 def test_pieces_hold_each_place_once():
     long = "".join(chr(97 + i % 26) for i in range(100))
     got = [p for x in grams.pieces([long, None, "ab", "abc"], 3, 7) for p in x]

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from treewindow.functions import agg, grams
-from treewindow.functions.algebra import Mergeable, together
+from treewindow.functions.algebra import BlackBox, Mergeable, together
 from treewindow.operators.job import WindowJob
 from treewindow.plans.shapes import CoalescingShape
 from treewindow.sources import storage, tables
@@ -189,9 +191,13 @@ def frequent_substrings(spark: SparkSession, sf_dir: str, n: int = 8, mode: str
         wanted |= asked
 
 
-def approximate_topk(spark: SparkSession, sf_dir: str, n: int = 8, top: int = 20, mode: str = "fixed", p: int = 5):
-    """Frequent substrings from mergeable sketches: one state for all keys."""
-    merge = lambda c: F.call_function("approx_top_k_combine", c, F.lit(10_000))
-    items = F.call_function("approx_top_k_estimate", F.col("s"), F.lit(top))
-    m = Mergeable({"s": F.call_function("approx_top_k_accumulate", F.col("gram"), F.lit(10_000))}, {"s": merge}, {"items": items}, exact=False)
-    return job_for(substr_source(spark, sf_dir, n), [], m, mode, p, lowering="explode")
+def approximate_topk(spark: SparkSession, sf_dir: str, n: int = 8, top: int = 20, mode: str = "fixed", p: int = 5, counters: int = 10_000):
+    """Frequent substrings from mergeable sketches: one state for all keys. A sketch has so many counters; a count is the
+    most that a string can have, and the state's "lost" says by how much it may be too high."""
+    rows = grams.with_texts(tables.banded(spark, sf_dir, "documents", "doc_id"), n)
+    source = tables.landed(grams.summaries(rows, n, counters), "summaries")
+    first = F.slice(F.array_sort(F.zip_with("counts", "grams", lambda c, g: F.struct((-c).alias("m"), g.alias("g")))), 1, top)
+    items = F.transform(first, lambda x: F.struct(x["g"].alias("item"), (F.col("lost") - x["m"]).alias("count")))
+    merge = partial(grams.merged_summary, k=counters)
+    m = BlackBox({}, {}, {"items": items}, exact=False, lift_fn=merge, merge_fn=merge, schema="grams array<string>, counts array<long>, lost long")
+    return job_for(source, [], m, mode, p, lowering="explode")
