@@ -30,8 +30,14 @@ class Segmenter:
     def __init__(self, prob: dict[str, tuple[float, ...]], languages: list[str]):
         self.prob, self.languages = prob, languages
         self.longest = max(map(len, prob), default=1)
-        #: every beginning of a piece: its probabilities if it is a piece, else nothing
-        self.begun: dict[str, tuple[float, ...]] = {p[:k]: () for p in prob for k in range(1, len(p))} | prob
+        #: pieces by character: probabilities if it is a piece so far (else nothing), and what may follow
+        self.tree: dict[str, tuple] = {}
+        for piece in sorted(prob):  # beginnings come first
+            level = self.tree
+            for at, char in enumerate(piece, 1):
+                if char not in level:
+                    level[char] = (prob[piece] if at == len(piece) else (), {})
+                level = level[char][1]
         self.unknown = (UNKNOWN,) * len(languages)
         self.known: dict[str, int] = {}
         self.older: tuple[dict[str, int], np.ndarray] = {}, np.zeros((0, len(languages)))
@@ -70,28 +76,25 @@ class Segmenter:
     def _forward4(self, word: str) -> list[float]:
         if len(word) > 20:
             return [self._forward(word, k) for k in range(4)]
-        word, get, unknown, longest = START + word, self.begun.get, self.unknown, self.longest
+        word, root, unknown = START + word, self.tree.get, self.unknown
         n = len(word)
         a, b, c, d = [0.0] * (n + 1), [0.0] * (n + 1), [0.0] * (n + 1), [0.0] * (n + 1)
         a[0] = b[0] = c[0] = d[0] = 1.0
         for i in range(n):
             w, x, y, z = a[i], b[i], c[i], d[i]
-            p = get(word[i])
-            if not p:  # the single character is no piece
-                pw, px, py, pz = unknown
-            else:
-                pw, px, py, pz = p
-            a[i + 1] += w * pw
-            b[i + 1] += x * px
-            c[i + 1] += y * py
-            d[i + 1] += z * pz
-            if p is None:
-                continue
-            for j in range(i + 2, i + longest + 1 if i + longest < n else n + 1):
-                p = get(word[i:j])
-                if p is None:  # no piece begins so
+            node = root(word[i])
+            pw, px, py, pz = node and node[0] or unknown  # unknown: the single character is no piece
+            j = i + 1
+            a[j] += w * pw
+            b[j] += x * px
+            c[j] += y * py
+            d[j] += z * pz
+            while node and j < n:
+                node = node[1].get(word[j])
+                if not node:  # no piece begins so
                     break
-                if p:
+                j += 1
+                if p := node[0]:
                     pw, px, py, pz = p
                     a[j] += w * pw
                     b[j] += x * px
