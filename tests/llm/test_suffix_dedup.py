@@ -135,3 +135,14 @@ def test_suffix_dedup_odd_rows(odd_docs):
     want = list(brute([r.text for r in docs.collect()]))
     assert sorted(tuple(r)[1:] for r in suffix_dedup(docs).collect()) == sorted(want)
     assert suffix_dedup(odd_docs.limit(0)).count() == 0
+
+
+def test_texts_no_one_asks_for_stay_out_of_the_shuffle(spark, rows_of):
+    """The set of bits lets every wanted text pass, and few others."""
+    rows = spark.range(20_000).selectExpr("id AS doc_id", "xxhash64(id) AS k1", "repeat('x', 10) AS text")
+    wanted = rows.filter("doc_id % 100 = 0")
+    got = module.likely(rows, wanted)
+    assert got.columns == rows.columns
+    ids = {r.doc_id for r in got.collect()}
+    assert ids >= set(range(0, 20_000, 100)) and len(ids) < 200 + 2_500
+    assert module.likely(rows, wanted.limit(0)).count() == 0
