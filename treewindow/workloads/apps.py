@@ -9,9 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from treewindow.functions import agg, grams
+from treewindow.functions import agg, grams, pairs
 from treewindow.functions.algebra import BlackBox, Mergeable, together
 from treewindow.operators.job import WindowJob
+from treewindow.operators.memo import MemoStore
 from treewindow.plans.shapes import CoalescingShape
 from treewindow.sources import storage, tables
 
@@ -141,6 +142,18 @@ def cooccur(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fi
     return job_for(cooccur_source(spark, sf_dir, distance), ["a", "b"], together(n=agg.count()), mode, p, shape, touched, **options)
 
 
+def cooccur_matrix(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fixed", p: int = 5, buckets: int | None = None) -> DataFrame:
+    """The whole matrix of each window. Keys are hash buckets and a state is a bucket's pairs, packed, so the tree has few
+    rows; they become rows of pairs at the end."""
+    rows = tables.banded(spark, sf_dir, "documents", "doc_id").select("split", "text")
+    if buckets is None:
+        buckets = 16 + (rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // pairs.BUCKET_BYTES
+    common = spark.sparkContext.broadcast(pairs.common_words(rows))
+    algebra = pairs.PairCounts(distance, buckets, common)
+    job = job_for(rows, ["bucket"], algebra, mode, p, lowering="apart", memo=MemoStore(spark, digest=algebra.digest(), tidy=True))
+    return pairs.as_rows(job.results(), common)
+
+
 def cooccur_sql(mode: str, p: int = 5, distance: int = 2) -> str:
     return rf"""
 WITH {values_sql(windows(mode, p))}, t AS (SELECT {band_sql('doc_id', 'documents')} AS split, list_filter(string_split_regex(text, '\s+'), lambda x: x <> '') AS t FROM documents),

@@ -18,7 +18,7 @@ for _mode in ("append", "fixed", "variable"):
     _add(f"kmeans_step_{_mode}", lambda spark, d, m=_mode: apps.kmeans_step(spark, d, mode=m).results(), apps.kmeans_sql(_mode))
     _add(f"knn_vote_{_mode}", lambda spark, d, m=_mode: apps.knn_vote(spark, d, mode=m).results(), apps.knn_sql(_mode))
     _add(f"hct_words_{_mode}", lambda spark, d, m=_mode: apps.hct(spark, d, "words", mode=m).results(), apps.hct_sql("words", _mode))
-    _add(f"cooccur_matrix_{_mode}", lambda spark, d, m=_mode: apps.cooccur(spark, d, mode=m).results(), apps.cooccur_sql(_mode))
+    _add(f"cooccur_matrix_{_mode}", lambda spark, d, m=_mode: apps.cooccur_matrix(spark, d, mode=m), apps.cooccur_sql(_mode))
     _add(f"substr_topk_{_mode}", lambda spark, d, m=_mode: apps.frequent_substrings(spark, d, mode=m), apps.substr_sql(_mode))
 for _source in apps.HCT:
     _add(f"hct_{_source}", lambda spark, d, s=_source: apps.hct(spark, d, s, mode="variable", p=10).results(), apps.hct_sql(_source, "variable", 10))
