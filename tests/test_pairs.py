@@ -1,10 +1,12 @@
 from collections import Counter
 
 import pyarrow as pa
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from treewindow.functions import pairs
+from treewindow.plans.model import is_leaf
 from treewindow.sources import storage
 from treewindow.workloads import apps
 
@@ -51,3 +53,28 @@ def test_matrix_goes_through_few_small_states(spark, sf, monkeypatch):
     want = storage.written(apps.cooccur(spark, sf, mode="append").results(), "matrix-rows")
     assert rows.columns == want.columns and rows.count() == want.count() and rows.exceptAll(want).isEmpty()
     assert jobs[0].root_states().count() == 5
+
+
+@pytest.mark.parametrize("mode", ["fixed", "variable"])
+def test_matrix_keeps_few_levels_and_merges_without_exchange(spark, sf, monkeypatch, mode):
+    """Windows that drop splits: nodes of eight splits and leaves, buckets in place, roots merged when asked for."""
+    jobs = []
+    own = apps.job_for
+    monkeypatch.setattr(apps, "job_for", lambda *args, **kwargs: jobs.append(own(*args, **kwargs)) or jobs[-1])
+    rows = storage.written(apps.cooccur_matrix(spark, sf, mode=mode, buckets=5), "matrix")
+    want = storage.written(apps.cooccur(spark, sf, mode=mode).results(), "matrix-rows")
+    assert rows.columns == want.columns and rows.count() == want.count() and rows.exceptAll(want).isEmpty()
+    job = jobs[0]
+    inner = [n for n in job.memo.index if not is_leaf(n)]
+    assert len(inner) <= 7 and not {r.root for r in job.log} & set(inner)
+    assert job.root_states().count() == 5
+    assert "Exchange" not in job.results()._jdf.queryExecution().executedPlan().toString()
+    job.memo.close()
+
+
+def test_dealt_work_follows_pairs_not_buckets():
+    """Words are numbered for all buckets at once: as many buckets as pairs, and each state has its own words only."""
+    texts = pa.array([f"w{i} w{i + 1} w{i + 2}" for i in range(0, 3_000, 3)], pa.string())
+    states = dict(pairs.dealt(*pairs.close_pairs(texts, 2), 70_000, pa.array(["w1", "w5"], pa.string())))
+    assert said(states.values(), pa.array(["w1", "w5"], pa.string())) == brute(texts.to_pylist(), 2)
+    assert max(len(pairs.unpacked(x)[1]) for x in states.values()) < 20

@@ -2,6 +2,7 @@
 
 import math
 
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -175,3 +176,18 @@ def test_chooser():
 def test_covers_expands_new_nodes():
     plan = TreePlan("d", [2], [("c", ["a", "2-3"]), ("d", ["c", "b"])], [], [])
     assert plan.covers() == {"a": ["c", "d"], "2-3": ["c", "d"], "b": ["d"]}
+
+
+@pytest.mark.parametrize("levels", [2, 3])
+@pytest.mark.parametrize("make", [lambda n: FoldingShape(levels=n), lambda n: RotatingShape(n_buckets=20, levels=n)])
+def test_levels_left_out_keep_what_nodes_hold(make, levels):
+    def leaves(node, inner):
+        return [x for c in inner[node] for x in leaves(c, inner)] if node in inner else [node]
+
+    shape, whole = make(levels), make(1)
+    for drop, add in [(0, 20), (1, 1), (1, 1), (5, 5), (3, 3)]:
+        for s in (shape, whole):
+            s.plan_initial(add) if not drop else s.plan_slide(Slide(drop, add))
+        (root, inner, height), (same, every, _) = shape.tree(), whole.tree()
+        assert root == same and set(inner) <= set(every) and len(inner) < len(every) / 2 and height <= 3
+        assert all(leaves(n, inner) == leaves(n, every) for n in inner)

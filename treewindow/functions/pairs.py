@@ -9,7 +9,6 @@ by their words, not by hashes, and which words count as common changes the size
 from __future__ import annotations
 
 import struct
-import zlib
 from collections.abc import Iterator, Sequence
 
 import numpy as np
@@ -29,32 +28,47 @@ COMMON, COMMON_TEXTS = 1 << 17, 5_000
 _MUL, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
-def _planes(values: np.ndarray) -> bytes:
-    """Lowest bytes of all values first, then the next ones: high bytes are mostly 0."""
-    return values.view(np.uint8).reshape(-1, values.itemsize).T.tobytes()
+def _planes(values: np.ndarray) -> tuple[int, bytes]:
+    """How many bytes the greatest value needs, and the lowest bytes of all values first, then the next ones: high bytes
+    are mostly 0."""
+    width = max(1, (int(values.max(initial=0)).bit_length() + 7) // 8)
+    own = np.ascontiguousarray(values, np.int64).view(np.uint8).reshape(-1, 8)
+    out = np.empty((width, len(values)), np.uint8)
+    for i in range(width):
+        out[i] = own[:, i]
+    return width, out.tobytes()
 
 
-def _values(data: memoryview, kind: type) -> np.ndarray:
-    width = np.dtype(kind).itemsize
-    return np.ascontiguousarray(np.frombuffer(data, np.uint8).reshape(width, -1).T).reshape(-1).view(kind)
+def _values(data: memoryview, width: int) -> np.ndarray:
+    own = np.frombuffer(data, np.uint8).reshape(width, -1)
+    out = np.zeros((own.shape[1], 8), np.uint8)
+    for i in range(width):
+        out[:, i] = own[i]
+    return out.reshape(-1).view(np.int64)
 
 
 def packed(common: int, words: pa.StringArray, a: np.ndarray, b: np.ndarray, n: np.ndarray) -> bytes:
-    """Pairs in the order of a: numbers of common words, or behind those places in words; and counts."""
+    """Pairs in the order of a, then of b: numbers of common words, or behind those places in words; and counts."""
     offsets = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1]
     chars = memoryview(words.buffers()[2] or b"")[offsets[0] : offsets[-1]]
-    raw = b"".join([_planes(np.diff(offsets)), chars, _planes(np.diff(a, prepend=0).astype(np.int32)), _planes(b.astype(np.int32)), _planes(n.astype(np.int64))])
-    return struct.pack("<qqqq", common, len(words), len(chars), len(a)) + pa.Codec("zstd", 1).compress(raw, asbytes=True)
+    ahead = np.diff(a, prepend=0)
+    steps = np.where(ahead > 0, b, np.diff(b, prepend=0))  # b starts anew behind each a
+    planes = [_planes(x) for x in (np.diff(offsets), ahead, steps, n)]
+    raw = b"".join([planes[0][1], chars, *[x for _, x in planes[1:]]])
+    return struct.pack("<qqqq4B", common, len(words), len(chars), len(a), *[w for w, _ in planes]) + pa.Codec("zstd", 1).compress(raw, asbytes=True)
 
 
 def unpacked(data: bytes) -> tuple[int, pa.StringArray, np.ndarray, np.ndarray, np.ndarray]:
-    common, words, chars, pairs = struct.unpack("<qqqq", data[:32])
-    raw = memoryview(pa.Codec("zstd").decompress(data[32:], 4 * words + chars + 16 * pairs, asbytes=True))
-    at = np.cumsum([0, 4 * words, chars, 4 * pairs, 4 * pairs, 8 * pairs])
+    common, words, chars, pairs, *widths = struct.unpack("<qqqq4B", data[:36])
+    at = np.cumsum([0, widths[0] * words, chars, *[w * pairs for w in widths[1:]]])
+    raw = memoryview(pa.Codec("zstd").decompress(data[36:], int(at[-1]), asbytes=True))
     part = [raw[lo:hi] for lo, hi in zip(at, at[1:], strict=False)]
-    offsets = np.concatenate([[0], np.cumsum(_values(part[0], np.int32))]).astype(np.int32)
-    a = np.cumsum(_values(part[2], np.int32), dtype=np.int64)
-    return common, pa.StringArray.from_buffers(words, pa.py_buffer(offsets), pa.py_buffer(part[1])), a, _values(part[3], np.int32).astype(np.int64), _values(part[4], np.int64)
+    offsets = np.concatenate([[0], np.cumsum(_values(part[0], widths[0]))]).astype(np.int32)
+    ahead, steps, n = (_values(x, w) for x, w in zip(part[2:], widths[1:], strict=True))
+    b = np.cumsum(steps)
+    first = np.flatnonzero(np.concatenate([[True], ahead[1:] > 0])) if pairs else np.zeros(0, np.int64)
+    b -= np.repeat(b[first] - steps[first], np.diff(np.append(first, pairs)))
+    return common, pa.StringArray.from_buffers(words, pa.py_buffer(offsets), pa.py_buffer(part[1])), np.cumsum(ahead), b, n
 
 
 def added(states: Sequence[bytes]) -> bytes:
@@ -97,23 +111,31 @@ def close_pairs(texts: pa.Array, distance: int) -> tuple[pa.StringArray, np.ndar
 
 def dealt(words: pa.StringArray, code: np.ndarray, n: np.ndarray, buckets: int, common: pa.StringArray) -> Iterator[tuple[int, bytes]]:
     """Each bucket that has pairs, and its state."""
-    h = np.fromiter((zlib.crc32(w.encode()) for w in words.to_pylist()), np.uint64, len(words)) * _MUL
+    h = pd.util.hash_array(words.to_numpy(zero_copy_only=False).astype(object), categorize=False) * _MUL
     number = pc.fill_null(pc.index_in(words, common), -1).to_numpy(zero_copy_only=False).astype(np.int64)
     a, b, rare = code >> 32, code & 0xFFFFFFFF, number < 0
-    mixed = np.where(rare[a], h[a], np.where(rare[b], h[b], (h[a] ^ h[a] >> np.uint64(29)) * _MIX + h[b]))
+    ha, hb = h[a], h[b]
+    mixed = np.where(rare[a], ha, np.where(rare[b], hb, (ha ^ ha >> np.uint64(29)) * _MIX + hb))
     mixed = (mixed ^ mixed >> np.uint64(31)) * _MUL
-    bucket = ((mixed >> np.uint64(33)) % np.uint64(buckets)).astype(np.int32)
-    order = np.argsort(bucket, kind="stable")
-    bounds = np.searchsorted(bucket[order], np.arange(buckets + 1))
+    bucket = (mixed >> np.uint64(33)) % np.uint64(buckets)
+    order = np.argsort(bucket.astype(np.uint16 if buckets <= 1 << 16 else np.int64), kind="stable")
+    bucket, a, b, n = bucket[order].astype(np.int64), a[order], b[order], n[order]
+    # the words of each bucket that aren't common, in one sorted list for all: the work doesn't grow with the buckets
+    sides = [number[a], number[b]]
+    held = [(np.flatnonzero(side < 0), of) for side, of in zip(sides, (a, b), strict=True)]
+    own = [bucket[at] << 32 | of[at] for at, of in held]
+    both = np.sort(np.concatenate(own))
+    both = both[np.flatnonzero(np.concatenate([[True], both[1:] != both[:-1]]))] if len(both) else both
+    first = np.searchsorted(both, np.arange(buckets + 1) << 32)
+    for side, (at, _), x in zip(sides, held, own, strict=True):
+        side[at] = len(common) + np.searchsorted(both, x) - first[bucket[at]]
+    pair = sides[0] << 32 | sides[1]
+    bounds = np.searchsorted(bucket, np.arange(buckets + 1))
     for k in np.flatnonzero(np.diff(bounds)):
-        own = order[bounds[k] : bounds[k + 1]]
-        used = np.zeros(len(words), bool)
-        used[a[own]] = used[b[own]] = True
-        found = np.flatnonzero(used & rare)
-        number[found] = len(common) + np.arange(len(found))
-        both = number[a[own]] << 32 | number[b[own]]
-        turn = np.argsort(both)
-        yield int(k), packed(len(common), words.take(pa.array(found)), both[turn] >> 32, both[turn] & 0xFFFFFFFF, n[own[turn]])
+        lo, hi = bounds[k], bounds[k + 1]
+        turn = np.argsort(pair[lo:hi])
+        some = pair[lo:hi][turn]
+        yield int(k), packed(len(common), words.take(pa.array(both[first[k] : first[k + 1]] & 0xFFFFFFFF)), some >> 32, some & 0xFFFFFFFF, n[lo:hi][turn])
 
 
 def common_words(rows: DataFrame) -> list[str]:
@@ -155,14 +177,18 @@ def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) ->
 
 
 class PairCounts(BlackBox):
-    """How often pairs of words stand close together: lifts rows of split and text; its keys are the buckets."""
+    """How often pairs of words stand close together: lifts rows of split and text; its keys are the buckets.
 
-    def __init__(self, distance: int, buckets: int, common: Broadcast):
-        super().__init__({}, {}, {"pairs": F.col("pairs")}, label=f"pairs {distance} {buckets}", merge_fn=merged_states, schema="pairs binary")
-        self.distance, self.buckets, self.common = distance, buckets, common
+    parts: leaves are dealt by bucket alone, into so many parts, as a memo that is bucketed by it asks for.
+    """
+
+    def __init__(self, distance: int, buckets: int, common: Broadcast, parts: int | None = None):
+        super().__init__({}, {}, {"pairs": F.col("pairs")}, label=f"pairs by steps {distance} {buckets}", merge_fn=merged_states, schema="pairs binary")
+        self.distance, self.buckets, self.common, self.parts = distance, buckets, common, parts
 
     def lifted(self, rows: DataFrame, by: Sequence[str]) -> DataFrame:
-        return self.merged(counted(rows, self.distance, self.buckets, self.common), by)
+        states = counted(rows, self.distance, self.buckets, self.common)
+        return self.merged(states.repartition(self.parts, "bucket") if self.parts else states, by)
 
 
 def merged_states(group: pd.DataFrame) -> dict:

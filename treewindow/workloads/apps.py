@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from functools import partial
 
 import numpy as np
@@ -12,11 +13,11 @@ from pyspark.sql.window import Window
 from treewindow.functions import agg, grams, pairs
 from treewindow.functions.algebra import BlackBox, Mergeable, together
 from treewindow.operators.job import WindowJob
-from treewindow.operators.memo import MemoStore
+from treewindow.operators.memo import BucketedMemo, MemoStore
 from treewindow.plans.shapes import CoalescingShape
 from treewindow.sources import storage, tables
 
-from .scenario import BASE, band_sql, job_for, values_sql, windows
+from .scenario import BASE, band_sql, job_for, shape_for, values_sql, windows
 
 VECTOR = "list_transform(embedding, lambda x: CAST(floor(CAST(x AS DOUBLE) * 10000 + 0.5) AS BIGINT))"
 
@@ -144,13 +145,23 @@ def cooccur(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fi
 
 def cooccur_matrix(spark: SparkSession, sf_dir: str, distance: int = 2, mode: str = "fixed", p: int = 5, buckets: int | None = None) -> DataFrame:
     """The whole matrix of each window. Keys are hash buckets and a state is a bucket's pairs, packed, so the tree has few
-    rows; they become rows of pairs at the end."""
+    rows; they become rows of pairs at the end.
+
+    Trees of windows that drop splits hold a pair on each level, so they keep nodes of eight splits and leaves only, in a
+    table bucketed by the keys; a root is merged when its rows are made. An append-only window's root joins the next one.
+    """
     rows = tables.banded(spark, sf_dir, "documents", "doc_id").select("split", "text")
     if buckets is None:
         buckets = 16 + (rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // pairs.BUCKET_BYTES
     common = spark.sparkContext.broadcast(pairs.common_words(rows))
-    algebra = pairs.PairCounts(distance, buckets, common)
-    job = job_for(rows, ["bucket"], algebra, mode, p, lowering="apart", memo=MemoStore(spark, digest=algebra.digest(), tidy=True))
+    if mode == "append":
+        algebra = pairs.PairCounts(distance, buckets, common)
+        job = job_for(rows, ["bucket"], algebra, mode, p, lowering="apart", memo=MemoStore(spark, digest=algebra.digest(), tidy=True))
+    else:
+        parts = 12 + buckets // 8
+        algebra = pairs.PairCounts(distance, buckets, common, parts)
+        memo = BucketedMemo(spark, f"pairs_{uuid.uuid4().hex[:12]}", ["bucket"], parts, algebra.digest(), tidy=True)
+        job = job_for(rows, ["bucket"], algebra, mode, p, shape_for(mode, levels=3), lowering="apart", memo=memo, keep_roots=False)
     return pairs.as_rows(job.results(), common)
 
 
