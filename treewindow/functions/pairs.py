@@ -96,40 +96,56 @@ def added(states: Sequence[bytes]) -> bytes:
 def close_pairs(texts: pa.Array, distance: int) -> tuple[pa.StringArray, np.ndarray, np.ndarray]:
     """The words of the texts; each pair of a word and one up to so many places after it, as a code, once; its count."""
     lists = pc.ascii_split_whitespace(texts.drop_null())
-    doc = np.repeat(np.arange(len(lists)), lists.value_lengths().to_numpy(zero_copy_only=False))
+    doc = np.repeat(np.arange(len(lists), dtype=np.int32), lists.value_lengths().to_numpy(zero_copy_only=False))
     tokens = lists.flatten()
+    del lists
     real = pc.greater(pc.binary_length(tokens), 0)
     tokens, doc = tokens.filter(real).dictionary_encode(), doc[real.to_numpy(zero_copy_only=False)]
-    at = tokens.indices.to_numpy().astype(np.int64)
+    at, words = tokens.indices.to_numpy().astype(np.int64), tokens.dictionary
+    del tokens, real
     codes = [np.zeros(0, np.int64)]
     for d in range(1, min(distance, len(at) - 1) + 1):
         codes.append((at[:-d] << 32 | at[d:])[doc[d:] == doc[:-d]])
-    code = np.sort(np.concatenate(codes))
+    del at, doc
+    code = np.concatenate(codes)
+    del codes
+    code.sort()
     new = np.flatnonzero(np.concatenate([[len(code) > 0], code[1:] != code[:-1]]))
-    return tokens.dictionary, code[new], np.diff(np.append(new, len(code)))
+    return words, code[new], np.diff(np.append(new, len(code)))
 
 
 def dealt(words: pa.StringArray, code: np.ndarray, n: np.ndarray, buckets: int, common: pa.StringArray) -> Iterator[tuple[int, bytes]]:
     """Each bucket that has pairs, and its state."""
     h = pd.util.hash_array(words.to_numpy(zero_copy_only=False).astype(object), categorize=False) * _MUL
-    number = pc.fill_null(pc.index_in(words, common), -1).to_numpy(zero_copy_only=False).astype(np.int64)
-    a, b, rare = code >> 32, code & 0xFFFFFFFF, number < 0
-    ha, hb = h[a], h[b]
-    mixed = np.where(rare[a], ha, np.where(rare[b], hb, (ha ^ ha >> np.uint64(29)) * _MIX + hb))
-    mixed = (mixed ^ mixed >> np.uint64(31)) * _MUL
-    bucket = (mixed >> np.uint64(33)) % np.uint64(buckets)
-    order = np.argsort(bucket.astype(np.uint16 if buckets <= 1 << 16 else np.int64), kind="stable")
-    bucket, a, b, n = bucket[order].astype(np.int64), a[order], b[order], n[order]
+    number = pc.fill_null(pc.index_in(words, common), -1).to_numpy(zero_copy_only=False).astype(np.int32)
+    a, b, rare = (code >> 32).astype(np.int32), code.astype(np.int32), number < 0
+    del code  # arrays of a piece's pairs are large: none stays that isn't needed
+    mixed, at = h[a], np.flatnonzero(~rare[a])
+    first, second = mixed[at], h[b[at]]
+    mixed[at] = np.where(rare[b[at]], second, (first ^ first >> np.uint64(29)) * _MIX + second)
+    del at, first, second
+    mixed ^= mixed >> np.uint64(31)
+    mixed *= _MUL
+    mixed >>= np.uint64(33)
+    mixed %= np.uint64(buckets)
+    bucket = mixed.astype(np.uint16 if buckets <= 1 << 16 else np.int64)
+    del mixed
+    order = np.argsort(bucket, kind="stable")
+    bucket, a, b, n = bucket[order], a[order], b[order], n[order]
+    del order
     # the words of each bucket that aren't common, in one sorted list for all: the work doesn't grow with the buckets
     sides = [number[a], number[b]]
-    held = [(np.flatnonzero(side < 0), of) for side, of in zip(sides, (a, b), strict=True)]
-    own = [bucket[at] << 32 | of[at] for at, of in held]
+    held = [np.flatnonzero(side < 0) for side in sides]
+    own = [bucket[at].astype(np.int64) << 32 | of[at] for at, of in zip(held, (a, b), strict=True)]
+    del a, b
     both = np.sort(np.concatenate(own))
     both = both[np.flatnonzero(np.concatenate([[True], both[1:] != both[:-1]]))] if len(both) else both
     first = np.searchsorted(both, np.arange(buckets + 1) << 32)
-    for side, (at, _), x in zip(sides, held, own, strict=True):
+    for side, at, x in zip(sides, held, own, strict=True):
         side[at] = len(common) + np.searchsorted(both, x) - first[bucket[at]]
-    pair = sides[0] << 32 | sides[1]
+    del held, own
+    pair = sides[0].astype(np.int64) << 32 | sides[1]
+    del sides
     bounds = np.searchsorted(bucket, np.arange(buckets + 1))
     for k in np.flatnonzero(np.diff(bounds)):
         lo, hi = bounds[k], bounds[k + 1]
