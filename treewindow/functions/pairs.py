@@ -8,6 +8,7 @@ by their words, not by hashes, and which words count as common changes the size
 
 from __future__ import annotations
 
+import ctypes
 import struct
 from collections.abc import Iterator, Sequence
 
@@ -23,11 +24,29 @@ from .algebra import ROWS, BlackBox
 
 #: Bytes of text that are counted at once, bytes of text for each bucket, and pairs that are unpacked at once.
 PIECE, BUCKET_BYTES, UNPACKED = 16 << 20, 8 << 20, 100_000
+#: Packed bytes after which freed memory is given back.
+GIVEN_BACK = 8 << 20
 #: Common words at most, and texts that they are taken from.
 COMMON, COMMON_TEXTS = 1 << 17, 5_000
 _MUL, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
+_handled = [0]
+
+
+def _give_back(handled: int = GIVEN_BACK) -> None:
+    """Memory of arrays that are gone goes back to the system, where the C library can, each time so many packed bytes
+    have been handled: a worker that is kept for later tasks would hold it besides theirs."""
+    _handled[0] += handled
+    if _handled[0] < GIVEN_BACK:
+        return
+    _handled[0] = 0
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def _planes(values: np.ndarray) -> tuple[int, bytes]:
     """How many bytes the greatest value needs, and the lowest bytes of all values first, then the next ones: high bytes
     are mostly 0."""
@@ -171,6 +190,7 @@ def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) ->
         def out() -> Iterator[pa.RecordBatch]:
             for split, parts in held.items():
                 found = list(dealt(*close_pairs(pa.concat_arrays(parts), distance), buckets, shared))
+                parts.clear()
                 for i in range(0, len(found), 256):
                     some = found[i : i + 256]
                     yield pa.RecordBatch.from_arrays([pa.array([split] * len(some), pa.int64()), pa.array([k for k, _ in some], pa.int32()), pa.array([s for _, s in some], pa.binary()), pa.array([1] * len(some), pa.int64())], ["split", "bucket", "pairs", ROWS])
@@ -188,6 +208,7 @@ def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) ->
                 held.setdefault(int(splits[lo]), []).append(texts.slice(lo, hi - lo))
                 size += int(sizes[lo:hi].sum())
         yield from out()
+        _give_back()
 
     return rows.filter("split IS NOT NULL").select("split", "text").mapInArrow(run, f"split long, bucket int, pairs binary, {ROWS} long")
 
@@ -208,7 +229,10 @@ class PairCounts(BlackBox):
 
 
 def merged_states(group: pd.DataFrame) -> dict:
-    return {"pairs": added(group["pairs"].tolist())}
+    states = group["pairs"].tolist()
+    state = added(states)
+    _give_back(sum(map(len, states)))
+    return {"pairs": state}
 
 
 def as_rows(states: DataFrame, common: Broadcast) -> DataFrame:
@@ -223,5 +247,7 @@ def as_rows(states: DataFrame, common: Broadcast) -> DataFrame:
                 for i in range(0, len(a), UNPACKED):
                     part = slice(i, i + UNPACKED)
                     yield pa.RecordBatch.from_arrays([words.take(pa.array(a[part])), words.take(pa.array(b[part])), pa.array(n[part]), pa.array(np.full(len(a[part]), slide, np.int32))], ["a", "b", "n", "slide_id"])
+                del words, a, b, n
+                _give_back(len(data.as_py()))
 
     return states.select("slide_id", "pairs").mapInArrow(run, "a string, b string, n long, slide_id int")
