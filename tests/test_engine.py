@@ -272,7 +272,7 @@ def test_touched_keys_only(spark, sf, events, make, first, moves, max_chain):
 def test_roots_merged_when_asked_for_equal_kept_ones(spark, sf, mode):
     from treewindow.workloads.scenario import job_for
 
-    kept, asked = (job_for(tables.banded(spark, sf, "events", "event_id"), ["event_type"], agg.count(), mode, keep_roots=keep) for keep in (True, False))
+    kept, asked = (job_for(tables.banded(spark, sf, "events", "event_id"), ["event_type"], together(n=agg.count()), mode, keep_roots=keep) for keep in (True, False))
     assert [r.merges for r in kept.log] == [r.merges for r in asked.log]
     assert not {r.root for r in asked.log} & set(asked.memo.index)
     for a, b in ((kept.results(), asked.results()), (kept.result(1), asked.result(1))):
