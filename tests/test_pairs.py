@@ -6,7 +6,9 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from treewindow.functions import pairs
+from treewindow.operators.job import WindowJob
 from treewindow.plans.model import is_leaf
+from treewindow.plans.shapes import FoldingShape
 from treewindow.sources import storage
 from treewindow.workloads import apps
 
@@ -78,3 +80,51 @@ def test_dealt_work_follows_pairs_not_buckets():
     states = dict(pairs.dealt(*pairs.close_pairs(texts, 2), 70_000, pa.array(["w1", "w5"], pa.string())))
     assert said(states.values(), pa.array(["w1", "w5"], pa.string())) == brute(texts.to_pylist(), 2)
     assert max(len(pairs.unpacked(x)[1]) for x in states.values()) < 20
+
+
+@settings(max_examples=100, deadline=None)
+@given(TEXTS, TEXTS, st.sampled_from([1, 3]), st.sampled_from([[], ["a"], ["b", "a", "none"]]), st.lists(st.sets(st.integers(0, 2)), min_size=2, max_size=2))
+def test_all_windows_in_one_sort_equal_brute_force(one, two, buckets, common, windows):
+    common = pa.array(common, pa.string())
+    parts = [dict(pairs.dealt(*pairs.close_pairs(pa.array(t, pa.string()), 2), buckets, common)) for t in (one, two)]
+    got = [Counter() for _ in range(3)]
+    for k in parts[0].keys() | parts[1].keys():
+        have = [i for i in (0, 1) if k in parts[i]]
+        words, a, b, n = pairs.of_windows([parts[i][k] for i in have], [windows[i] for i in have], 3)
+        words = pa.concat_arrays([common, words])
+        codes = list(zip(a.tolist(), b.tolist(), strict=True))
+        assert len(codes) == len(set(codes))
+        for w in range(3):
+            got[w].update({(words[i].as_py(), words[j].as_py()): x for (i, j), x in zip(codes, n[w].tolist(), strict=True) if x})
+    want = [sum((brute(t, 2) for i, t in enumerate((one, two)) if w in windows[i]), Counter()) for w in range(3)]
+    assert got == want
+
+
+def test_labels_deal_as_many_buckets_to_each_part(spark):
+    labels = pairs.even_labels(spark, 60, 12)
+    assert len(set(labels)) == 60
+    of = spark.createDataFrame([(x,) for x in labels], "bucket int").repartition(12, "bucket").rdd.glom().map(len).collect()
+    assert of == [5] * 12
+
+
+def test_a_pair_leaves_python_once_for_all_windows(spark, sf):
+    """What comes from Python is each pair of the table once, in no exchange, and not once for every window."""
+    rows = apps.cooccur_matrix(spark, sf, mode="variable", buckets=5)
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapGroupsInArrow" in plan and "stack(" in plan and "Exchange" not in plan and "MapInArrow" not in plan
+
+
+def test_leaves_stay_as_counted_and_a_root_that_is_one_is_merged(spark, monkeypatch):
+    monkeypatch.setattr(pairs, "PIECE", 10)
+    texts = ["x y z", "y z x", "z z"] * 4
+    rows = spark.createDataFrame([(0, t) for t in texts], "split long, text string")
+    common = spark.sparkContext.broadcast(["z"])
+    algebra = pairs.PairCounts(2, 4, common, 2)
+    with pytest.raises(ValueError):
+        WindowJob(rows, ["bucket"], algebra, FoldingShape())
+    job = WindowJob(rows, ["bucket"], algebra, FoldingShape(), lowering="apart", keep_roots=False)
+    job.initial(1)
+    assert job.memo.read(["0-1"]).count() > job.root_states().count() > 0
+    assert said([r.pairs for r in job.result().collect()], pa.array(["z"])) == brute(texts, 2)
+    got = pairs.as_rows_of_windows(*job.answering(), 1, common).collect()
+    assert Counter({(r.a, r.b): r.n for r in got}) == brute(texts, 2) and {r.slide_id for r in got} == {0}

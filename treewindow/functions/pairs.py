@@ -9,6 +9,7 @@ by their words, not by hashes, and which words count as common changes the size
 from __future__ import annotations
 
 import ctypes
+import itertools
 import struct
 from collections.abc import Iterator, Sequence
 
@@ -17,7 +18,7 @@ import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import Broadcast
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .algebra import ROWS, BlackBox
@@ -112,6 +113,34 @@ def added(states: Sequence[bytes]) -> bytes:
     return packed(common, words.dictionary, code >> 32, code & 0xFFFFFFFF, np.add.reduceat(n[order], new))
 
 
+def of_windows(states: Sequence[bytes], windows: Sequence[Sequence[int]], n_windows: int) -> tuple[pa.StringArray, np.ndarray, np.ndarray, np.ndarray]:
+    """Words, a, b, and the counts in each window, of states that are each in some windows: one sort for all windows."""
+    parts = [unpacked(s) for s in states]
+    common = parts[0][0]
+    words = pa.concat_arrays([p[1] for p in parts]).dictionary_encode()
+    place = common + words.indices.to_numpy().astype(np.int64)
+    first = np.cumsum([0, *[len(p[1]) for p in parts]])
+    ends = np.cumsum([0, *[len(p[2]) for p in parts]])
+    code, count = np.empty(ends[-1], np.int64), []
+    for i, (_, own, a, b, n) in enumerate(parts):
+        numbers = np.concatenate([np.arange(common), place[first[i] : first[i] + len(own)]])
+        code[ends[i] : ends[i + 1]] = numbers[a] << 32 | numbers[b]
+        count.append(n.astype(np.int32) if n.max(initial=0) < 1 << 31 else n)
+        parts[i] = None  # arrays of all windows are large: none stays that isn't needed
+    order = np.argsort(code)
+    code = code[order]
+    new = np.concatenate([[True], code[1:] != code[:-1]])[: len(code)]
+    at = np.empty(len(code), np.int32)
+    at[order] = np.cumsum(new, dtype=np.int32) - 1
+    del order
+    code = code[new]
+    out = np.zeros((n_windows, len(code)), np.int64)
+    for i, n in enumerate(count):
+        for w in windows[i]:
+            out[w, at[ends[i] : ends[i + 1]]] += n  # a state has each pair once
+    return words.dictionary, code >> 32, code & 0xFFFFFFFF, out
+
+
 def close_pairs(texts: pa.Array, distance: int) -> tuple[pa.StringArray, np.ndarray, np.ndarray]:
     """The words of the texts; each pair of a word and one up to so many places after it, as a code, once; its count."""
     lists = pc.ascii_split_whitespace(texts.drop_null())
@@ -180,8 +209,19 @@ def common_words(rows: DataFrame) -> list[str]:
     return [r.w for r in found.orderBy(F.desc("n"), "w").limit(COMMON).collect()]
 
 
-def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) -> DataFrame:
-    """split, bucket, pairs: states of the texts of each split, several for a bucket."""
+def even_labels(spark: SparkSession, buckets: int, parts: int) -> list[int]:
+    """Numbers for the buckets, of which Spark's hash deals as many as can be to each of the parts."""
+    of: list[list[int]] = [[] for _ in range(parts)]
+    for lo in itertools.count(0, 16 * (buckets + parts)):
+        for r in spark.range(lo, lo + 16 * (buckets + parts)).select(F.col("id").cast("int").alias("id")).select("id", F.expr(f"pmod(hash(id), {parts})").alias("part")).collect():
+            of[r.part].append(r.id)
+        if min(map(len, of)) >= -(-buckets // parts):
+            return [some[i] for i in range(-(-buckets // parts)) for some in of][:buckets]
+
+
+def counted(rows: DataFrame, distance: int, labels: Sequence[int], common: Broadcast) -> DataFrame:
+    """split, bucket, pairs: states of the texts of each split, several for a bucket; labels: what buckets are called."""
+    buckets = len(labels)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list[pa.Array]] = {}
@@ -193,7 +233,7 @@ def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) ->
                 parts.clear()
                 for i in range(0, len(found), 256):
                     some = found[i : i + 256]
-                    yield pa.RecordBatch.from_arrays([pa.array([split] * len(some), pa.int64()), pa.array([k for k, _ in some], pa.int32()), pa.array([s for _, s in some], pa.binary()), pa.array([1] * len(some), pa.int64())], ["split", "bucket", "pairs", ROWS])
+                    yield pa.RecordBatch.from_arrays([pa.array([split] * len(some), pa.int64()), pa.array([labels[k] for k, _ in some], pa.int32()), pa.array([s for _, s in some], pa.binary()), pa.array([1] * len(some), pa.int64())], ["split", "bucket", "pairs", ROWS])
             held.clear()
 
         for batch in batches:
@@ -216,16 +256,18 @@ def counted(rows: DataFrame, distance: int, buckets: int, common: Broadcast) ->
 class PairCounts(BlackBox):
     """How often pairs of words stand close together: lifts rows of split and text; its keys are the buckets.
 
-    parts: leaves are dealt by bucket alone, into so many parts, as a memo that is bucketed by it asks for.
+    parts: leaves are dealt by bucket alone, into so many parts, as a memo that is bucketed by it asks for, and as many
+    buckets to each. They stay as they were counted, several rows for a bucket: the nodes above merge all of them.
     """
 
     def __init__(self, distance: int, buckets: int, common: Broadcast, parts: int | None = None):
-        super().__init__({}, {}, {"pairs": F.col("pairs")}, label=f"pairs by steps {distance} {buckets}", merge_fn=merged_states, schema="pairs binary")
-        self.distance, self.buckets, self.common, self.parts = distance, buckets, common, parts
+        super().__init__({}, {}, {"pairs": F.col("pairs")}, label=f"pairs by steps {distance} {buckets} {parts}", merge_fn=merged_states, schema="pairs binary")
+        self.distance, self.common, self.parts, self.whole_leaves = distance, common, parts, parts is None
+        self.labels = even_labels(SparkSession.active(), buckets, parts) if parts else range(buckets)
 
     def lifted(self, rows: DataFrame, by: Sequence[str]) -> DataFrame:
-        states = counted(rows, self.distance, self.buckets, self.common)
-        return self.merged(states.repartition(self.parts, "bucket") if self.parts else states, by)
+        states = counted(rows, self.distance, self.labels, self.common)
+        return states.repartition(self.parts, "bucket") if self.parts else self.merged(states, by)
 
 
 def merged_states(group: pd.DataFrame) -> dict:
@@ -251,3 +293,32 @@ def as_rows(states: DataFrame, common: Broadcast) -> DataFrame:
                 _give_back(len(data.as_py()))
 
     return states.select("slide_id", "pairs").mapInArrow(run, "a string, b string, n long, slide_id int")
+
+
+def as_rows_of_windows(states: DataFrame, windows: dict[str, list[int]], n_windows: int, common: Broadcast) -> DataFrame:
+    """a, b, n, slide_id of windows, from the states of the nodes that they are merged from; windows: those of each node.
+
+    All windows of a bucket are merged at once, and what comes from Python is each pair once with its count in every
+    window, so that windows that overlap don't send the same words again.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        nodes, data = [], []
+        for batch in batches:
+            nodes += batch.column("node").to_pylist()
+            data += batch.column("pairs").to_pylist()
+        shared, size = pa.array(common.value, pa.string()), sum(map(len, data))
+        words, a, b, n = of_windows(data, [windows[x] for x in nodes], n_windows)
+        data.clear()
+        words = pa.concat_arrays([shared, words])
+        for i in range(0, len(a), UNPACKED):
+            part = slice(i, i + UNPACKED)
+            yield pa.RecordBatch.from_arrays([words.take(pa.array(a[part])), words.take(pa.array(b[part])), *[pa.array(x[part]) for x in n]], names)
+        del words, a, b, n
+        _give_back(size)
+
+    counts = [f"n{i}" for i in range(n_windows)]
+    names = ["a", "b", *counts]
+    rows = states.select("bucket", "node", "pairs").groupBy("bucket").applyInArrow(run, "a string, b string, " + ", ".join(f"{c} long" for c in counts))
+    each = F.expr(f"stack({n_windows}, {', '.join(f'{c}, {i}' for i, c in enumerate(counts))}) AS (n, slide_id)")
+    return rows.select("a", "b", each).filter("n > 0")

@@ -148,10 +148,12 @@ def cooccur_matrix(spark: SparkSession, sf_dir: str, distance: int = 2, mode: st
     rows; they become rows of pairs at the end.
 
     Trees of windows that drop splits hold a pair on each level, so they keep nodes of eight splits and leaves only, in a
-    table bucketed by the keys; a root is merged when its rows are made. An append-only window's root joins the next one.
+    table bucketed by the keys; roots are merged when their rows are made, those of a bucket at once. An append-only
+    window's root joins the next one.
     """
     rows = tables.banded(spark, sf_dir, "documents", "doc_id").select("split", "text")
-    if buckets is None:
+    given = buckets is not None
+    if not given:
         buckets = 16 + (rows.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // pairs.BUCKET_BYTES
     common = spark.sparkContext.broadcast(pairs.common_words(rows))
     if mode == "append":
@@ -159,9 +161,11 @@ def cooccur_matrix(spark: SparkSession, sf_dir: str, distance: int = 2, mode: st
         job = job_for(rows, ["bucket"], algebra, mode, p, lowering="apart", memo=MemoStore(spark, digest=algebra.digest(), tidy=True))
     else:
         parts = 12 + buckets // 8
+        buckets += 0 if given else -buckets % parts  # as many to each part
         algebra = pairs.PairCounts(distance, buckets, common, parts)
         memo = BucketedMemo(spark, f"pairs_{uuid.uuid4().hex[:12]}", ["bucket"], parts, algebra.digest(), tidy=True)
         job = job_for(rows, ["bucket"], algebra, mode, p, shape_for(mode, levels=3), lowering="apart", memo=memo, keep_roots=False)
+        return pairs.as_rows_of_windows(*job.answering(), len(job.log), common)
     return pairs.as_rows(job.results(), common)
 
 
